@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
-from . import sharding
+from . import mixing, sharding
 
 
 def queries() -> dict:
-    return {"op4_shard": sharding.op4_shard}
+    return {
+        "op1_mix": mixing.op1_mix,
+        "op4_shard": sharding.op4_shard,
+    }
 
 
 def oracle_sql() -> dict[str, str]:
