@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from . import mixing, sharding
+from . import htmltext, mixing, sharding
 
 
 def queries() -> dict:
     return {
         "op1_mix": mixing.op1_mix,
         "op4_shard": sharding.op4_shard,
+        "op5_htmltext": htmltext.op5_htmltext,
     }
 
 
