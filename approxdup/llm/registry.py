@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import htmltext, mixing, sharding
+from . import htmltext, mixing, sharding, simhash
 
 
 def queries() -> dict:
@@ -10,6 +10,7 @@ def queries() -> dict:
         "op1_mix": mixing.op1_mix,
         "op4_shard": sharding.op4_shard,
         "op5_htmltext": htmltext.op5_htmltext,
+        "op7_simhash": simhash.op7_simhash,
     }
 
 
