@@ -53,12 +53,15 @@ def fingerprint(text: str | None) -> int:
     return int(np.packbits(bits).view(">i8")[0])
 
 
-@F.pandas_udf("long")
-def fingerprint_udf(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
+def _fingerprints(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
     for texts in batches:
         yield pd.Series([fingerprint(t) if isinstance(t, str) else 0 for t in texts], dtype="int64")
 
 
+def fingerprint_of(text: Column | str) -> Column:
+    return F.pandas_udf(_fingerprints, "long")(text)
+
+
 def hex_of(fp: Column) -> Column:
     return F.lower(F.lpad(F.hex(fp), 16, "0"))
 
@@ -159,7 +162,7 @@ def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text")
     Null and wordless texts have fingerprint 0 and are linked like any other.  Equal rows share a
     class.  Ids are long; a class whose ids are all null has a null component.
     """
-    marked = staged(docs.select(F.col(doc_id).cast("long").alias("doc_id"), fingerprint_udf(text).alias("fp")), "simhash")
+    marked = staged(docs.select(F.col(doc_id).cast("long").alias("doc_id"), fingerprint_of(text).alias("fp")), "simhash")
     return marked.join(classes(marked), "fp").select("doc_id", "fp", "component_id")
 
 
@@ -169,7 +172,7 @@ def drop_near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "t
     ``docs`` must be a table that reads the same way twice (files), since rows are told by position.
     """
     placed = docs.withColumn("__row", F.monotonically_increasing_id())
-    marked = staged(placed.select("__row", F.col(doc_id).cast("long").alias("doc_id"), fingerprint_udf(text).alias("fp")), "simhash")
+    marked = staged(placed.select("__row", F.col(doc_id).cast("long").alias("doc_id"), fingerprint_of(text).alias("fp")), "simhash")
     order = F.struct(F.col("doc_id").isNull().alias("n"), F.col("doc_id").alias("d"), F.col("__row").alias("r"))
     best = marked.join(classes(marked).withColumnRenamed("fp", "fp_"), F.col("fp") == F.col("fp_"))
     # component_id alone is not unique where all ids are null: such classes go by their fingerprints' root
