@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from . import htmltext, mixing, sharding, simhash
+from . import decontaminate, htmltext, mixing, sharding, simhash
 
 
 def queries() -> dict:
     return {
         "op1_mix": mixing.op1_mix,
+        "op3_decontaminate": decontaminate.op3_decontaminate,
         "op4_shard": sharding.op4_shard,
         "op5_htmltext": htmltext.op5_htmltext,
         "op7_simhash": simhash.op7_simhash,
