@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontaminate, htmltext, mixing, sharding, simhash
+from . import decontaminate, htmltext, lm, mixing, sharding, simhash
 
 
 def queries() -> dict:
@@ -11,6 +11,7 @@ def queries() -> dict:
         "op3_decontaminate": decontaminate.op3_decontaminate,
         "op4_shard": sharding.op4_shard,
         "op5_htmltext": htmltext.op5_htmltext,
+        "op6_lm": lm.op6_lm,
         "op7_simhash": simhash.op7_simhash,
     }
 
