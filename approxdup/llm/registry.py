@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from . import decontaminate, htmltext, lm, mixing, sharding, simhash
+from . import decontaminate, htmltext, lm, mixing, sharding, simhash, vectors
 
 
 def queries() -> dict:
     return {
         "op1_mix": mixing.op1_mix,
+        "op2_vectors": vectors.op2_vectors,
         "op3_decontaminate": decontaminate.op3_decontaminate,
         "op4_shard": sharding.op4_shard,
         "op5_htmltext": htmltext.op5_htmltext,
