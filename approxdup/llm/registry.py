@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontaminate, htmltext, lm, mixing, sharding, simhash, vectors
+from . import decontaminate, htmltext, langid, lm, mixing, sharding, simhash, vectors
 
 
 def queries() -> dict:
@@ -14,6 +14,7 @@ def queries() -> dict:
         "op5_htmltext": htmltext.op5_htmltext,
         "op6_lm": lm.op6_lm,
         "op7_simhash": simhash.op7_simhash,
+        "op8_langid": langid.op8_langid,
     }
 
 
