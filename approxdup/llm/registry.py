@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontaminate, htmltext, langid, lm, mixing, sharding, simhash, vectors
+from . import decontaminate, htmltext, langid, lm, mixing, quality, sharding, simhash, toxicity, vectors
 
 
 def queries() -> dict:
@@ -15,6 +15,8 @@ def queries() -> dict:
         "op6_lm": lm.op6_lm,
         "op7_simhash": simhash.op7_simhash,
         "op8_langid": langid.op8_langid,
+        "op9_toxicity": toxicity.op9_toxicity,
+        "op10_quality": quality.op10_quality,
     }
 
 
