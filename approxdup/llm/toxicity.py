@@ -24,6 +24,7 @@ from .langid import fold_of
 
 FOLDS, TEST_FOLD = 4, 2
 THRESHOLD = 0.3
+OPENINGS = 4, 8  # bytes, the least and the greatest
 _SPACED = bytes(b if 97 <= b <= 122 or b >= 128 else 32 for b in range(256))
 
 
@@ -42,26 +43,28 @@ class NeighbourSpec:
 
 
 def terms_of(text: str) -> Iterator[bytes]:
-    """Words, and openings of four and five bytes of longer words."""
+    """Words, and the openings of longer words, which stand for their stems."""
     for w in text.lower().encode("utf-8", "surrogatepass").translate(_SPACED).split():
-        yield w
-        if len(w) > 4:
-            yield b"4" + w[:4]
-            if len(w) > 5:
-                yield b"5" + w[:5]
+        yield from _with_openings(w)
+
+
+def _with_openings(w: bytes) -> Iterator[bytes]:
+    yield w
+    for n in range(OPENINGS[0], min(OPENINGS[1], len(w) - 1) + 1):
+        yield b"%d" % n + w[:n]
 
 
 class Vocabulary:
     def __init__(self, terms: list[bytes], idf: np.ndarray) -> None:
         self.number, self.idf = {t: i for i, t in enumerate(terms)}, idf
-        self.openings = {t[1:5] if t[:1] in b"45" else t[:4] for t in terms}
+        self.openings = {(t[1:] if t[:1].isdigit() else t)[: OPENINGS[0]] for t in terms}
 
     def vector(self, text: str) -> tuple[np.ndarray, np.ndarray]:
         """Term numbers and unit TF-IDF weights; both empty when no term occurs."""
         get, openings, seen = self.number.get, self.openings, Counter()
         for w in text.lower().encode("utf-8", "surrogatepass").translate(_SPACED).split():
-            if w[:4] in openings:
-                for t in (w, b"4" + w[:4], b"5" + w[:5]) if len(w) > 5 else (w, b"4" + w[:4]) if len(w) > 4 else (w,):
+            if w[: OPENINGS[0]] in openings:
+                for t in _with_openings(w):
                     if (i := get(t)) is not None:
                         seen[i] += 1
         if not seen:
@@ -135,7 +138,7 @@ class NeighbourModel:
 
 
 def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", spec: NeighbourSpec = NeighbourSpec()) -> NeighbourModel:
-    """Index of labelled examples over terms that tell the classes apart (chi-squared and lift)."""
+    """Index of labelled examples over terms that point to label 1 (chi-squared and lift)."""
     sample = labelled_sample(docs, labels, label, FOLDS, TEST_FOLD, spec.examples)
     size = {r["y"]: r["n"] for r in sample.groupBy("y").agg(F.count(F.lit(1)).alias("n")).collect()}
     n1, n0 = size.get(1, 0), size.get(0, 0)
@@ -156,7 +159,7 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", spec: Neighb
     chi2 = n * F.pow(a * (n0 - b) - b * (n1 - a), F.lit(2)) / ((a + b) * (n - a - b) * n1 * n0 + 1e-9)
     ratio = ((a + 0.5) / (n1 + 1.0)) / ((b + 0.5) / (n0 + 1.0))
     told = counts.withColumns({"chi2": chi2, "ratio": ratio}).where((a + b >= spec.least) & (F.col("chi2") >= spec.chi2))
-    told = told.where((F.col("ratio") >= spec.lift) | (F.col("ratio") <= 1.0 / spec.lift)).orderBy(F.desc("chi2"), "t").limit(spec.terms)
+    told = told.where(F.col("ratio") >= spec.lift).orderBy(F.desc("chi2"), "t").limit(spec.terms)
     kept = told.collect() if n1 and n0 else []
     idf = np.array([np.log((1.0 + n) / (1.0 + r["d1"] + r["d0"])) + 1.0 for r in kept])
     vocabulary = Vocabulary([bytes(r["t"]) for r in kept], idf)
