@@ -98,8 +98,10 @@ def schedule(spark, sources: list[dict], block: int) -> DataFrame:
     return ranked.join(F.broadcast(needs), "source_no").where("rank < need").drop("need").unionByName(tail)
 
 
-def mix(docs: DataFrame, spec: MixSpec = MixSpec(), doc_id: str = "doc_id", text: str = "text", source: str = "source") -> DataFrame:
-    """One row per document: doc_id, source, size, source_size, target, taken (words, repeats counted), copies.
+def mix(docs: DataFrame, spec: MixSpec = MixSpec(), doc_id: str = "doc_id", text: str = "text", source: str = "source", row: str | None = None) -> DataFrame:
+    """One row per document: doc_id, source, size, source_size, target, taken (words, repeats counted), copies, row.
+
+    ``row`` names a column that is carried along (null otherwise); it has no bearing on the mix.
 
     ``copies`` is ``taken`` in whole documents, rounded half up.  Null or empty texts have size 0 and
     nothing is taken from them.  An empty table gives an empty result.  Equal rows are separate
@@ -112,6 +114,7 @@ def mix(docs: DataFrame, spec: MixSpec = MixSpec(), doc_id: str = "doc_id", text
         F.col(source).alias("source"),
         F.coalesce(F.regexp_count(text, F.lit(WORD)), F.lit(0)).cast("long").alias("size"),
         F.xxhash64(doc_id, text).alias("h"),
+        (F.col(row) if row else F.lit(None)).cast("long").alias("row"),
     )
     narrow = staged(narrow, "mix-sizes")
     by_source = narrow.groupBy("source").agg(F.sum("size").alias("source_size"), F.count(F.lit(1)).alias("rows"))
@@ -164,7 +167,17 @@ def mix(docs: DataFrame, spec: MixSpec = MixSpec(), doc_id: str = "doc_id", text
     empty = lying.where("size = 0").withColumn("taken", F.lit(None).cast("long"))
     out = filled.unionByName(empty).withColumn("taken", F.coalesce("taken", F.lit(0)).cast("long"))
     copies = F.when(F.col("size") > 0, F.floor(F.col("taken") / F.col("size") + 0.5)).otherwise(0).cast("int")
-    return out.select("doc_id", "source", "size", "source_size", "target", "taken", copies.alias("copies"))
+    return out.select("doc_id", "source", "size", "source_size", "target", "taken", copies.alias("copies"), "row")
+
+
+def apply_mix(docs: DataFrame, spec: MixSpec = MixSpec(), doc_id: str = "doc_id", text: str = "text", source: str = "source") -> DataFrame:
+    """``docs`` with every row as often as the mix takes it, in whole documents.
+
+    ``docs`` must be a table of files: rows are told by position, so it has to read the same way twice.
+    """
+    placed = docs.withColumn("__row", F.monotonically_increasing_id())
+    taken = mix(placed, spec, doc_id, text, source, row="__row").where("copies > 0").select(F.col("row").alias("__row"), F.col("copies").alias("__copies"))
+    return placed.join(taken, "__row").withColumn("__one", F.explode(F.sequence(F.lit(1), "__copies"))).drop("__row", "__copies", "__one")
 
 
 def op1_mix(spark, sf_dir: str) -> DataFrame:
