@@ -2,12 +2,12 @@
 
 from __future__ import annotations
 
-from . import core, surrounding
+from . import core, streams, surrounding
 
 
 def queries() -> dict:
-    return {n: f for m in (core, surrounding) for n, (f, _) in m.Q.items()}
+    return {n: f for m in (core, surrounding, streams) for n, (f, _) in m.Q.items()}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {n: s for m in (core, surrounding) for n, (_, s) in m.Q.items() if s}
+    return {n: s for m in (core, surrounding, streams) for n, (_, s) in m.Q.items() if s}

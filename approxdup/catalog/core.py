@@ -472,13 +472,13 @@ def exact_pairs(spark, sf) -> DataFrame:
 _RATES = "round(100.0 * correct / nullif(actual, 0), 6) AS recall, round(100.0 * (identified - correct) / nullif(identified, 0), 6) AS fp, round(100 - 100.0 * correct / nullif(actual, 0), 6) AS fn, round(100 - 100.0 * (identified - correct) / nullif(identified, 0), 6) AS precision"
 
 
-@query("evaluate_pairs", f"WITH {S.TRUTH}, {S.EXACT}, n AS (SELECT (SELECT count(*) FROM exact) AS identified, (SELECT count(*) FROM exact JOIN truth USING (id1, id2)) AS correct, (SELECT count(*) FROM truth) AS actual) SELECT 'pair' AS unit, identified, correct, actual, {_RATES} FROM n")
+@query("evaluate_pairs", f"WITH {S.TRUTH}, {S.EXACT}, m AS (SELECT (SELECT count(*) FROM exact) AS identified, (SELECT count(*) FROM exact JOIN truth USING (id1, id2)) AS correct, (SELECT count(*) FROM truth) AS actual) SELECT 'pair' AS unit, identified, correct, actual, {_RATES} FROM m")
 def evaluate_pairs(spark, sf):
     """Exact removal measured against the overlap truth."""
     return V.evaluate(exact_pairs(spark, sf), V.overlap_truth(read_table(spark, sf, "documents", ["doc_id", "text"])))
 
 
-@query("evaluate_records", f"WITH {S.TRUTH}, {S.EXACT}, p AS (SELECT id1 AS id FROM exact UNION SELECT id2 FROM exact), t AS (SELECT id1 AS id FROM truth UNION SELECT id2 FROM truth), n AS (SELECT (SELECT count(*) FROM p) AS identified, (SELECT count(*) FROM p JOIN t USING (id)) AS correct, (SELECT count(*) FROM t) AS actual) SELECT 'record' AS unit, identified, correct, actual, {_RATES} FROM n")
+@query("evaluate_records", f"WITH {S.TRUTH}, {S.EXACT}, p AS (SELECT id1 AS id FROM exact UNION SELECT id2 FROM exact), t AS (SELECT id1 AS id FROM truth UNION SELECT id2 FROM truth), m AS (SELECT (SELECT count(*) FROM p) AS identified, (SELECT count(*) FROM p JOIN t USING (id)) AS correct, (SELECT count(*) FROM t) AS actual) SELECT 'record' AS unit, identified, correct, actual, {_RATES} FROM m")
 def evaluate_records(spark, sf):
     return V.evaluate(exact_pairs(spark, sf), V.overlap_truth(read_table(spark, sf, "documents", ["doc_id", "text"])), "record")
 
@@ -489,7 +489,7 @@ def redundancy(spark, sf):
     return V.redundancy(E.removed(records.select("record_id", "year"), truth_groups(spark, sf)), records)
 
 
-@query("completeness_window", f"WITH {S.PREP}, {S.TRUTH}, f AS (SELECT least(x.record_id, y.record_id) AS id1, greatest(x.record_id, y.record_id) AS id2 FROM ranked x JOIN ranked y ON y.seq > x.seq AND y.seq - x.seq < 10), n AS (SELECT count(f.id1) AS found, count(*) AS brute FROM truth LEFT JOIN f USING (id1, id2)) SELECT found, brute, round(found / nullif(brute, 0), 6) AS completeness FROM n")
+@query("completeness_window", f"WITH {S.PREP}, {S.TRUTH}, f AS (SELECT least(x.record_id, y.record_id) AS id1, greatest(x.record_id, y.record_id) AS id2 FROM ranked x JOIN ranked y ON y.seq > x.seq AND y.seq - x.seq < 10), m AS (SELECT count(f.id1) AS found, count(*) AS brute FROM truth LEFT JOIN f USING (id1, id2)) SELECT found, brute, round(found / nullif(brute, 0), 6) AS completeness FROM m")
 def completeness_window(spark, sf):
     """Share of the overlap pairs that stand within ten ranks."""
     return V.completeness(B.window_candidates(ordered(spark, sf), 10), V.overlap_truth(read_table(spark, sf, "documents", ["doc_id", "text"])))

@@ -89,7 +89,7 @@ def jaro_winkler_text(a: str, b: str, scale: float = 0.1, most: int = 4) -> floa
     if not m:
         return 0.0
     other = [b[j] for j in range(len(b)) if used[j]]
-    swaps = sum(c != d for (c, _), d in zip(hits, other, strict=True)) / 2
+    swaps = sum(c != d for (c, _), d in zip(hits, other, strict=True)) // 2
     jaro = (m / len(a) + m / len(b) + (m - swaps) / m) / 3
     prefix = 0
     for c, d in zip(a[:most], b[:most], strict=False):
@@ -112,6 +112,23 @@ def restricted_transposition(a: str, b: str) -> int:
     return last[-1]
 
 
+def free_transposition(a: str, b: str) -> int:
+    """Edit distance with transpositions of neighbours, between which further edits may fall."""
+    far = len(a) + len(b)
+    seen: dict[str, int] = {}
+    h = [[far] * (len(b) + 2), [far, *range(len(b) + 1)]]
+    for i, c in enumerate(a, 1):
+        row, match = [far, i] + [0] * len(b), 0
+        for j, d in enumerate(b, 1):
+            k, m = seen.get(d, 0), match
+            if c == d:
+                match = j
+            row[j + 1] = min(h[i][j] + (c != d), row[j] + 1, h[i][j + 1] + 1, h[k][m] + (i - k - 1) + 1 + (j - m - 1))
+        h.append(row)
+        seen[c] = i
+    return h[-1][-1]
+
+
 def jaro_winkler(a: Column, b: Column) -> Column:
     @F.pandas_udf("double")
     def run(u: pd.Series, v: pd.Series) -> pd.Series:
@@ -120,10 +137,12 @@ def jaro_winkler(a: Column, b: Column) -> Column:
     return run(a, b)
 
 
-def transposition_distance(a: Column, b: Column) -> Column:
+def transposition_distance(a: Column, b: Column, restricted: bool = False) -> Column:
+    distance = restricted_transposition if restricted else free_transposition
+
     @F.pandas_udf("int")
     def run(u: pd.Series, v: pd.Series) -> pd.Series:
-        return pd.Series([restricted_transposition(x or "", y or "") for x, y in zip(u, v, strict=True)], dtype="int32")
+        return pd.Series([distance(x or "", y or "") for x, y in zip(u, v, strict=True)], dtype="int32")
 
     return run(a, b)
 
