@@ -41,7 +41,7 @@ def sliding(spark, sf):
 
 
 @query("sessions", """WITH g AS (SELECT user_id, ts, CASE WHEN ts < lag(ts) OVER w + INTERVAL 30 MINUTES THEN 0 ELSE 1 END AS new FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)),
-s AS (SELECT user_id, ts, sum(new) OVER (PARTITION BY user_id ORDER BY ts) AS k FROM g) SELECT user_id, epoch(min(ts))::BIGINT AS start, count(*) AS n FROM s GROUP BY user_id, k""")
+s AS (SELECT user_id, ts, sum(new) OVER (PARTITION BY user_id ORDER BY ts) AS k FROM g) SELECT user_id, CAST(floor(epoch(min(ts))) AS BIGINT) AS start, count(*) AS n FROM s GROUP BY user_id, k""")
 def sessions(spark, sf):
     out = T.drain(T.sessions(T.replay(events(spark, sf), "ts")), "complete")
     return out.select("user_id", F.unix_seconds("w.start").alias("start"), "n")

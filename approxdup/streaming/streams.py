@@ -72,10 +72,11 @@ def exact_in_watermark(events: DataFrame, keys: list[str], delay: str = "10 days
     return events.withWatermark("ts", delay).dropDuplicatesWithinWatermark(keys)
 
 
-def queue_per_block(records: DataFrame, queue: QueueConfig = QueueConfig(), match: MatchConfig = MatchConfig(), ttl_ms: int = 86_400_000) -> DataFrame:
+def queue_per_block(records: DataFrame, queue: QueueConfig = QueueConfig(), match: MatchConfig = MatchConfig(), ttl_ms: int | None = None) -> DataFrame:
     """Pairs of a stream of prepared records: one bounded queue for each block of the key, by arrival.
 
-    State is the queue alone; a block that stays silent for ``ttl_ms`` of processing time loses it.
+    State is the queue alone.  With ``ttl_ms`` a block that stays silent for so long in processing time
+    loses it; such a stream always has another batch to run, so it is for continuous triggers only.
     """
 
     def step(key: tuple, batches: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
@@ -91,11 +92,12 @@ def queue_per_block(records: DataFrame, queue: QueueConfig = QueueConfig(), matc
                 rec = Record(int(r.record_id), 0, (r.sort_key, r.author_text or "", r.title or "", r.proceeding or ""), None if pd.isna(r.year) else int(r.year))
                 out += [(m.id, rec.id, round(s, 6)) for m, s, _ in scan.feed(rec)]
         state.update((scan.state(),))
-        state.setTimeoutDuration(ttl_ms)
+        if ttl_ms:
+            state.setTimeoutDuration(ttl_ms)
         yield pd.DataFrame(out, columns=["id1", "id2", "score"]).astype({"id1": "int64", "id2": "int64", "score": "float64"})
 
     blocks = records.withColumn("block", F.substring("sort_key", 1, 3))
-    return blocks.groupBy("block").applyInPandasWithState(step, "id1 long, id2 long, score double", "queue string", "append", "ProcessingTimeTimeout")
+    return blocks.groupBy("block").applyInPandasWithState(step, "id1 long, id2 long, score double", "queue string", "append", "ProcessingTimeTimeout" if ttl_ms else "NoTimeout")
 
 
 def against_clean(records: DataFrame, clean: DataFrame) -> DataFrame:
