@@ -21,4 +21,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op2_vectors": vectors.ORACLE, "op3_decontaminate": decontaminate.ORACLE}
