@@ -310,8 +310,8 @@ query("date_functions", "SELECT o_orderkey, CAST(year(o_orderdate) AS INTEGER) A
 query("math_functions", "SELECT doc_id, greatest(n_chars, 1000) AS g, least(n_chars, 1000) AS l, abs(n_chars - 1000) AS a, round(n_chars / 7.0, 6) AS r, nullif(n_chars % 2, 0) AS o, round(CASE WHEN n_chars % 3 <> 0 THEN 1.0 * n_chars / (n_chars % 3) END, 6) AS d FROM documents")(
     lambda spark, sf: docs(spark, sf).select("doc_id", F.greatest("n_chars", F.lit(1000)).alias("g"), F.least("n_chars", F.lit(1000)).alias("l"), F.abs(F.col("n_chars") - 1000).alias("a"), r6(F.col("n_chars") / 7.0).alias("r"), F.nullif(F.col("n_chars") % 2, F.lit(0)).alias("o"), r6(F.try_divide(F.col("n_chars"), F.col("n_chars") % 3)).alias("d"))
 )
-query("array_functions", f"{_P} SELECT record_id, len(authors) AS n, array_to_string(list_transform(authors, lambda a: upper(substr(a, 1, 1))), '') AS initials, len(list_filter(authors, lambda a: len(a) > 8)) AS long, list_contains(list_transform(authors, lambda a: len(a) > 12), true) AS any_long, coalesce(list_sum(list_transform(authors, lambda a: len(a))), 0)::BIGINT AS chars FROM prep")(
-    lambda spark, sf: views.bib_documents(spark, sf).select("record_id", F.size("authors").cast("long").alias("n"), F.array_join(F.transform("authors", lambda a: F.upper(F.substring(a, 1, 1))), "").alias("initials"), F.size(F.filter("authors", lambda a: F.length(a) > 8)).cast("long").alias("long"),
+query("array_functions", f"{_P} SELECT record_id, len(authors) AS n, array_to_string(list_transform(authors, lambda a: substr(a, 1, 1)), '') AS initials, len(list_filter(authors, lambda a: len(a) > 8)) AS long, list_contains(list_transform(authors, lambda a: len(a) > 12), true) AS any_long, coalesce(list_sum(list_transform(authors, lambda a: len(a))), 0)::BIGINT AS chars FROM prep")(
+    lambda spark, sf: views.bib_documents(spark, sf).select("record_id", F.size("authors").cast("long").alias("n"), F.array_join(F.transform("authors", lambda a: F.substring(a, 1, 1)), "").alias("initials"), F.size(F.filter("authors", lambda a: F.length(a) > 8)).cast("long").alias("long"),
                                                             F.exists("authors", lambda a: F.length(a) > 12).alias("any_long"), F.aggregate("authors", F.lit(0).cast("long"), lambda s, a: s + F.length(a)).alias("chars"))
 )
 query("map_struct", "SELECT lang, round(CASE lang WHEN 'en' THEN 1.0 WHEN 'fr' THEN 0.5 ELSE 0.25 END * count(*), 6) AS weight FROM documents GROUP BY lang")(

@@ -8,7 +8,8 @@ from pyspark.sql import functions as F
 
 from ..config import FIELDS, MatchConfig
 from ..functions.kernels import Scoring, score_pairs
-from .criteria import combine, field_similarities, is_match
+from ..runtime import default_partitions
+from .criteria import combine, field_similarities, is_match, similar_column, year_match
 
 COMPARED = ("sort_key", "author_text", "title", "proceeding", "year")
 
@@ -22,7 +23,14 @@ def _sides(df: DataFrame) -> tuple[DataFrame, DataFrame]:
 
 
 def score_candidates(pairs: DataFrame, cfg: MatchConfig) -> DataFrame:
-    """Candidate pairs with the five similarities and the score, cut at the threshold."""
+    """Candidate pairs with the five similarities and the score, cut at the threshold.
+
+    Under the mean rule the short key is aligned first: a pair whose key and year leave no way to the
+    threshold, were all other fields equal, is not aligned further.
+    """
+    if cfg.rule == "mean" and cfg.prune and cfg.empty == "zero":
+        key = similar_column(F.col("key1"), F.col("key2"), cfg)
+        pairs = pairs.where((key + year_match(F.col("year1"), F.col("year2")) + 3) / 5 >= cfg.threshold - 1e-9)
     s = field_similarities(pairs, cfg).withColumn("score", combine(cfg.rule, cfg.weights, cfg.field))
     return s.where(is_match(F.col("score"), cfg)).select("id1", "id2", *[f"s_{f}" for f in FIELDS], "s_year", "score")
 
@@ -39,7 +47,10 @@ def all_pairs(prepared: DataFrame, cfg: MatchConfig = MatchConfig(), max_records
     block = lambda c: F.pmod(F.xxhash64(c), F.lit(blocks)).cast("int")
     a = a.withColumn("b1", block("id1")).withColumn("b2", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
     b = b.withColumn("b2", block("id2")).withColumn("b1", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
-    return score_candidates(a.join(b, ["b1", "b2"]).where("id1 < id2").drop("b1", "b2"), cfg)
+    # a given number of partitions: by their bytes alone the sides would be merged into a few tasks
+    parts = max(default_partitions(prepared.sparkSession), blocks)
+    joined = a.repartition(parts, "b1", "b2").join(b.repartition(parts, "b1", "b2"), ["b1", "b2"])
+    return score_candidates(joined.where("id1 < id2").drop("b1", "b2"), cfg)
 
 
 def exact_dups(df: DataFrame, cols: list[str], id: str = "record_id") -> DataFrame:
