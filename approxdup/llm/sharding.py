@@ -53,9 +53,9 @@ def place(docs: DataFrame, shards: int = 8, key: str = "doc_id", text: str = "te
     """Every row of ``docs`` with ``size``, ``text_crc32``, ``shard``, ``slot`` and ``grown_shard``.
 
     Input columns of those names are replaced.  ``slot`` counts 0, 1, 2, ... without gaps inside each
-    shard, in the order of a hash bucket, then key.  The count is made in two steps, so no task ever
-    holds a shard: rows of (shard, bucket) are counted, the few counts are summed up, and rows are
-    numbered inside their bucket.  Null text: size 1, checksum of no bytes.  Rows that are equal in
+    shard, in the order of a hash, then key, whatever the number of buckets or partitions.  Buckets are
+    ranges of that hash.  The count is made in two steps, so no task ever holds a shard: rows of
+    (shard, bucket) are counted, the few counts are summed up, and rows are numbered inside their bucket.  Null text: size 1, checksum of no bytes.  Rows that are equal in
     key and text take neighbouring slots in an order of no consequence.
     """
     size = (F.coalesce(F.octet_length(text), F.lit(0)) + 1).cast("long")
@@ -63,12 +63,12 @@ def place(docs: DataFrame, shards: int = 8, key: str = "doc_id", text: str = "te
     keyed = docs.withColumns({"__k": F.col(key).cast("long"), "__size": size, "__crc": crc})
     keyed = keyed.withColumns({"__shard": shard_column(F.col("__k"), shards), "__grown": shard_column(F.col("__k"), shards + 1)})
     buckets = _buckets(docs, shards)
-    bucket = F.pmod(F.xxhash64("__k", "__crc", "__size"), F.lit(buckets)).cast("int")
-    keyed = keyed.withColumn("__bucket", bucket)
+    keyed = keyed.withColumn("__h", F.xxhash64("__k", "__crc", "__size"))
+    keyed = keyed.withColumn("__bucket", F.floor((F.col("__h") / 2.0**64 + 0.5) * buckets).cast("int"))
     counts = keyed.groupBy("__shard", "__bucket").agg(F.count(F.lit(1)).alias("__n"))
     before = Window.partitionBy("__shard").orderBy("__bucket").rowsBetween(Window.unboundedPreceding, -1)
     starts = counts.select("__shard", "__bucket", F.coalesce(F.sum("__n").over(before), F.lit(0)).alias("__start"))
-    inside = Window.partitionBy("__shard", "__bucket").orderBy(F.col("__k").asc_nulls_last(), "__crc", "__size")
+    inside = Window.partitionBy("__shard", "__bucket").orderBy("__h", F.col("__k").asc_nulls_last(), "__crc", "__size")
     numbered = keyed.withColumn("__row", F.row_number().over(inside) - 1)
     # shards * buckets rows of 16 bytes: below a thousandth of the input by the choice of buckets
     placed = numbered.join(starts, ["__shard", "__bucket"])

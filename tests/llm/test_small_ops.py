@@ -108,6 +108,15 @@ def test_place(spark, odd):
     assert sharding.place(odd.limit(0), 3).count() == 0
 
 
+def test_slots_do_not_depend_on_the_number_of_buckets(spark, sf, monkeypatch):
+    docs = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text")
+    found = []
+    for buckets in (1, 7, 64):
+        monkeypatch.setattr(sharding, "_buckets", lambda *_, n=buckets: n)
+        found.append(sorted(tuple(r) for r in sharding.place(docs, 5).select("doc_id", "shard", "slot").collect()))
+    assert found[0] == found[1] == found[2]
+
+
 # ---- HTML --------------------------------------------------------------------------------------
 
 PAGE = """<!doctype html><html><head><title>T</title><style>p{}</style><script>var a="</p><p>no</p>";</script></head>
