@@ -148,12 +148,16 @@ def links(fps: DataFrame) -> DataFrame:
 
 
 def classes(marked: DataFrame) -> DataFrame:
-    """(fp, component_id) for every fingerprint of ``marked`` (doc_id, fp); null ids count as the largest."""
+    """(fp, root, component_id) for every fingerprint of ``marked`` (doc_id, fp); null ids count as the largest.
+
+    ``root`` is the least fingerprint of the class and tells classes apart; ``component_id``, their
+    smallest id, may be null or shared by several.
+    """
     fps = staged(marked.groupBy("fp").agg(F.min("doc_id").alias("first")), "fingerprints")
     comp = connected(links(fps))
     rooted = fps.join(comp, F.col("fp") == F.col("node"), "left").select("fp", "first", F.coalesce("root", "fp").alias("root"))
     least = rooted.groupBy("root").agg(F.min("first").alias("component_id"))
-    return rooted.join(least, "root").select("fp", "component_id")
+    return rooted.join(least, "root").select("fp", "root", "component_id")
 
 
 def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
@@ -175,8 +179,8 @@ def drop_near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "t
     marked = staged(placed.select("__row", F.col(doc_id).cast("long").alias("doc_id"), fingerprint_of(text).alias("fp")), "simhash")
     order = F.struct(F.col("doc_id").isNull().alias("n"), F.col("doc_id").alias("d"), F.col("__row").alias("r"))
     best = marked.join(classes(marked).withColumnRenamed("fp", "fp_"), F.col("fp") == F.col("fp_"))
-    # component_id alone is not unique where all ids are null: such classes go by their fingerprints' root
-    kept = best.groupBy("component_id").agg(F.min(order).alias("o")).select(F.col("o.r").alias("__row"))
+    # component_id is not unique where ids are null or repeated: classes go by their fingerprints' root
+    kept = best.groupBy("root").agg(F.min(order).alias("o")).select(F.col("o.r").alias("__row"))
     return placed.join(kept, "__row", "left_semi").drop("__row")
 
 

@@ -86,6 +86,16 @@ def test_one_of_each_class_stays(spark, texts, tmp_path):
     assert simhash.near_duplicates(d.limit(0)).count() == 0
 
 
+def test_classes_without_own_id_stay_apart(spark, tmp_path):
+    rows = [(None, "one text about rivers and lakes"), (None, "another text that speaks of engines"), (7, "a third text on old bridges"), (7, "a fourth text with nothing shared"),
+            (None, "one text about rivers and lakes"), (7, "a third text on old bridges")]
+    fps = {slow_fingerprint(t) for _, t in rows}
+    assert min(bin(a ^ b).count("1") for a in fps for b in fps if a != b) > 3
+    spark.createDataFrame(rows, "doc_id long, text string").write.parquet(str(tmp_path / "d"))
+    left = simhash.drop_near_duplicates(spark.read.parquet(str(tmp_path / "d"))).collect()
+    assert sorted(((r["doc_id"], r["text"]) for r in left), key=repr) == sorted(set(rows), key=repr)
+
+
 # ---- vectors -----------------------------------------------------------------------------------
 
 
