@@ -416,13 +416,19 @@ _NB = f"WITH {S.PREP}, p AS (SELECT x.record_id AS id1, y.record_id AS id2, x.ti
 
 @query("edit_similarity", f"{_NB} SELECT id1, id2, CASE WHEN greatest(len(t1), len(t2)) > 0 THEN round(1 - levenshtein(t1, t2) / greatest(len(t1), len(t2)), 6) ELSE 1.0 END AS similarity FROM p WHERE t1 = strip_accents(t1) AND t2 = strip_accents(t2) AND {S.fold('t1')} = t1 AND {S.fold('t2')} = t2")
 def edit_similarity(spark, sf):
-    """On titles in plain letters: the checking engine counts edits in bytes."""
+    """On titles in plain letters only, as its SQL, which counts edits in bytes; ``edit_similarity_all`` has every pair."""
     from ..functions.text import fold
 
     p = neighbours(spark, sf).where((fold(F.col("title1")) == F.col("title1")) & (fold(F.col("title2")) == F.col("title2")))
     return p.select("id1", "id2", F.round(B.levenshtein_similarity(F.col("title1"), F.col("title2")), 6).alias("similarity"))
 
 
+@query("edit_similarity_all")
+def edit_similarity_all(spark, sf):
+    """Every pair of neighbours, edits and lengths counted in characters."""
+    return neighbours(spark, sf).select("id1", "id2", F.round(B.levenshtein_similarity(F.col("title1"), F.col("title2")), 6).alias("similarity"))
+
+
 @query("winkler_similarity", f"{_NB} SELECT id1, id2, round(jaro_winkler_similarity(k1, k2), 6) AS similarity FROM p")
 def winkler_similarity(spark, sf):
     return neighbours(spark, sf).select("id1", "id2", F.round(B.jaro_winkler(F.col("key1"), F.col("key2")), 6).alias("similarity"))

@@ -46,3 +46,22 @@ def test_state_of_a_block_goes_on_between_batches(spark, sf):
     stream = {(r["id1"], r["id2"]) for r in entry_module.queries()["stream_queue"](spark, sf).collect()}
     batch = {(r["id1"], r["id2"]) for r in entry_module.queries()["op_grouped_blocks"](spark, sf).collect()}
     assert stream == batch
+
+
+def edits(a, b):
+    row = list(range(len(b) + 1))
+    for i, x in enumerate(a, 1):
+        before, row = row, [i]
+        for j, y in enumerate(b, 1):
+            row.append(min(before[j] + 1, row[-1] + 1, before[j - 1] + (x != y)))
+    return row[-1]
+
+
+def test_edit_similarity_of_all_neighbours(spark, sf):
+    from approxdup.catalog.core import neighbours
+
+    want = [(r["id1"], r["id2"], 1 - edits(r["title1"], r["title2"]) / n if (n := max(len(r["title1"]), len(r["title2"]))) else 1.0) for r in neighbours(spark, sf).collect()]
+    got = {(r["id1"], r["id2"]): r["similarity"] for r in entry_module.queries()["edit_similarity_all"](spark, sf).collect()}
+    plain_only = {(r["id1"], r["id2"]): r["similarity"] for r in entry_module.queries()["edit_similarity"](spark, sf).collect()}
+    assert len(got) == len(want) == spark.read.parquet(f"{sf}/documents.parquet").count() - 1 > len(plain_only)
+    assert all(abs(got[a, b] - x) < 1e-6 for a, b, x in want) and plain_only.items() <= got.items()
