@@ -1,10 +1,11 @@
-"""Toxicity by the nearest labelled examples under exact TF-IDF cosine.
-
-Examples lie in an inverted index cut into blocks of consecutive examples; for each term and block the
-greatest weight is stored.  A query bounds every block by the sum of those maxima, reads blocks from
-the best bound down and stops when no bound can enter the nearest k: the result is exact.  The
-neighbours vote with the square of their cosine, drawn towards the share of toxic examples among
-those without any term, and are returned as evidence.
+"""Toxicity by the nearest labelled examples under exact TF-IDF cosine over whole texts.
+
+Every word of an example is a term; terms that point to toxic text weigh more, and so do the word
+openings that do.  Rare terms are summed from the posting lists of an inverted index, the commonest by
+one matrix product for many queries; over whole vectors that takes less time than bounding blocks by
+their maxima, which leave out few.  Every example is scored, and blocks are read from the greatest
+score down until none can enter the nearest k: the result is exact.  The neighbours vote with the square of their cosine, drawn towards the share of toxic examples, and are
+returned as evidence.
 """
 
 from __future__ import annotations
@@ -16,6 +17,7 @@ from dataclasses import dataclass
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -25,6 +27,8 @@ from .langid import fold_of
 FOLDS, TEST_FOLD = 4, 2
 THRESHOLD = 0.3
 OPENINGS = 4, 8  # bytes, the least and the greatest
+QUERIES = 64
+SEED = 42  # of Spark's xxhash64
 _SPACED = bytes(b if 97 <= b <= 122 or b >= 128 else 32 for b in range(256))
 
 
@@ -32,12 +36,15 @@ _SPACED = bytes(b if 97 <= b <= 122 or b >= 128 else 32 for b in range(256))
 class NeighbourSpec:
     neighbours: int = 15
     examples: int = 20_000
-    """Labelled documents in the index (a bounded sample by hash, whole texts)."""
+    """Labelled documents in the index (a bounded sample by hash, whole texts; the rarer label goes first)."""
     terms: int = 4096
+    """Terms that may be weighted up; all other words keep their plain weight."""
     least: int = 3
-    """Examples a term must occur in."""
+    """Examples a term must occur in to be weighted up."""
     chi2: float = 15.0
     lift: float = 2.0
+    boost: float = 0.25
+    """Such a term weighs (its chi-squared / chi2) to this power times as much; chosen on training folds only."""
     block: int = 128
     shrink: float = 0.5
 
@@ -55,61 +62,87 @@ def _with_openings(w: bytes) -> Iterator[bytes]:
 
 
 class Vocabulary:
-    def __init__(self, terms: list[bytes], idf: np.ndarray) -> None:
-        self.number, self.idf = {t: i for i, t in enumerate(terms)}, idf
-        self.openings = {(t[1:] if t[:1].isdigit() else t)[: OPENINGS[0]] for t in terms}
+    """Terms by their 64-bit hashes (sorted), with weights; openings count only where they are weighted up."""
+
+    def __init__(self, hashes: np.ndarray, weight: np.ndarray, openings: set[bytes]) -> None:
+        self.hashes, self.weight, self.openings = hashes, weight.astype(np.float32), openings
+        self.heads = {t[1 : 1 + OPENINGS[0]] for t in openings}
+
+    def counts(self, text: str) -> tuple[np.ndarray, np.ndarray]:
+        """Numbers of the terms of ``text``, rising, and how often each occurs."""
+        seen = Counter(text.lower().encode("utf-8", "surrogatepass").translate(_SPACED).split())
+        if self.heads:
+            for w, n in [(w, n) for w, n in seen.items() if w[: OPENINGS[0]] in self.heads]:
+                for t in _with_openings(w):
+                    if t in self.openings:
+                        seen[t] += n
+        if not seen or not len(self.hashes):
+            return np.empty(0, np.int32), np.empty(0)
+        digest = xxhash.xxh64_digest
+        found = np.frombuffer(b"".join([digest(t, SEED) for t in seen]), ">i8").astype(np.int64)
+        order = np.argsort(found)
+        found, n = found[order], np.fromiter(seen.values(), np.float64, len(seen))[order]
+        at = np.minimum(np.searchsorted(self.hashes, found), len(self.hashes) - 1)
+        known = self.hashes[at] == found
+        return at[known].astype(np.int32), n[known]
 
     def vector(self, text: str) -> tuple[np.ndarray, np.ndarray]:
         """Term numbers and unit TF-IDF weights; both empty when no term occurs."""
-        get, openings, seen = self.number.get, self.openings, Counter()
-        for w in text.lower().encode("utf-8", "surrogatepass").translate(_SPACED).split():
-            if w[: OPENINGS[0]] in openings:
-                for t in _with_openings(w):
-                    if (i := get(t)) is not None:
-                        seen[i] += 1
-        if not seen:
-            return np.empty(0, np.int64), np.empty(0)
-        at = np.array(sorted(seen), np.int64)
-        weight = (1.0 + np.log([seen[i] for i in at.tolist()])) * self.idf[at]
-        return at, weight / np.sqrt((weight * weight).sum())
+        at, n = self.counts(text)
+        weight = (1.0 + np.log(n)) * self.weight[at]
+        return at, weight / np.sqrt((weight * weight).sum()) if len(at) else weight
 
 
 class BlockMaxIndex:
+    COMMON, SHARE = 512, 40  # at most so many terms, each in more than 1 of 40 examples, are held as a table
+
     def __init__(self, vectors: list[tuple[np.ndarray, np.ndarray]], terms: int, block: int) -> None:
         n = len(vectors)
-        self.n, self.block, blocks = n, block, -(-n // block)
-        doc = np.repeat(np.arange(n), [len(a) for a, _ in vectors])
-        term = np.concatenate([np.empty(0, np.int64), *[a for a, _ in vectors]])
-        weight = np.concatenate([np.empty(0), *[w for _, w in vectors]])
-        order = np.lexsort((doc, term))
-        self.doc, self.weight, term = doc[order], weight[order], term[order]
-        cell = term * blocks + self.doc // block
-        self.bounds = np.zeros(terms * blocks)
-        np.maximum.at(self.bounds, cell, self.weight)
-        self.bounds = self.bounds.reshape(terms, blocks)
-        self.starts = np.searchsorted(cell, np.arange(terms * blocks + 1)).reshape(-1)
-        self.blocks = blocks
-
-    def nearest(self, at: np.ndarray, weight: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
+        self.n, self.block, self.blocks = n, block, -(-n // block)
+        term = np.concatenate([np.empty(0, np.int32), *[a for a, _ in vectors]]).astype(np.int32)
+        self.doc = np.repeat(np.arange(n, dtype=np.int32), [len(a) for a, _ in vectors])
+        self.weight = np.concatenate([np.empty(0, np.float32), *[w for _, w in vectors]]).astype(np.float32)
+        size = np.bincount(term, minlength=terms)
+        often = np.argsort(-size, kind="stable")[: self.COMMON]
+        self.often = often[size[often] * self.SHARE > n]
+        self.place = np.full(terms, -1, np.int32)
+        self.place[self.often] = np.arange(len(self.often))
+        order = np.argsort(term, kind="stable")
+        self.doc, self.weight = self.doc[order], self.weight[order]
+        self.starts = np.concatenate([[0], np.cumsum(size)])
+
+    def common_part(self, queries: list[tuple[np.ndarray, np.ndarray]]) -> np.ndarray:
+        """What the common terms add to the cosine, by query and example."""
+        if not hasattr(self, "table"):  # made where it is used, so it does not travel
+            self.table = np.zeros((len(self.often), self.blocks * self.block), np.float32)
+            for c, t in enumerate(self.often.tolist()):
+                self.table[c, self.doc[self.starts[t] : self.starts[t + 1]]] = self.weight[self.starts[t] : self.starts[t + 1]]
+        q = np.zeros((len(queries), len(self.often)), np.float32)
+        for i, (at, weight) in enumerate(queries):
+            place = self.place[at]
+            q[i, place[place >= 0]] = weight[place >= 0]
+        return q @ self.table
+
+    def nearest(self, at: np.ndarray, weight: np.ndarray, k: int, common: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
         """Numbers and cosines of the k nearest examples, nearest first, equal ones by number."""
-        bound = weight @ self.bounds[at]
+        common = self.common_part([(at, weight)])[0] if common is None else common
+        rare = self.place[at] < 0
+        lo = self.starts[at[rare]]
+        n = self.starts[at[rare] + 1] - lo
+        posting = np.repeat(lo - np.cumsum(n) + n, n) + np.arange(n.sum())
+        part = np.bincount(self.doc[posting], np.repeat(weight[rare].astype(np.float32), n) * self.weight[posting], self.blocks * self.block)
+        part = (part + common).reshape(self.blocks, self.block)
+        bound = part.max(1)
         order = np.argsort(-bound, kind="stable")
         ids, sims, worst = np.empty(0, np.int64), np.empty(0), 0.0
         i, step = 0, 4
-        while i < len(order) and bound[order[i]] > 0 and (len(ids) < k or bound[order[i]] >= worst - 1e-12):
+        while i < len(order) and bound[order[i]] > 0 and (len(ids) < k or bound[order[i]] >= worst):
             chosen = np.sort(order[i : i + step])
-            chosen = chosen[bound[chosen] > 0]
             i, step = i + step, step * 2
-            score = np.zeros(len(chosen) * self.block)
-            for t, w in zip(at.tolist(), weight.tolist(), strict=True):
-                base = t * self.blocks
-                for j, b in enumerate(chosen.tolist()):
-                    lo, hi = self.starts[base + b], self.starts[base + b + 1]
-                    if lo < hi:
-                        score[self.doc[lo:hi] - (b - j) * self.block] += w * self.weight[lo:hi]
-            hit = np.flatnonzero(score)
-            ids = np.concatenate([ids, hit + (chosen[hit // self.block] - hit // self.block) * self.block])
-            sims = np.concatenate([sims, score[hit]])
+            score = part[chosen]
+            hit = np.flatnonzero((score > 0) & (score >= worst))
+            ids = np.concatenate([ids, chosen[hit // self.block] * self.block + hit % self.block])
+            sims = np.concatenate([sims, score.reshape(-1)[hit]])
             if len(ids) > k:
                 best = np.lexsort((ids, -sims))[:k]
                 ids, sims = ids[best], sims[best]
@@ -124,24 +157,32 @@ class NeighbourModel:
     index: BlockMaxIndex
     y: np.ndarray
     ids: np.ndarray
+    times: np.ndarray
     base: float
     spec: NeighbourSpec
 
     def score(self, text: str | None) -> tuple[float, np.ndarray, np.ndarray]:
-        at, weight = self.vocabulary.vector(text) if text else (np.empty(0, np.int64), np.empty(0))
-        if not len(at) or not self.index.n:
-            return self.base, np.empty(0, np.int64), np.empty(0)
-        near, sims = self.index.nearest(at, weight, self.spec.neighbours)
-        vote = np.minimum(sims, 1.0) ** 2
-        value = (float((vote * self.y[near]).sum()) + self.spec.shrink * self.base) / (float(vote.sum()) + self.spec.shrink)
-        return min(1.0, max(0.0, value)), near, sims
+        return next(self.scores([text]))
+
+    def scores(self, texts: list[str | None]) -> Iterator[tuple[float, np.ndarray, np.ndarray]]:
+        for i in range(0, len(texts), QUERIES):
+            made = [self.vocabulary.vector(t) if t else (np.empty(0, np.int32), np.empty(0)) for t in texts[i : i + QUERIES]]
+            common = self.index.common_part(made)
+            for (at, weight), part in zip(made, common, strict=True):
+                if not len(at) or not self.index.n:
+                    yield self.base, np.empty(0, np.int64), np.empty(0)
+                    continue
+                near, sims = self.index.nearest(at, weight, self.spec.neighbours, part)
+                vote = np.minimum(sims, 1.0) ** 2 * self.times[near]
+                value = (float((vote * self.y[near]).sum()) + self.spec.shrink * self.base) / (float(vote.sum()) + self.spec.shrink)
+                yield min(1.0, max(0.0, value)), near, sims
 
 
 def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", spec: NeighbourSpec = NeighbourSpec()) -> NeighbourModel:
-    """Index of labelled examples over terms that point to label 1 (chi-squared and lift)."""
-    sample = labelled_sample(docs, labels, label, FOLDS, TEST_FOLD, spec.examples)
-    size = {r["y"]: r["n"] for r in sample.groupBy("y").agg(F.count(F.lit(1)).alias("n")).collect()}
-    n1, n0 = size.get(1, 0), size.get(0, 0)
+    """Index of labelled examples over all their words; terms that point to label 1 weigh more (chi-squared and lift)."""
+    sample = labelled_sample(docs, labels, label, FOLDS, TEST_FOLD, spec.examples, rare_whole=True)
+    size = {r["y"]: (r["n"], r["all"]) for r in sample.groupBy("y").agg(F.count(F.lit(1)).alias("n"), F.sum("times").alias("all")).collect()}
+    (n1, all1), (n0, all0) = size.get(1, (0, 0.0)), size.get(0, (0, 0.0))
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for rb in batches:
@@ -158,31 +199,57 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", spec: Neighb
     n = float(n1 + n0)
     chi2 = n * F.pow(a * (n0 - b) - b * (n1 - a), F.lit(2)) / ((a + b) * (n - a - b) * n1 * n0 + 1e-9)
     ratio = ((a + 0.5) / (n1 + 1.0)) / ((b + 0.5) / (n0 + 1.0))
-    told = counts.withColumns({"chi2": chi2, "ratio": ratio}).where((a + b >= spec.least) & (F.col("chi2") >= spec.chi2))
-    told = told.where(F.col("ratio") >= spec.lift).orderBy(F.desc("chi2"), "t").limit(spec.terms)
-    kept = told.collect() if n1 and n0 else []
-    idf = np.array([np.log((1.0 + n) / (1.0 + r["d1"] + r["d0"])) + 1.0 for r in kept])
-    vocabulary = Vocabulary([bytes(r["t"]) for r in kept], idf)
+    told = counts.withColumns({"chi2": chi2, "up": (a + b >= spec.least) & (chi2 >= spec.chi2) & (ratio >= spec.lift) if n1 and n0 else F.lit(False)})
+    opening = F.substring("t", 1, 1).between(F.lit(b"0"), F.lit(b"9"))
+    told = told.where(F.col("up") | ~opening).select(F.xxhash64("t").alias("h"), (F.col("d1") + F.col("d0")).cast("int").alias("n"), F.when(F.col("up"), F.col("chi2")).alias("chi2"), F.when(F.col("up"), F.col("t")).alias("t"))
+    vocabulary = _vocabulary(told.toArrow(), n, spec)  # words of at most about spec.examples texts
     spread = docs.sparkSession.sparkContext.broadcast(vocabulary)
 
     def vectors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for rb in batches:
-            made = [spread.value.vector(t) for t in rb.column(1).to_pylist()]
-            yield pa.RecordBatch.from_arrays([rb.column(0), rb.column(2), pa.array([a.tolist() for a, _ in made], pa.list_(pa.int64())), pa.array([w.tolist() for _, w in made], pa.list_(pa.float64()))], ["id", "y", "at", "w"])
+            made = []
+            for t in rb.column(1).to_pylist():
+                at, n = spread.value.counts(t)
+                top = int(at[np.argmax(n)]) if len(at) else -1
+                at, w = spread.value.vector(t)
+                made.append((top, at.tobytes(), w.astype(np.float32).tobytes()))
+            yield pa.RecordBatch.from_arrays(
+                [rb.column(0), rb.column(2), rb.column(3), pa.array([m[0] for m in made], pa.int32()), pa.array([m[1] for m in made], pa.binary()), pa.array([m[2] for m in made], pa.binary())], ["id", "y", "times", "top", "at", "w"]
+            )
 
-    found = sample.select(F.col("doc_id").cast("long").alias("doc_id"), "text", "y").mapInArrow(vectors, "id long, y int, at array<long>, w array<double>")
-    bare = found.where(F.size("at") == 0).agg(F.count(F.lit(1)).alias("n"), F.coalesce(F.sum("y"), F.lit(0)).alias("y")).first()
-    rows = sorted(found.where(F.size("at") > 0).collect(), key=lambda r: (r["at"], r["id"]))  # like examples in one block; spec.examples rows
-    index = BlockMaxIndex([(np.array(r["at"], np.int64), np.array(r["w"])) for r in rows], max(1, len(kept)), spec.block)
-    share = n1 / n if n else 0.0
-    base = (bare["y"] + share) / (bare["n"] + 1.0)
-    return NeighbourModel(vocabulary, index, np.array([r["y"] for r in rows], np.float64), np.array([r["id"] for r in rows], np.int64), float(base), spec)
+    found = sample.select(F.col("doc_id").cast("long").alias("doc_id"), "text", "y", "times").mapInArrow(vectors, "id long, y int, times double, top int, at binary, w binary").toArrow()
+    y, times, top = (found[c].to_numpy() for c in ("y", "times", "top"))
+    order = np.lexsort((found["id"].to_numpy(), top))  # texts with the same commonest word, mostly of one language, in one block
+    bare, order = order[top[order] < 0], order[top[order] >= 0]
+    at, w = found["at"], found["w"]
+    pairs = [(np.frombuffer(at[i].as_buffer(), np.int32), np.frombuffer(w[i].as_buffer(), np.float32)) for i in order.tolist()]
+    index = BlockMaxIndex(pairs, max(1, len(vocabulary.hashes)), spec.block)
+    share = all1 / (all1 + all0) if n else 0.0
+    base = (float((times[bare] * y[bare]).sum()) + share) / (float(times[bare].sum()) + 1.0)
+    return NeighbourModel(vocabulary, index, y[order].astype(np.float64), found["id"].to_numpy()[order], times[order], base, spec)
+
+
+def _vocabulary(told: pa.Table, n: float, spec: NeighbourSpec) -> Vocabulary:
+    """All words, and the openings among the ``spec.terms`` strongest terms; those weigh more, by their chi-squared."""
+    h, df = told["h"].to_numpy(), told["n"].to_numpy()
+    up = np.flatnonzero(told["t"].is_valid().to_numpy())
+    names, chi2 = told["t"].take(pa.array(up)).to_pylist(), told["chi2"].take(pa.array(up)).to_numpy()
+    best = sorted(range(len(up)), key=lambda i: (-chi2[i], names[i]))[: spec.terms]
+    word = np.ones(len(h), bool)
+    word[[int(up[i]) for i in range(len(up)) if names[i][:1].isdigit()]] = False
+    weight = np.log((1.0 + n) / (1.0 + df)) + 1.0
+    chosen = up[best] if best else up[:0]
+    weight[chosen] *= (chi2[best] / spec.chi2) ** spec.boost if best else 1.0
+    word[chosen] = True
+    keep = np.flatnonzero(word)
+    keep = keep[np.argsort(h[keep])]
+    return Vocabulary(h[keep], weight[keep], {names[i] for i in best if names[i][:1].isdigit()})
 
 
 def score(docs: DataFrame, model: NeighbourModel, text: str = "text", out: str = "score", evidence: str | None = None) -> DataFrame:
     """``docs`` with column ``out`` (0 to 1) and, if named, ``evidence``: (id, cosine) of the neighbours.
 
-    Null and empty texts, and texts without any term, have the model's base score.  The model has a
+    Null and wordless texts, and texts without any word of an example, have the model's base score.  The model has a
     fixed size by its parameters.  Columns of the given names are replaced.
     """
     held = docs.sparkSession.sparkContext.broadcast(model)
@@ -192,14 +259,14 @@ def score(docs: DataFrame, model: NeighbourModel, text: str = "text", out: str =
         @F.pandas_udf("double")
         def plain(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
             for texts in batches:
-                yield pd.Series([held.value.score(t if isinstance(t, str) else None)[0] for t in texts], dtype="float64")
+                yield pd.Series([v for v, *_ in held.value.scores([t if isinstance(t, str) else None for t in texts])], dtype="float64")
 
         return docs.withColumn(out, plain(F.col(text)))
 
     @F.pandas_udf("s double, e array<struct<id:long,cosine:double>>")
     def full(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
         for texts in batches:
-            got = [held.value.score(t if isinstance(t, str) else None) for t in texts]
+            got = list(held.value.scores([t if isinstance(t, str) else None for t in texts]))
             said = [[{"id": int(held.value.ids[i]), "cosine": float(c)} for i, c in zip(near, sims, strict=True)] for _, near, sims in got]
             yield pd.DataFrame({"s": [g[0] for g in got], "e": said})
 

@@ -234,6 +234,28 @@ def test_toxicity_and_quality_learn(spark, odd):
     assert all(0 <= r["score"] <= 1 for r in quality.score(odd, q).collect())
 
 
+def test_words_that_are_not_chosen_count_too(spark):
+    docs, labels = labelled(spark)
+    docs = docs.unionByName(table(spark, [(i, f"rare insult of sort {i} zyzzyva quagga", "en", "s", 0) for i in (1000, 1001)]))
+    labels = labels.unionByName(spark.createDataFrame([(1000, 1, 1), (1001, 1, 1)], labels.schema))
+    model = toxicity.train(docs, labels)  # both words are in fewer examples than a chosen term needs
+    assert set(model.ids[model.score("zyzzyva quagga")[1]].tolist()) <= {1000, 1001} and model.score("zyzzyva quagga")[0] > 0.5
+    plain = model.score("kind greetings")
+    assert len(plain[1]) == 15 and plain[0] < 0.3
+
+
+def test_rarer_label_is_sampled_whole(spark):
+    rows = [(i, "t", "en", "s", 0) for i in range(2000)]
+    marks = spark.createDataFrame([(i, int(i % 20 == 0)) for i in range(2000)], "doc_id long, toxic int")
+    from approxdup.llm.labelled import labelled_sample
+
+    got = labelled_sample(table(spark, rows), marks, "toxic", 4, 2, 400, rare_whole=True).collect()
+    rare = {i for i in range(0, 2000, 20) if zlib.crc32(str(i).encode()) % 4 != 2}
+    kept = [r for r in got if r["y"] == 0]
+    assert {r["doc_id"] for r in got if r["y"]} == rare and 250 < len(kept) < 400
+    assert all(r["times"] == 1.0 for r in got if r["y"]) and len({r["times"] for r in kept}) == 1 and kept[0]["times"] > 4
+
+
 def test_models_without_labels(spark, odd):
     empty = spark.createDataFrame([], "doc_id long, quality int, toxic int")
     t, q = toxicity.train(odd, empty), quality.train(odd, empty)
