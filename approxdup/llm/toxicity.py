@@ -2,22 +2,21 @@
 
 Every word of an example is a term; terms that point to toxic text weigh more, and so do the word
 openings that do.  Rare terms are summed from the posting lists of an inverted index, the commonest by
-one matrix product for many queries; over whole vectors that takes less time than bounding blocks by
-their maxima, which leave out few.  Every example is scored, and blocks are read from the greatest
-score down until none can enter the nearest k: the result is exact.  The neighbours vote with the square of their cosine, drawn towards the share of toxic examples, and are
+one matrix product for many queries.  Block maxima then bound the k-th nearest from below, and only
+blocks that reach this bound are read: the result is exact.  (Bounds taken before scoring, from the
+maxima of each term, were measured and leave out too few blocks of whole vectors to pay.)  The
+neighbours vote with the square of their cosine, drawn towards the share of toxic examples, and are
 returned as evidence.
 """
 
 from __future__ import annotations
 
-from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
+from itertools import batched
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
-import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -28,7 +27,8 @@ FOLDS, TEST_FOLD = 4, 2
 THRESHOLD = 0.3
 OPENINGS = 4, 8  # bytes, the least and the greatest
 QUERIES = 64
-SEED = 42  # of Spark's xxhash64
+HELD_TERMS = 1 << 20  # terms that a counting task holds before it sums them up
+PIECE = 1 << 20  # bytes that are cut into words at a time
 _SPACED = bytes(b if 97 <= b <= 122 or b >= 128 else 32 for b in range(256))
 
 
@@ -49,48 +49,106 @@ class NeighbourSpec:
     shrink: float = 0.5
 
 
-def terms_of(text: str) -> Iterator[bytes]:
-    """Words, and the openings of longer words, which stand for their stems."""
-    for w in text.lower().encode("utf-8", "surrogatepass").translate(_SPACED).split():
-        yield from _with_openings(w)
+def _mixed(x: np.ndarray) -> np.ndarray:
+    """Finaliser of 64-bit hashes (shifts and odd multipliers)."""
+    with np.errstate(over="ignore"):
+        x = x ^ (x >> np.uint64(30))
+        x = x * np.uint64(0xBF58476D1CE4E5B9)
+        x ^= x >> np.uint64(27)
+        x *= np.uint64(0x94D049BB133111EB)
+        return x ^ (x >> np.uint64(31))
 
 
-def _with_openings(w: bytes) -> Iterator[bytes]:
-    yield w
-    for n in range(OPENINGS[0], min(OPENINGS[1], len(w) - 1) + 1):
-        yield b"%d" % n + w[:n]
+_PLACES = [np.empty(0, np.uint64)]
+
+
+def _places(n: int) -> np.ndarray:
+    """A 64-bit multiplier for each of the first ``n`` places of a word."""
+    if len(_PLACES[0]) < n:
+        with np.errstate(over="ignore"):
+            _PLACES[0] = _mixed(np.arange(1, 2 * n + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) | np.uint64(1)
+    return _PLACES[0]
+
+
+class Words:
+    """The words of some texts as 64-bit hashes, with the number of the text each stands in.
+
+    A word's hash is the sum of its bytes times the multipliers of their places, so running sums give
+    the hash of every opening too.
+    """
+
+    def __init__(self, raw: bytes, ends_of_texts: np.ndarray) -> None:
+        b = np.frombuffer(raw, np.uint8)
+        turns = np.flatnonzero(np.diff(b != 32, prepend=False))
+        self.starts, ends = turns[0::2], turns[1::2]
+        self.lengths = ends - self.starts
+        self.text = np.searchsorted(ends_of_texts, self.starts, "right")
+        begin = np.zeros(len(b), np.int64)
+        begin[self.starts] = self.starts
+        place = np.arange(len(b)) - np.maximum.accumulate(begin)
+        place[b == 32] = 0
+        gain = np.where(b == 32, 0, b).astype(np.uint64)
+        with np.errstate(over="ignore"):
+            gain *= _places(int(self.lengths.max(initial=1)))[place]
+            self.sums = np.cumsum(gain, dtype=np.uint64)
+            self.before = self.sums[self.starts] - gain[self.starts]
+            self.hashes = _mixed(self.sums[ends - 1] - self.before).view(np.int64)
+
+    def openings(self, n: int) -> tuple[np.ndarray, np.ndarray]:
+        """(word numbers, hashes) of the first ``n`` bytes of the longer words."""
+        long_ = np.flatnonzero(self.lengths > n)
+        with np.errstate(over="ignore"):
+            return long_, _mixed(self.sums[self.starts[long_] + n - 1] - self.before[long_] + np.uint64(n) * np.uint64(0xC2B2AE3D27D4EB4F)).view(np.int64)
+
+
+def words_of(texts: list[str]) -> Iterator[Words]:
+    """Words of ``texts`` in pieces of about ``PIECE`` bytes; a text may go on in the next piece."""
+    raws = [t.lower().encode("utf-8", "surrogatepass").translate(_SPACED) for t in texts]
+    ends = np.cumsum([len(r) + 1 for r in raws])
+    whole = b" ".join([*raws, b""])
+    at = 0
+    while at < len(whole):
+        to = len(whole) if len(whole) - at <= PIECE else whole.rfind(b" ", at, at + PIECE) + 1 or whole.index(b" ", at + PIECE) + 1
+        yield Words(whole[at:to], ends - at)
+        at = to
 
 
 class Vocabulary:
-    """Terms by their 64-bit hashes (sorted), with weights; openings count only where they are weighted up."""
-
-    def __init__(self, hashes: np.ndarray, weight: np.ndarray, openings: set[bytes]) -> None:
-        self.hashes, self.weight, self.openings = hashes, weight.astype(np.float32), openings
-        self.heads = {t[1 : 1 + OPENINGS[0]] for t in openings}
-
-    def counts(self, text: str) -> tuple[np.ndarray, np.ndarray]:
-        """Numbers of the terms of ``text``, rising, and how often each occurs."""
-        seen = Counter(text.lower().encode("utf-8", "surrogatepass").translate(_SPACED).split())
-        if self.heads:
-            for w, n in [(w, n) for w, n in seen.items() if w[: OPENINGS[0]] in self.heads]:
-                for t in _with_openings(w):
-                    if t in self.openings:
-                        seen[t] += n
-        if not seen or not len(self.hashes):
-            return np.empty(0, np.int32), np.empty(0)
-        digest = xxhash.xxh64_digest
-        found = np.frombuffer(b"".join([digest(t, SEED) for t in seen]), ">i8").astype(np.int64)
-        order = np.argsort(found)
-        found, n = found[order], np.fromiter(seen.values(), np.float64, len(seen))[order]
-        at = np.minimum(np.searchsorted(self.hashes, found), len(self.hashes) - 1)
-        known = self.hashes[at] == found
-        return at[known].astype(np.int32), n[known]
-
-    def vector(self, text: str) -> tuple[np.ndarray, np.ndarray]:
-        """Term numbers and unit TF-IDF weights; both empty when no term occurs."""
-        at, n = self.counts(text)
+    """Terms by their 64-bit hashes (sorted), with weights; ``openings`` are those that are weighted up."""
+
+    def __init__(self, hashes: np.ndarray, weight: np.ndarray, openings: np.ndarray) -> None:
+        self.hashes, self.weight, self.openings = hashes, weight.astype(np.float32), np.sort(openings)
+        self.maybe = np.zeros(1 << 16, bool)  # a first look that most openings do not pass
+        self.maybe[self.openings & 0xFFFF] = True
+
+    def counts(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(text, term, times), by text and term, of all known terms."""
+        keys: list[np.ndarray] = [np.empty(0, np.int64)]
+        size = max(1, len(self.hashes))
+
+        def known(text: np.ndarray, found: np.ndarray) -> None:
+            at = np.minimum(np.searchsorted(self.hashes, found), size - 1)
+            hit = self.hashes[at] == found
+            keys.append(text[hit] * size + at[hit])
+
+        for w in words_of(texts) if len(self.hashes) else ():
+            known(w.text, w.hashes)
+            for n in range(OPENINGS[0], OPENINGS[1] + 1) if len(self.openings) else ():
+                who, found = w.openings(n)
+                look = np.flatnonzero(self.maybe[found & 0xFFFF])
+                look = look[np.isin(found[look], self.openings)]
+                known(w.text[who[look]], found[look])
+        key, n = np.unique(np.concatenate(keys), return_counts=True)
+        return key // size, (key % size).astype(np.int32), n
+
+    def vectors(self, texts: list[str]) -> list[tuple[np.ndarray, np.ndarray, int]]:
+        """Term numbers, unit TF-IDF weights and the commonest term of each text (none: -1)."""
+        text, at, n = self.counts(texts)
         weight = (1.0 + np.log(n)) * self.weight[at]
-        return at, weight / np.sqrt((weight * weight).sum()) if len(at) else weight
+        norm = np.sqrt(np.bincount(text, weight * weight, len(texts)))
+        weight /= norm[text]
+        cut = np.searchsorted(text, np.arange(len(texts) + 1)).tolist()
+        return [(at[i:j], weight[i:j], int(at[i + np.argmax(n[i:j])]) if i < j else -1) for i, j in zip(cut, cut[1:], strict=False)]
 
 
 class BlockMaxIndex:
@@ -129,26 +187,19 @@ class BlockMaxIndex:
         rare = self.place[at] < 0
         lo = self.starts[at[rare]]
         n = self.starts[at[rare] + 1] - lo
-        posting = np.repeat(lo - np.cumsum(n) + n, n) + np.arange(n.sum())
-        part = np.bincount(self.doc[posting], np.repeat(weight[rare].astype(np.float32), n) * self.weight[posting], self.blocks * self.block)
-        part = (part + common).reshape(self.blocks, self.block)
-        bound = part.max(1)
-        order = np.argsort(-bound, kind="stable")
-        ids, sims, worst = np.empty(0, np.int64), np.empty(0), 0.0
-        i, step = 0, 4
-        while i < len(order) and bound[order[i]] > 0 and (len(ids) < k or bound[order[i]] >= worst):
-            chosen = np.sort(order[i : i + step])
-            i, step = i + step, step * 2
-            score = part[chosen]
-            hit = np.flatnonzero((score > 0) & (score >= worst))
-            ids = np.concatenate([ids, chosen[hit // self.block] * self.block + hit % self.block])
-            sims = np.concatenate([sims, score.reshape(-1)[hit]])
-            if len(ids) > k:
-                best = np.lexsort((ids, -sims))[:k]
-                ids, sims = ids[best], sims[best]
-            worst = sims.min() if len(ids) >= k else 0.0
-        best = np.lexsort((ids, -sims))
-        return ids[best], sims[best]
+        posting = np.repeat((lo - np.cumsum(n) + n).astype(np.int32), n)
+        posting += np.arange(len(posting), dtype=np.int32)
+        gain = np.repeat(weight[rare].astype(np.float32), n)
+        gain *= self.weight[posting]
+        score = np.bincount(self.doc[posting].astype(np.int64), gain.astype(np.float64), self.blocks * self.block) + common
+        best = score.reshape(self.blocks, self.block).max(1)
+        # k blocks reach the k-th greatest block maximum, so no example below it is among the k nearest
+        worst = np.partition(best, -k)[-k] if self.blocks >= k else 0.0
+        live = np.flatnonzero((best > 0) & (best >= worst))
+        ids = (live[:, None] * self.block + np.arange(self.block)).ravel()
+        ids = ids[(score[ids] > 0) & (score[ids] >= worst)]
+        ids = ids[np.lexsort((ids, -score[ids]))[:k]]
+        return ids, score[ids]
 
 
 @dataclass
@@ -164,9 +215,10 @@ class NeighbourModel:
     def score(self, text: str | None) -> tuple[float, np.ndarray, np.ndarray]:
         return next(self.scores([text]))
 
-    def scores(self, texts: list[str | None]) -> Iterator[tuple[float, np.ndarray, np.ndarray]]:
-        for i in range(0, len(texts), QUERIES):
-            made = [self.vocabulary.vector(t) if t else (np.empty(0, np.int32), np.empty(0)) for t in texts[i : i + QUERIES]]
+    def scores(self, texts: Iterable[str | None]) -> Iterator[tuple[float, np.ndarray, np.ndarray]]:
+        """Score, and numbers and cosines of the neighbours, of each text."""
+        for some in batched(texts, QUERIES):
+            made = [(at, weight) for at, weight, _ in self.vocabulary.vectors([t or "" for t in some])]
             common = self.index.common_part(made)
             for (at, weight), part in zip(made, common, strict=True):
                 if not len(at) or not self.index.n:
@@ -185,34 +237,39 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", spec: Neighb
     (n1, all1), (n0, all0) = size.get(1, (0, 0.0)), size.get(0, (0, 0.0))
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[np.ndarray] = []
+
+        def summed() -> pa.RecordBatch:
+            terms = np.concatenate(held) if held else np.empty(0, _TERM)
+            held.clear()
+            found, first, at = np.unique(terms["h"], return_index=True, return_inverse=True)
+            toxic = np.bincount(at, terms["y"], len(found)).astype(np.int64)
+            columns = found, terms["o"][first], toxic, np.bincount(at, minlength=len(found)) - toxic
+            return pa.RecordBatch.from_arrays([pa.array(c) for c in columns], ["h", "o", "d1", "d0"])
+
         for rb in batches:
-            seen: tuple[Counter, Counter] = (Counter(), Counter())
-            for t, y in zip(rb.column(0).to_pylist(), rb.column(1).to_pylist(), strict=True):
-                seen[y].update(set(terms_of(t)))
-            terms = list(seen[0].keys() | seen[1].keys())
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(terms, pa.binary()), pa.array([seen[1][t] for t in terms], pa.int64()), pa.array([seen[0][t] for t in terms], pa.int64())], ["t", "d1", "d0"]
-            )
+            for i in range(0, rb.num_rows, QUERIES):
+                held.append(_document_terms(rb.column(0).slice(i, QUERIES).to_pylist(), rb.column(1).slice(i, QUERIES).to_numpy()))
+                if sum(map(len, held)) >= HELD_TERMS:
+                    yield summed()
+        yield summed()
 
-    counts = sample.select("text", "y").mapInArrow(count, "t binary, d1 long, d0 long").groupBy("t").agg(F.sum("d1").alias("d1"), F.sum("d0").alias("d0"))
+    counts = sample.select("text", "y").mapInArrow(count, "h long, o byte, d1 long, d0 long").groupBy("h").agg(F.max("o").alias("o"), F.sum("d1").alias("d1"), F.sum("d0").alias("d0"))
     a, b = F.col("d1").cast("double"), F.col("d0").cast("double")
     n = float(n1 + n0)
     chi2 = n * F.pow(a * (n0 - b) - b * (n1 - a), F.lit(2)) / ((a + b) * (n - a - b) * n1 * n0 + 1e-9)
     ratio = ((a + 0.5) / (n1 + 1.0)) / ((b + 0.5) / (n0 + 1.0))
     told = counts.withColumns({"chi2": chi2, "up": (a + b >= spec.least) & (chi2 >= spec.chi2) & (ratio >= spec.lift) if n1 and n0 else F.lit(False)})
-    opening = F.substring("t", 1, 1).between(F.lit(b"0"), F.lit(b"9"))
-    told = told.where(F.col("up") | ~opening).select(F.xxhash64("t").alias("h"), (F.col("d1") + F.col("d0")).cast("int").alias("n"), F.when(F.col("up"), F.col("chi2")).alias("chi2"), F.when(F.col("up"), F.col("t")).alias("t"))
+    told = told.where(F.col("up") | (F.col("o") == 0)).select("h", (F.col("d1") + F.col("d0")).cast("int").alias("n"), F.when(F.col("up"), F.col("chi2")).alias("chi2"), "o")
     vocabulary = _vocabulary(told.toArrow(), n, spec)  # words of at most about spec.examples texts
     spread = docs.sparkSession.sparkContext.broadcast(vocabulary)
 
     def vectors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for rb in batches:
             made = []
-            for t in rb.column(1).to_pylist():
-                at, n = spread.value.counts(t)
-                top = int(at[np.argmax(n)]) if len(at) else -1
-                at, w = spread.value.vector(t)
-                made.append((top, at.tobytes(), w.astype(np.float32).tobytes()))
+            for i in range(0, rb.num_rows, QUERIES):
+                for at, w, top in spread.value.vectors(rb.column(1).slice(i, QUERIES).to_pylist()):
+                    made.append((top, at.tobytes(), w.astype(np.float32).tobytes()))
             yield pa.RecordBatch.from_arrays(
                 [rb.column(0), rb.column(2), rb.column(3), pa.array([m[0] for m in made], pa.int32()), pa.array([m[1] for m in made], pa.binary()), pa.array([m[2] for m in made], pa.binary())], ["id", "y", "times", "top", "at", "w"]
             )
@@ -229,21 +286,39 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", spec: Neighb
     return NeighbourModel(vocabulary, index, y[order].astype(np.float64), found["id"].to_numpy()[order], times[order], base, spec)
 
 
+_TERM = np.dtype([("h", np.int64), ("o", np.int8), ("y", np.int8)])
+
+
+def _document_terms(texts: list[str], y: np.ndarray) -> np.ndarray:
+    """Every different term of each text: hash, bytes of the opening (0: a whole word), label."""
+    parts = [(np.empty(0, np.int64), np.empty(0, np.int64), np.empty(0, np.int64))]
+    for w in words_of(texts):
+        parts.append((w.text, np.zeros(len(w.text), np.int64), w.hashes))
+        for n in range(OPENINGS[0], OPENINGS[1] + 1):
+            who, found = w.openings(n)
+            parts.append((w.text[who], np.full(len(who), n), found))
+    text, n, h = (np.concatenate(c) for c in zip(*parts, strict=True))
+    order = np.lexsort((h, text))
+    text, n, h = text[order], n[order], h[order]
+    new = np.flatnonzero((np.diff(text, prepend=-1) != 0) | (np.diff(h, prepend=0) != 0))
+    out = np.empty(len(new), _TERM)
+    out["h"], out["o"], out["y"] = h[new], n[new], y[text[new]]
+    return out
+
+
 def _vocabulary(told: pa.Table, n: float, spec: NeighbourSpec) -> Vocabulary:
     """All words, and the openings among the ``spec.terms`` strongest terms; those weigh more, by their chi-squared."""
-    h, df = told["h"].to_numpy(), told["n"].to_numpy()
-    up = np.flatnonzero(told["t"].is_valid().to_numpy())
-    names, chi2 = told["t"].take(pa.array(up)).to_pylist(), told["chi2"].take(pa.array(up)).to_numpy()
-    best = sorted(range(len(up)), key=lambda i: (-chi2[i], names[i]))[: spec.terms]
-    word = np.ones(len(h), bool)
-    word[[int(up[i]) for i in range(len(up)) if names[i][:1].isdigit()]] = False
+    h, df, opening = told["h"].to_numpy(), told["n"].to_numpy(), told["o"].to_numpy() > 0
+    chi2 = told["chi2"].to_numpy()  # NaN: not weighted up
+    up = np.flatnonzero(~np.isnan(chi2))
+    chosen = up[np.lexsort((h[up], -chi2[up]))[: spec.terms]]
     weight = np.log((1.0 + n) / (1.0 + df)) + 1.0
-    chosen = up[best] if best else up[:0]
-    weight[chosen] *= (chi2[best] / spec.chi2) ** spec.boost if best else 1.0
-    word[chosen] = True
-    keep = np.flatnonzero(word)
-    keep = keep[np.argsort(h[keep])]
-    return Vocabulary(h[keep], weight[keep], {names[i] for i in best if names[i][:1].isdigit()})
+    weight[chosen] *= (chi2[chosen] / spec.chi2) ** spec.boost
+    kept = ~opening
+    kept[chosen] = True
+    keep = np.flatnonzero(kept)
+    keep = keep[np.argsort(h[keep], kind="stable")]
+    return Vocabulary(h[keep], weight[keep], h[chosen][opening[chosen]])
 
 
 def score(docs: DataFrame, model: NeighbourModel, text: str = "text", out: str = "score", evidence: str | None = None) -> DataFrame:
@@ -256,19 +331,22 @@ def score(docs: DataFrame, model: NeighbourModel, text: str = "text", out: str =
 
     if evidence is None:
 
-        @F.pandas_udf("double")
-        def plain(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
+        @F.arrow_udf("double")
+        def plain(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
             for texts in batches:
-                yield pd.Series([v for v, *_ in held.value.scores([t if isinstance(t, str) else None for t in texts])], dtype="float64")
+                yield pa.array((v for v, *_ in held.value.scores(t.as_py() for t in texts)), pa.float64())
 
         return docs.withColumn(out, plain(F.col(text)))
 
-    @F.pandas_udf("s double, e array<struct<id:long,cosine:double>>")
-    def full(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
+    @F.arrow_udf("s double, e array<struct<id:long,cosine:double>>")
+    def full(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
         for texts in batches:
-            got = list(held.value.scores([t if isinstance(t, str) else None for t in texts]))
-            said = [[{"id": int(held.value.ids[i]), "cosine": float(c)} for i, c in zip(near, sims, strict=True)] for _, near, sims in got]
-            yield pd.DataFrame({"s": [g[0] for g in got], "e": said})
+            got = list(held.value.scores(t.as_py() for t in texts))
+            ends = np.cumsum([0, *(len(near) for _, near, _ in got)])
+            ids = held.value.ids[np.concatenate([np.empty(0, np.int64), *(near for _, near, _ in got)])]
+            sims = np.concatenate([np.empty(0), *(sims for *_, sims in got)])
+            said = pa.StructArray.from_arrays([pa.array(ids, pa.int64()), pa.array(sims)], ["id", "cosine"])
+            yield pa.StructArray.from_arrays([pa.array([g[0] for g in got], pa.float64()), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), said)], ["s", "e"])
 
     return docs.withColumn("__v", full(F.col(text))).withColumns({out: F.col("__v.s"), evidence: F.col("__v.e")}).drop("__v")
 
@@ -281,5 +359,5 @@ def reject(docs: DataFrame, model: NeighbourModel, threshold: float = THRESHOLD,
 def op9_toxicity(spark, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
     model = train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
-    out = score(docs, model)
-    return out.select("doc_id", (fold_of(F.col("doc_id"), FOLDS) == TEST_FOLD).alias("held_out"), "score", (F.col("score") >= THRESHOLD).cast("int").alias("predicted"))
+    out = score(docs, model, evidence="evidence")
+    return out.select("doc_id", (fold_of(F.col("doc_id"), FOLDS) == TEST_FOLD).alias("held_out"), "score", (F.col("score") >= THRESHOLD).cast("int").alias("predicted"), "evidence")
