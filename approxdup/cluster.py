@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .runtime import staged
+from .runtime import discard, staged
 
 
 def _least(pairs: DataFrame) -> DataFrame:
@@ -41,7 +41,8 @@ def connected(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 60
     if mark[0] == 0:
         return now.select(F.col("b").alias("node"), F.col("a").alias("root"))
     for _ in range(max_rounds):
-        now = staged(_round(now), "edges")
+        last, now = now, staged(_round(now), "edges")
+        discard(last)
         before, mark = mark, _mark(now)
         if before == mark:
             break

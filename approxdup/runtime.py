@@ -13,12 +13,16 @@ from pyspark.sql import functions as F
 def shared_folder(spark: SparkSession) -> str:
     """The folder every executor can see.
 
-    ``spark.checkpoint.dir`` names it on a cluster.  Only where it is unset (tests, a laptop)
-    a folder on this machine is used, once per session.
+    ``spark.checkpoint.dir`` names it on a cluster.  Only where the session runs in one process
+    (``local[...]``: tests, a laptop) a folder on this machine may stand in for it, once a session;
+    anywhere else a missing setting is an error, since executors would not find each other's files.
     """
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
+    master = spark.sparkContext.master
+    if master != "local" and not master.startswith("local["):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     own = getattr(spark, "_approxdup_folder", None)
     if own is None:
         own = os.path.join(tempfile.gettempdir(), f"approxdup-{uuid.uuid4().hex}")
@@ -34,16 +38,24 @@ def staged(df: DataFrame, label: str = "t", partition_by: list[str] | None = Non
     if partition_by:
         writer = writer.partitionBy(*partition_by)
     writer.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._approxdup_path = path
+    return out
 
 
-def checkpointed(df: DataFrame) -> DataFrame:
-    """Reliable checkpoint of a narrow loop state (cleaned up with its reference)."""
-    spark = df.sparkSession
-    sc = spark.sparkContext
-    if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(f"{shared_folder(spark)}/approxdup-checkpoints")
-    return df.checkpoint(eager=True)
+def discard(df: DataFrame) -> None:
+    """Remove the files of a staged table that nothing reads any more; other tables are left alone."""
+    path = getattr(df, "_approxdup_path", None)
+    if path is not None:
+        jvm, spark = df.sparkSession._jvm, df.sparkSession
+        there = jvm.org.apache.hadoop.fs.Path(path)
+        there.getFileSystem(spark._jsc.hadoopConfiguration()).delete(there, True)
+
+
+def release(spark: SparkSession) -> None:
+    """Remove everything staged under the shared folder: for the end of a job, when all results are written."""
+    there = spark._jvm.org.apache.hadoop.fs.Path(f"{shared_folder(spark)}/approxdup")
+    there.getFileSystem(spark._jsc.hadoopConfiguration()).delete(there, True)
 
 
 def default_partitions(spark: SparkSession) -> int:
@@ -54,5 +66,3 @@ def partitions_for(spark: SparkSession, amount: float, per_partition: float, lea
     """Partitions so that each gets about ``per_partition`` of ``amount``; never below the session's own."""
     least = default_partitions(spark) if least is None else least
     return int(max(1, least, -(-amount // per_partition)))
-
-
