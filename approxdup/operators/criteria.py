@@ -125,63 +125,68 @@ class Record:
         return self.counts
 
 
+#: the order in which a scan aligns the fields: the shortest first, titles last
+ALIGNED = tuple(FIELDS.index(f) for f in ("key", "author", "proceeding", "title"))
+
+
 class Matcher:
-    """Similarity vectors of one record against others, with exact early stops."""
+    """Similarity vectors of pairs of records, with exact early stops; many pairs are aligned together."""
 
     def __init__(self, cfg: MatchConfig) -> None:
-        self.cfg, self.alignments, self.cells = cfg, 0, 0
+        self.cfg = cfg
         s = cfg.scoring
         # bounds hold where a symbol pair is worth `match` at most and gaps cost
         self.bounded = cfg.prune and s.subst is None and s.match > 0 >= s.mismatch and s.gap >= 0 and cfg.empty != "skip"
+        self.weights = np.array([cfg.weights.get(c, 0.0) for c in CRITERIA])
 
-    def _align(self, pairs: list[tuple[str, str]]) -> np.ndarray:
-        a, b = [p[0] for p in pairs], [p[1] for p in pairs]
-        self.alignments += len(pairs)
-        self.cells += sum(len(u) * len(v) for u, v in pairs)
+    def _align(self, a: list[str], b: list[str]) -> np.ndarray:
         return similarity(score_pairs(a, b, self.cfg.scoring), a, b, self.cfg.scoring.match, self.cfg.empty)
 
-    def _may_match(self, sims: list[float]) -> bool:
+    def _may_match(self, sims: np.ndarray) -> np.ndarray:
+        """Which rows of upper bounds leave a way to the threshold."""
+        rule = self.cfg.rule
+        if rule == "single":
+            score = sims[:, CRITERIA.index(self.cfg.field)]
+        elif rule == "mean":
+            score = sims.mean(1)
+        elif rule == "weighted":
+            score = sims @ self.weights / max(self.weights.sum(), 1e-300)
+        else:
+            score = sims.min(1) if rule == "all" else sims.max(1)
         # a rounding's worth of room: the bound must not cut what the sum would let through
-        return rule_score(sims, self.cfg) >= self.cfg.threshold - 1e-9
+        return score >= self.cfg.threshold - 1e-9
 
-    def against(self, r: Record, others: Sequence[Record]) -> list[tuple[float, list[float]] | None]:
-        """(score, similarities) of each pair that matches, else None."""
-        if not others:
+    def _bound(self, a: Record, b: Record, f: int) -> float:
+        short = min(len(a.fields[f]), len(b.fields[f]))
+        if not short:
+            return 1.0 if self.cfg.empty == "both_one" and not a.fields[f] and not b.fields[f] else 0.0
+        return min(1.0, upper_bound(a.symbols()[f], b.symbols()[f], short))
+
+    def judge(self, pairs: Sequence[tuple[Record, Record]]) -> list[tuple[tuple[float, list[float]] | None, int, int]]:
+        """((score, similarities) if it matches else None, fields aligned, cells) of each pair."""
+        if not pairs:
             return []
-        years = [1.0 if r.year is not None and r.year == o.year else 0.0 for o in others]
-        if not self.bounded:
-            sims = self._align([(r.fields[f], o.fields[f]) for o in others for f in range(4)]).reshape(-1, 4).tolist()
-            full = [[*s, y] for s, y in zip(sims, years, strict=True)]
-            scored = [(rule_score(s, self.cfg), s) for s in full]
-            return [x if matches(x[0], self.cfg) else None for x in scored]
-        mine = r.symbols()
-        live, bounds = [], []
-        for i, o in enumerate(others):
-            theirs = o.symbols()
-            b = [1.0, 1.0, 1.0, 1.0, years[i]]
-            ok = self._may_match(b)
-            for f in range(4):
-                if not ok:
-                    break
-                short = min(len(r.fields[f]), len(o.fields[f]))
-                b[f] = min(1.0, upper_bound(mine[f], theirs[f], short)) if short else (1.0 if self.cfg.empty == "both_one" and not r.fields[f] and not o.fields[f] else 0.0)
-                ok = self._may_match(b)
-            if ok:
-                live.append(i)
-                bounds.append(b)
-        for f in range(4):  # the key first: it is the shortest
-            if not live:
-                break
-            got = self._align([(r.fields[f], others[i].fields[f]) for i in live])
-            keep = []
-            for n, b in enumerate(bounds):
-                b[f] = float(got[n])
-                if self._may_match(b):
-                    keep.append(n)
-            live, bounds = [live[n] for n in keep], [bounds[n] for n in keep]
-        out: list[tuple[float, list[float]] | None] = [None] * len(others)
-        for i, b in zip(live, bounds, strict=True):
-            s = rule_score(b, self.cfg)
+        sims = np.ones((len(pairs), 5))
+        sims[:, 4] = [a.year is not None and a.year == b.year for a, b in pairs]
+        aligned, cells = np.zeros(len(pairs), np.int64), np.zeros(len(pairs), np.int64)
+        live = np.flatnonzero(self._may_match(sims)) if self.bounded else np.arange(len(pairs))
+        for f in ALIGNED:
+            if self.bounded and f != ALIGNED[0]:
+                sims[live, f] = [self._bound(*pairs[i], f) for i in live.tolist()]
+                live = live[self._may_match(sims[live])]
+            a, b = [pairs[i][0].fields[f] for i in live.tolist()], [pairs[i][1].fields[f] for i in live.tolist()]
+            sims[live, f] = self._align(a, b)
+            aligned[live] += 1
+            cells[live] += np.array([len(u) * len(v) for u, v in zip(a, b, strict=True)], np.int64)
+            if self.bounded:
+                live = live[self._may_match(sims[live])]
+        found: list[tuple[float, list[float]] | None] = [None] * len(pairs)
+        for i, row in zip(live.tolist(), sims[live].tolist(), strict=True):
+            s = rule_score(row, self.cfg)
             if matches(s, self.cfg):
-                out[i] = (s, b)
-        return out
+                found[i] = (s, row)
+        return list(zip(found, aligned.tolist(), cells.tolist(), strict=True))
+
+    def against(self, r: Record, others: Sequence[Record]) -> list[tuple[float, list[float]] | None]:
+        """(score, similarities) of ``r`` with each of ``others`` that matches, else None."""
+        return [got for got, _, _ in self.judge([(r, o) for o in others])]

@@ -15,7 +15,7 @@ from dataclasses import dataclass
 
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..config import FIELDS, MatchConfig, QueueConfig
@@ -27,10 +27,11 @@ PAIR_COLUMNS = ["id1", "id2", "seq1", "seq2", "s_key", "s_author", "s_title", "s
 _OUT = pa.schema(
     [("kind", pa.string()), ("chunk_id", pa.int32()), ("id1", pa.int64()), ("id2", pa.int64()), ("seq1", pa.int64()), ("seq2", pa.int64())]
     + [(f"s_{f}", pa.float64()) for f in FIELDS] + [("s_year", pa.int32()), ("score", pa.float64())]
-    + [(s, pa.int64()) for s in STATS] + [("state", pa.string()), ("came_from", pa.string())]
+    + [(s, pa.int64()) for s in STATS] + [("state", pa.string()), ("came_from", pa.string()), ("went_to", pa.string())]
 )
 OUT = ("kind string, chunk_id int, id1 long, id2 long, seq1 long, seq2 long, s_key double, s_author double, s_title double, s_proceeding double, s_year int, score double, "
-       + ", ".join(f"{s} long" for s in STATS) + ", state string, came_from string")
+       + ", ".join(f"{s} long" for s in STATS) + ", state string, came_from string, went_to string")
+AHEAD = 512  # records whose pairs are judged together, before the queue asks for them
 
 
 class Entry:
@@ -48,8 +49,31 @@ class QueueScan:
     def __init__(self, queue_cfg: QueueConfig, match_cfg: MatchConfig) -> None:
         self.cfg, self.matcher = queue_cfg, Matcher(match_cfg)
         self.queue: list[Entry] = []
+        self.judged: dict[tuple[int, int], tuple] = {}
         self.stats = dict.fromkeys(STATS, 0)
 
+    def expect(self, coming: list[Record]) -> None:
+        """Judge in one go the pairs of ``coming`` that a queue of unmatched records would ask for.
+
+        Whether two records match does not depend on the queue, so this changes no result; pairs that
+        the queue does ask for and that are not among these are judged when asked for.
+        """
+        before = sorted((m for e in self.queue for m in e.members), key=lambda m: m.seq)
+        line = [*before, *coming]
+        pairs = [(r, o) for i, r in enumerate(coming, len(before)) for o in line[max(0, i - self.cfg.most) : i]]
+        self.judged = {(r.seq, o.seq): got for (r, o), got in zip(pairs, self.matcher.judge(pairs), strict=True)}
+
+    def _judge(self, r: Record, others: list[Record]) -> list[tuple[float, list[float]] | None]:
+        fresh = [o for o in others if (r.seq, o.seq) not in self.judged]
+        new = dict(zip((o.seq for o in fresh), self.matcher.judge([(r, o) for o in fresh]), strict=True))
+        out = []
+        for o in others:
+            got, aligned, cells = self.judged.get((r.seq, o.seq)) or new[o.seq]
+            self.stats["field_alignments"] += aligned
+            self.stats["dp_cells"] += cells
+            out.append(got)
+        return out
+
     def _known(self, r: Record) -> bool:
         if self.cfg.membership == "identity":
             return any(m.id == r.id for e in self.queue for m in e.members)
@@ -67,7 +91,7 @@ class QueueScan:
         if self.cfg.on_match == "all":
             flat = [(e, m) for e in self.queue for m in e.members]
             self.stats["comparisons"] += len(flat)
-            for (e, m), got in zip(flat, self.matcher.against(r, [m for _, m in flat]), strict=True):
+            for (e, m), got in zip(flat, self._judge(r, [m for _, m in flat]), strict=True):
                 if got is not None:
                     found.append((m, *got))
                     if e not in hit_entries:
@@ -76,7 +100,7 @@ class QueueScan:
             for e in self.queue:
                 for m in e.members:
                     self.stats["comparisons"] += 1
-                    got = self.matcher.against(r, [m])[0]
+                    got = self._judge(r, [m])[0]
                     if got is not None:
                         found.append((m, *got))
                         hit_entries.append(e)
@@ -97,7 +121,6 @@ class QueueScan:
             if len(self.queue) > self.cfg.most:
                 self.queue.pop()
                 self.stats["evictions"] += 1
-        self.stats["field_alignments"], self.stats["dp_cells"] = self.matcher.alignments, self.matcher.cells
         return found
 
     def state(self) -> str:
@@ -111,7 +134,6 @@ class QueueScan:
 
     def reset_stats(self) -> None:
         self.stats = dict.fromkeys(STATS, 0)
-        self.matcher.alignments = self.matcher.cells = 0
 
 
 def signature(state: str) -> str:
@@ -123,12 +145,27 @@ def scan_chunks(queue_cfg: QueueConfig, match_cfg: MatchConfig):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         chunk, scan, came_from, rows = None, None, "", []
+        coming: list[tuple[Record, bool]] = []
+
+        def feed() -> None:
+            nonlocal came_from
+            scan.expect([r for r, _ in coming])
+            for r, warm in coming:
+                if not warm and not came_from:
+                    came_from = signature(scan.state())
+                    scan.reset_stats()
+                found = scan.feed(r)
+                if not warm:
+                    rows.extend({"kind": "pair", "chunk_id": chunk, "id1": m.id, "id2": r.id, "seq1": m.seq, "seq2": r.seq, "score": score, "s_year": int(sims[4])}
+                                | {f"s_{f}": None if s != s else s for f, s in zip(FIELDS, sims, strict=False)} for m, score, sims in found)
+            coming.clear()
 
         def end() -> None:
             if scan is not None:
-                rows.append({"kind": "stat", "chunk_id": chunk, **scan.stats})
+                feed()
                 state = scan.state()
-                rows.append({"kind": "queue", "chunk_id": chunk, "state": state, "came_from": came_from or signature("[]")})
+                rows.append({"kind": "stat", "chunk_id": chunk, **scan.stats})
+                rows.append({"kind": "queue", "chunk_id": chunk, "state": state, "came_from": came_from or signature("[]"), "went_to": signature(state)})
 
         for b in batches:
             cols = {n: b.column(i).to_pylist() for i, n in enumerate(b.schema.names)}
@@ -141,15 +178,9 @@ def scan_chunks(queue_cfg: QueueConfig, match_cfg: MatchConfig):
                     scan.restore(cols["header"][i])
                     continue
                 r = Record(cols["record_id"][i], cols["seq"][i], tuple(cols[f][i] or "" for f in FIELDS), cols["year"][i], cols["cluster_id"][i])
-                if cols["warm"][i]:
-                    scan.feed(r)
-                    continue
-                if not came_from:
-                    came_from = signature(scan.state())
-                    scan.reset_stats()
-                for m, score, sims in scan.feed(r):
-                    rows.append({"kind": "pair", "chunk_id": c, "id1": m.id, "id2": r.id, "seq1": m.seq, "seq2": r.seq, "score": score, "s_year": int(sims[4])}
-                                | {f"s_{f}": None if s != s else s for f, s in zip(FIELDS, sims, strict=False)})
+                coming.append((r, cols["warm"][i]))
+                if len(coming) >= AHEAD:
+                    feed()
                 if len(rows) >= 4096:
                     yield pa.RecordBatch.from_pylist(rows, schema=_OUT)
                     rows = []
@@ -171,75 +202,53 @@ class ScanResult:
 def _compared(ordered: DataFrame) -> DataFrame:
     cols = ["chunk_id", "seq", "record_id", F.col("sort_key").alias("key"), F.col("author_text").alias("author"), "title", "proceeding", "year"]
     cluster = F.col("cluster_id").cast("long") if "cluster_id" in ordered.columns else F.lit(None).cast("long")
-    return ordered.select(*cols, cluster.alias("cluster_id"))
+    return ordered.select(*cols, cluster.alias("cluster_id"), "next_chunk", "to_end")
 
 
 def queue_scan(ordered: DataFrame, queue_cfg: QueueConfig = QueueConfig(), match_cfg: MatchConfig = MatchConfig(), stitch: str = "exact", warmup: int = 2, max_rounds: int = 50) -> ScanResult:
-    """Pairs and scan statistics of ``ordered`` (from ``order_records``: chunk_id, seq, chunk_rows).
+    """Pairs and scan statistics of ``ordered`` (from ``order_records``, which stores what it returns).
 
     ``stitch='exact'``: as one serial scan; after ``max_rounds`` the chunks left are finished one after
     another.  ``stitch='none'``: every chunk starts with an empty queue.  A round is one job over the
-    chunks whose incoming queue changed; what comes to the driver is a signature for each chunk.
+    chunks whose incoming queue changed.  Which they are, and the queues handed on, is worked out on
+    one row for each chunk; only numbers of chunks come to the driver, and no plan grows with them.
     """
-    rows = staged(_compared(ordered), "compared", ["chunk_id"])
-    rows = rows.select("chunk_id", "seq", "record_id", *FIELDS, "year", "cluster_id")
-    chunk_ids = sorted(r["chunk_id"] for r in rows.select("chunk_id").distinct().collect())
-    parts = max(1, len(chunk_ids))
-    plain = rows.withColumns({"warm": F.lit(False), "header": F.lit(None).cast("string")})
-    following = dict(zip(chunk_ids, chunk_ids[1:], strict=False))
-
-    def scanned(todo: list[int], headers: DataFrame | None, warm: bool) -> DataFrame:
-        source = plain.where(F.col("chunk_id").isin(todo)) if len(todo) < len(chunk_ids) else plain
-        if headers is not None:
-            blank = [F.lit(None).cast(t).alias(n) for n, t in plain.dtypes if n not in ("chunk_id", "seq", "warm", "header")]
-            heads = headers.select("chunk_id", F.lit(-1).cast("long").alias("seq"), *blank, F.lit(False).alias("warm"), F.col("state").alias("header"))
-            source = source.unionByName(heads.select(*source.columns))
-        if warm and warmup and following:
-            ends = ordered.groupBy("chunk_id").agg(F.max("seq").alias("last"))
-            step = F.create_map(*[F.lit(v) for a, b in following.items() for v in (a, b)])
-            tail = plain.join(F.broadcast(ends), "chunk_id").where(F.col("seq") > F.col("last") - warmup * queue_cfg.size).drop("last")
-            tail = tail.withColumns({"chunk_id": F.try_element_at(step, F.col("chunk_id").cast("int")), "warm": F.lit(True)}).where("chunk_id is not null")
-            source = source.unionByName(tail.select(*source.columns))
-        dealt = source.repartition(parts, "chunk_id").sortWithinPartitions("chunk_id", "seq")
-        out = dealt.mapInArrow(scan_chunks(queue_cfg, match_cfg), OUT)
-        return staged(out, "scan")
-
-    result = scanned(chunk_ids, None, warm=stitch == "exact")
-    latest = {c: 0 for c in chunk_ids}
-    results, rounds, done = [result], 1, len(chunk_ids)
-    if stitch == "exact":
-        known: dict[int, tuple[str, str]] = {}
-        fresh = result
-        while True:
-            for r in fresh.where("kind = 'queue'").select("chunk_id", "came_from", "state").toLocalIterator():
-                known[r["chunk_id"]] = (r["came_from"], signature(r["state"]))
-            wrong = [b for a, b in following.items() if known[b][0] != known[a][1]]
-            if not wrong:
-                break
-            if rounds >= max_rounds:
-                wrong = wrong[:1]  # everything before it is final: go on serially from there
-            queues = _latest(results, latest).where("kind = 'queue'").select("chunk_id", "state")
-            step = F.create_map(*[F.lit(v) for a, b in following.items() if b in set(wrong) for v in (a, b)])
-            heads = queues.withColumn("chunk_id", F.try_element_at(step, F.col("chunk_id").cast("int"))).where("chunk_id is not null")
-            fresh = scanned(wrong, heads, warm=False)
-            results.append(fresh)
-            latest |= dict.fromkeys(wrong, len(results) - 1)
-            rounds, done = rounds + 1, done + len(wrong)
-    final = _latest(results, latest)
+    rows = _compared(ordered)
+    fields = [c for c in rows.columns if c not in ("next_chunk", "to_end")]
+    plain = rows.select(*fields, F.lit(False).alias("warm"), F.lit(None).cast("string").alias("header"))
+    parts = max(1, (rows.agg(F.max("chunk_id")).first()[0] or 0) + 1)
+
+    def scanned(source: DataFrame) -> DataFrame:
+        dealt = source.repartitionById(parts, "chunk_id").sortWithinPartitions("chunk_id", "seq")
+        return staged(dealt.mapInArrow(scan_chunks(queue_cfg, match_cfg), OUT), "scan")
+
+    first = plain
+    if stitch == "exact" and warmup:
+        ends = rows.where(F.col("next_chunk").isNotNull() & (F.col("to_end") <= warmup * queue_cfg.size))
+        ends = ends.withColumn("chunk_id", F.col("next_chunk")).select(*fields, F.lit(True).alias("warm"), F.lit(None).cast("string").alias("header"))
+        first = plain.unionByName(ends)
+    final = scanned(first)
+    rounds, done = 1, final.where("kind = 'stat'").count()
+    while stitch == "exact":
+        by_chunk = Window.orderBy("chunk_id")  # one row for each chunk
+        queues = final.where("kind = 'queue'").select("chunk_id", "came_from", F.lag("went_to").over(by_chunk).alias("due"), F.lag("state").over(by_chunk).alias("handed"))
+        wrong = queues.where("came_from <> due").select("chunk_id", "handed")
+        if rounds >= max_rounds:
+            wrong = wrong.orderBy("chunk_id").limit(1)  # everything before it is final: go on serially from there
+        wrong = staged(wrong, "wrong")
+        again = wrong.count()
+        if not again:
+            break
+        todo = F.broadcast(wrong.select("chunk_id"))  # at most one number for each chunk
+        blank = [F.lit(None).cast(t).alias(n) for n, t in plain.dtypes if n not in ("chunk_id", "seq", "warm", "header")]
+        heads = wrong.select("chunk_id", F.lit(-1).cast("long").alias("seq"), *blank, F.lit(False).alias("warm"), F.col("handed").alias("header"))
+        fresh = scanned(plain.join(todo, "chunk_id", "left_semi").unionByName(heads))
+        final = final.join(todo, "chunk_id", "left_anti").select(*fresh.columns).unionByName(fresh)
+        rounds, done = rounds + 1, done + again
     pairs = final.where("kind = 'pair'").select("chunk_id", *PAIR_COLUMNS)
     stats = final.where("kind = 'stat'").select("chunk_id", *STATS)
     return ScanResult(pairs, stats, rounds, done)
 
 
-def _latest(results: list[DataFrame], latest: dict[int, int]) -> DataFrame:
-    """The newest rows of every chunk."""
-    out = None
-    for n, df in enumerate(results):
-        mine = [c for c, k in latest.items() if k == n]
-        part = df.where(F.col("chunk_id").isin(mine)) if mine else None
-        out = part if out is None else out.unionByName(part) if part is not None else out
-    return out if out is not None else results[0]
-
-
 def total_stats(stats: DataFrame) -> DataFrame:
     return stats.agg(F.count(F.lit(1)).alias("chunks"), *[F.coalesce(F.sum(s), F.lit(0)).alias(s) for s in STATS])

@@ -27,8 +27,10 @@ def prepare(records: DataFrame, cfg: PipelineConfig = PipelineConfig()) -> DataF
 
 
 def prepared_and_ordered(records: DataFrame, cfg: PipelineConfig) -> DataFrame:
+    """The compared fields, sorted and ranked; they are stored first, so whole texts are read once."""
     narrow = prepare(records, cfg).select("record_id", "sort_key", "author_text", "title", "proceeding", "year", *(["cluster_id"] if "cluster_id" in records.columns else []))
-    chunks = cfg.chunks or max(default_partitions(records.sparkSession), -(-records.count() // ROWS_PER_CHUNK))
+    narrow = staged(narrow, "prepared")
+    chunks = cfg.chunks or max(default_partitions(records.sparkSession), -(-narrow.count() // ROWS_PER_CHUNK))
     if cfg.order == "id":
         keyed = order_records(narrow.withColumn("__none", F.lit("")), chunks, "__none")
         return keyed.drop("__none")
@@ -53,15 +55,20 @@ def timed(seconds: dict[str, float], stage: str, body: Callable):
     return out
 
 
-def run(records: DataFrame, cfg: PipelineConfig = PipelineConfig()) -> PipelineResult:
-    """All three stages; pairs and groups are written once, so each result reads files."""
+def run(records: DataFrame, cfg: PipelineConfig = PipelineConfig(), verify: Callable[[DataFrame], DataFrame] | None = None) -> PipelineResult:
+    """All three stages; pairs and groups are written once, so each result reads files.
+
+    ``verify`` takes the found pairs (id1, id2, ...) and returns those to keep: a last check on what
+    the records stand for, such as whole texts, before anything is removed.
+    """
     seconds: dict[str, float] = {}
-    ordered = timed(seconds, "preprocess", lambda: staged(prepared_and_ordered(records, cfg), "prepared"))
+    ordered = timed(seconds, "preprocess", lambda: prepared_and_ordered(records, cfg))
     scan = timed(seconds, "detect", lambda: queue_scan(ordered, cfg.queue, cfg.match, cfg.stitch, cfg.warmup))
-    groups = timed(seconds, "group", lambda: staged(group_pairs(scan.pairs, cfg.grouping), "groups"))
+    pairs = timed(seconds, "verify", lambda: staged(verify(scan.pairs), "verified")) if verify else scan.pairs
+    groups = timed(seconds, "group", lambda: staged(group_pairs(pairs, cfg.grouping), "groups"))
     ranking = ordered.select("record_id", "year", "seq")
     gone = timed(seconds, "eliminate", lambda: staged(removed(ranking, groups, cfg.survivor), "removed"))
-    return PipelineResult(scan.pairs, groups, gone, clean(records, gone), total_stats(scan.stats), scan.rounds, seconds)
+    return PipelineResult(pairs, groups, gone, clean(records, gone), total_stats(scan.stats), scan.rounds, seconds)
 
 
 def multi_pass(records: DataFrame, keys: list[KeySpec], cfg: PipelineConfig = PipelineConfig()) -> DataFrame:
