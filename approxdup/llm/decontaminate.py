@@ -19,8 +19,9 @@ BETWEEN = r"[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]"
 WORD = r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]"
 WINDOW = 13
 LEAST_SHARE = 20  # contaminated: hit words times this reach the number of words
-MOST_WINDOWS = 2_000_000
-MOST_KEYS = 500_000
+MOST_BYTES = 64 << 20  # a side of at most so many bytes, measured beforehand, is broadcast
+ROW_BYTES = 24  # what a row of two keys takes besides its strings
+SALTS = 32
 
 
 def _let(value: Column, body: Callable[[Column], Column]) -> Column:
@@ -64,44 +65,66 @@ def windows(items: DataFrame, item_id: str = "item_id", text: str = "text", wind
     return cut.groupBy(F.xxhash64(_hashed(F.col("ws"))).alias("h"), "length", phrase.alias("phrase")).agg(F.collect_set("item").alias("items"))
 
 
-def _checked(df: DataFrame, rows: int, most: int) -> DataFrame:
-    return F.broadcast(df) if rows <= most else df
+def _checked(df: DataFrame, size: int) -> DataFrame:
+    return F.broadcast(df) if size <= MOST_BYTES else df
+
+
+def _sizes(*strings: Column) -> list[Column]:
+    """Rows, and bytes of their strings: what decides whether a table may be broadcast."""
+    octets = sum((F.coalesce(F.octet_length(c), F.lit(0)) for c in strings), F.lit(0))
+    return [F.count(F.lit(1)).alias("n"), F.coalesce(F.sum(octets), F.lit(0)).cast("long").alias("octets")]
+
+
+def _join_texts(docs: DataFrame, per: DataFrame, by: str) -> DataFrame:
+    """``docs`` (k1, k2, ...) left-joined with ``per`` (k1, k2, n_hit, items), one row for each text that was hit.
+
+    Copies of a text share its key, so ``docs`` never moves by the key alone: ``per`` is broadcast
+    where its measured size allows; beyond that it is repeated under ``SALTS`` salts, over which the
+    copies are spread by the column ``by``.
+    """
+    size = per.agg(*_sizes(F.array_join("items", ","))).first()
+    held = size["n"] * ROW_BYTES + 2 * size["octets"]
+    if held <= MOST_BYTES:
+        return docs.join(F.broadcast(per), ["k1", "k2"], "left")
+    salted = per.withColumn("__salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    return docs.withColumn("__salt", F.pmod(F.xxhash64(by), F.lit(SALTS)).cast("int")).join(salted, ["k1", "k2", "__salt"], "left").drop("__salt")
 
 
 def _key(text: str) -> list[Column]:
     value = F.coalesce(F.col(text), F.lit(""))
-    return [F.xxhash64(value).alias("k1"), F.xxhash64(value, F.lit(1)).alias("k2")]
+    return [F.xxhash64(value).alias("k1"), F.xxhash64(F.lit(1), value).alias("k2")]  # the literal first: it seeds the second hash
 
 
 def hits(docs: DataFrame, items: DataFrame, text: str = "text", item_text: str = "text", item_id: str = "item_id", window: int = WINDOW) -> DataFrame:
-    """(k1, k2, spans, items) of the texts with verified windows; the keys are two hashes of the text.
+    """(k1, k2, spans, items, n_words) of the texts with verified windows; the keys are two hashes of the text.
 
-    ``spans``: array of (start, length) in words from 1.  The broadcast set is checked by its row
-    count; beyond the limit the lookup is a shuffled join.  Documents with equal text share a row.
+    ``spans``: array of (start, length) in words from 1.  What is broadcast is checked by its bytes;
+    beyond the limit the lookup is a shuffled join.  Documents with equal text share a row.
     """
     grams = staged(windows(items, item_id, item_text, window), "windows")
-    sized = grams.groupBy("length").agg(F.count(F.lit(1)).alias("n")).collect()  # ``window`` rows at most
+    sized = grams.groupBy("length").agg(*_sizes(F.col("phrase"), F.array_join("items", ","))).collect()  # ``window`` rows at most
     lengths, rows = sorted((r["length"] for r in sized), reverse=True), sum(r["n"] for r in sized)
+    octets = rows * ROW_BYTES + 2 * sum(r["octets"] for r in sized)
     keyed = docs.select(*_key(text), F.col(text).alias("text"))
     if not lengths:
-        return keyed.where("false").select("k1", "k2", F.array().cast("array<struct<start:int,length:int>>").alias("spans"), F.array().cast("array<string>").alias("items"))
+        return keyed.where("false").select("k1", "k2", F.array().cast("array<struct<start:int,length:int>>").alias("spans"), F.array().cast("array<string>").alias("items"), F.lit(0).alias("n_words"))
     looked = grams.select("h", "length").distinct()
     scanned = keyed.select("k1", "k2", _hashed(words(F.col("text"))).alias("hs"))
     scanned = scanned.select("k1", "k2", F.size("hs").alias("n"), F.posexplode(_window_hashes(F.col("hs"), lengths)).alias("at", "h"))
-    found = scanned.join(_checked(looked, rows, MOST_WINDOWS), "h")
+    found = scanned.join(_checked(looked, rows * ROW_BYTES), "h")
     start = F.col("at")
     for n in lengths:  # windows of greater lengths come first
         start = start - F.when(F.lit(n) > F.col("length"), F.greatest(F.lit(0), F.col("n") - (n - 1))).otherwise(0)
     found = found.groupBy("k1", "k2").agg(F.collect_set(F.struct((start + 1).alias("start"), "length")).alias("spots"))
     found = staged(found, "hits")
     count = found.count()
-    few = keyed.join(_checked(found.select("k1", "k2"), count, MOST_KEYS), ["k1", "k2"], "left_semi").dropDuplicates(["k1", "k2"])
+    few = keyed.join(_checked(found.select("k1", "k2"), count * ROW_BYTES), ["k1", "k2"], "left_semi").dropDuplicates(["k1", "k2"])
     read = few.join(found, ["k1", "k2"]).select("k1", "k2", "spots", words(exact(F.col("text"))).alias("ws"))
     said = _let(F.col("ws"), lambda ws: F.transform("spots", lambda s: F.struct(s["start"].alias("start"), s["length"].alias("length"), F.concat_ws(" ", F.slice(ws, s["start"], s["length"])).alias("phrase"))))
-    said = read.select("k1", "k2", F.explode(said).alias("s")).select("k1", "k2", F.col("s.start").alias("start"), F.col("s.length").alias("length"), F.col("s.phrase").alias("phrase"))
-    true = said.join(_checked(grams.select("length", "phrase", "items"), rows, MOST_WINDOWS), ["length", "phrase"])
+    said = read.select("k1", "k2", F.size("ws").alias("n_words"), F.explode(said).alias("s")).select("k1", "k2", "n_words", F.col("s.start").alias("start"), F.col("s.length").alias("length"), F.col("s.phrase").alias("phrase"))
+    true = said.join(_checked(grams.select("length", "phrase", "items"), octets), ["length", "phrase"])
     return true.groupBy("k1", "k2").agg(
-        F.collect_set(F.struct("start", "length")).alias("spans"), F.array_sort(F.array_distinct(F.flatten(F.collect_set("items")))).alias("items")
+        F.collect_set(F.struct("start", "length")).alias("spans"), F.array_sort(F.array_distinct(F.flatten(F.collect_set("items")))).alias("items"), F.max("n_words").alias("n_words")
     )
 
 
@@ -112,12 +135,13 @@ def _hit_words(spans: Column) -> Column:
 def judge(docs: DataFrame, items: DataFrame, doc_id: str = "doc_id", text: str = "text", window: int = WINDOW) -> DataFrame:
     """One row per row of ``docs``: doc_id, n_words, n_hit, n_items, items, contaminated.
 
-    Null and wordless texts have no words and are clean; with no items everything is clean.
+    Null and wordless texts have no words and are clean; with no items everything is clean.  Equal
+    rows are judged alike; an empty table gives an empty result; other columns are not read.
     """
     found = hits(docs, items, text, window=window)
-    per = found.select("k1", "k2", F.size(_hit_words(F.col("spans"))).alias("n_hit"), "items")
+    per = staged(found.select("k1", "k2", F.size(_hit_words(F.col("spans"))).alias("n_hit"), "items"), "hit-texts")
     counted = docs.select(F.col(doc_id).alias("doc_id"), *_key(text), F.size(words(F.col(text))).cast("long").alias("n_words"))
-    out = counted.join(per, ["k1", "k2"], "left")
+    out = _join_texts(counted, per, "doc_id")
     n_hit = F.coalesce("n_hit", F.lit(0)).cast("long")
     named = F.coalesce("items", F.array().cast("array<string>"))
     return out.select("doc_id", "n_words", n_hit.alias("n_hit"), F.size(named).cast("long").alias("n_items"), named.alias("items"),
@@ -125,22 +149,29 @@ def judge(docs: DataFrame, items: DataFrame, doc_id: str = "doc_id", text: str =
 
 
 def remove_documents(docs: DataFrame, items: DataFrame, text: str = "text") -> DataFrame:
-    """The rows of ``docs`` whose text is not contaminated, with their columns as they are."""
+    """The rows of ``docs`` whose text is not contaminated, with their columns as they are.
+
+    Null and wordless texts stay, as everything does when there are no items; equal rows go or stay
+    together.  Columns named like those of the test items are no matter.
+    """
     found = hits(docs, items, text)
-    per = found.select("k1", "k2", F.size(_hit_words(F.col("spans"))).alias("n_hit"))
-    lengths = docs.select(*_key(text), F.col(text).alias("t")).join(F.broadcast(per) if per.count() <= MOST_KEYS else per, ["k1", "k2"])
-    bad = lengths.where(F.col("n_hit") * LEAST_SHARE >= F.size(words(F.col("t")))).select(F.col("k1").alias("__k1"), F.col("k2").alias("__k2")).distinct()
-    bad = staged(bad, "contaminated")
+    bad = found.where(F.size(_hit_words(F.col("spans"))) * LEAST_SHARE >= F.col("n_words"))
+    bad = staged(bad.select(F.col("k1").alias("__k1"), F.col("k2").alias("__k2")), "contaminated")
     k1, k2 = _key(text)
     marked = docs.withColumns({"__k1": k1, "__k2": k2})
-    return marked.join(_checked(bad, bad.count(), MOST_KEYS), ["__k1", "__k2"], "left_anti").drop("__k1", "__k2")
+    return marked.join(_checked(bad, bad.count() * ROW_BYTES), ["__k1", "__k2"], "left_anti").drop("__k1", "__k2")
 
 
 def remove_spans(docs: DataFrame, items: DataFrame, text: str = "text") -> DataFrame:
-    """``docs`` with every hit word, and what stands between it and the next word, cut from the text."""
+    """``docs`` with every hit word, and what stands between it and the next word, cut from the text.
+
+    Null and clean texts, equal rows and further columns stay as they are; so does an empty table.
+    """
     found = hits(docs, items, text).select(F.col("k1").alias("__k1"), F.col("k2").alias("__k2"), _hit_words(F.col("spans")).alias("__hit"))
     k1, k2 = _key(text)
-    marked = docs.withColumns({"__k1": k1, "__k2": k2}).join(found, ["__k1", "__k2"], "left")
+    found = staged(found, "hit-words")
+    held = found.agg(F.coalesce(F.sum(F.size("__hit") * 4 + F.lit(ROW_BYTES)), F.lit(0)).alias("b")).first()["b"]
+    marked = docs.withColumns({"__k1": k1, "__k2": k2}).join(_checked(found, held), ["__k1", "__k2"], "left")
     lead = F.regexp_extract(text, f"^{BETWEEN}*", 0)
     parts = F.regexp_extract_all(F.col(text), F.lit(f"{WORD}+{BETWEEN}*"), F.lit(0))
     left = F.filter(parts, lambda _, i: ~F.array_contains(F.col("__hit"), i + 1))
