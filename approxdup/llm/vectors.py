@@ -246,7 +246,7 @@ def near_vectors(rows: DataFrame, vec_id: str = "vec_id", embedding: str = "embe
     good = F.forall(embedding, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < F.lit(float("inf"))))
     sound = F.col(embedding).isNotNull() & (F.size(embedding) > 0) & F.coalesce(good, F.lit(False)) & F.exists(embedding, lambda x: x != 0) & F.col(vec_id).isNotNull()
     base = rows.select(F.col(vec_id).cast("long").alias("vec_id"), F.col(embedding).alias("e"), F.coalesce(sound, F.lit(False)).alias("sound"))
-    keys = [F.xxhash64("e").alias("k1"), F.xxhash64("e", F.lit(1)).alias("k2")]
+    keys = [F.xxhash64("e").alias("k1"), F.xxhash64(F.lit(1), "e").alias("k2")]  # the literal first: it seeds the second hash
     live = base.where("sound").select("vec_id", "e", *keys)
     members = staged(live.groupBy("k1", "k2").agg(F.min("vec_id").alias("id"), F.count(F.lit(1)).alias("mult"), F.first("e").alias("e")), "vectors")
     sizes = {r["d"]: r["n"] for r in members.groupBy(F.size("e").alias("d")).agg(F.count(F.lit(1)).alias("n")).collect()}
@@ -254,8 +254,9 @@ def near_vectors(rows: DataFrame, vec_id: str = "vec_id", embedding: str = "embe
     offset = 0
     for d, n in sorted(sizes.items()):
         share = min(1.0, spec.sample / n)
-        chosen = members.where((F.size("e") == d) & ((F.col("k1") / 2.0**64 + 0.5) <= share)).select("e").limit(2 * spec.sample)
-        sample = np.array([r["e"] for r in chosen.collect()], np.float64).reshape(-1, d)
+        chosen = members.where((F.size("e") == d) & ((F.col("k1") / 2.0**64 + 0.5) <= share)).orderBy("k1", "k2").select("e").limit(2 * spec.sample)
+        found = chosen.toArrow()["e"].combine_chunks()  # in one order, so reruns fit the same grid
+        sample = found.flatten().to_numpy(zero_copy_only=False).astype(np.float64).reshape(-1, d)
         grids[d] = fit(sample if len(sample) else np.ones((1, d)), n, spec, offset)
         offset += len(grids[d].halves[0]) * len(grids[d].halves[1])
     total = sum(sizes.values())
