@@ -29,6 +29,8 @@ LEAST_BYTES = 8 - MOST_BITS
 TRIPLES = tuple(combinations(range(4), 3)) + tuple(combinations(range(4, 8), 3))
 LONGEST_LIST = 8192
 CHUNK = 1 << 16
+HOT = 4096  # rows with one fingerprint from which it is looked up by broadcast
+MOST_HELD = 1_000_000  # rows of at most 32 bytes that are broadcast
 
 
 def fingerprint(text: str | None) -> int:
@@ -135,8 +137,10 @@ def links(fps: DataFrame) -> DataFrame:
     ]
     index = fps.select("fp", F.explode(F.array(*keys)).alias("key"))
     long_ = index.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > LONGEST_LIST)
-    long_ = long_.select("key", F.ceil(F.col("n") / LONGEST_LIST).cast("int").alias("blocks"))
-    dealt = index.join(long_, "key", "left").withColumn("blocks", F.coalesce("blocks", F.lit(1)))
+    long_ = staged(long_.select("key", F.ceil(F.col("n") / LONGEST_LIST).cast("int").alias("blocks")), "long-lists")
+    # one long list in LONGEST_LIST entries of the index at most; 16 bytes each
+    told = F.broadcast(long_) if long_.count() <= MOST_HELD else long_
+    dealt = index.join(told, "key", "left").withColumn("blocks", F.coalesce("blocks", F.lit(1)))
     mine = F.pmod(F.xxhash64("fp"), F.col("blocks")).cast("int")
     dealt = dealt.withColumn("mine", mine).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     # (key, lower block, upper block) as one number that keeps plain keys apart from block pairs
@@ -148,39 +152,53 @@ def links(fps: DataFrame) -> DataFrame:
 
 
 def classes(marked: DataFrame) -> DataFrame:
-    """(fp, root, component_id) for every fingerprint of ``marked`` (doc_id, fp); null ids count as the largest.
+    """(fp, n, root, component_id) for every fingerprint of ``marked`` (doc_id, fp); null ids count as the largest.
 
-    ``root`` is the least fingerprint of the class and tells classes apart; ``component_id``, their
-    smallest id, may be null or shared by several.
+    ``n`` rows have the fingerprint.  ``root`` is the least fingerprint of the class and tells classes
+    apart; ``component_id``, their smallest id, may be null or shared by several.
     """
-    fps = staged(marked.groupBy("fp").agg(F.min("doc_id").alias("first")), "fingerprints")
+    fps = staged(marked.groupBy("fp").agg(F.min("doc_id").alias("first"), F.count(F.lit(1)).alias("n")), "fingerprints")
     comp = connected(links(fps))
-    rooted = fps.join(comp, F.col("fp") == F.col("node"), "left").select("fp", "first", F.coalesce("root", "fp").alias("root"))
+    rooted = fps.join(comp, F.col("fp") == F.col("node"), "left").select("fp", "n", "first", F.coalesce("root", "fp").alias("root"))
     least = rooted.groupBy("root").agg(F.min("first").alias("component_id"))
-    return rooted.join(least, "root").select("fp", "root", "component_id")
+    return rooted.join(least, "root").select("fp", "n", "root", "component_id")
+
+
+def _told(marked: DataFrame, said: DataFrame) -> DataFrame:
+    """``marked`` joined with its classes; fingerprints of many rows are broadcast, so no task gets them all."""
+    hot = staged(said.where(F.col("n") > HOT), "hot")
+    if hot.count() > MOST_HELD:  # more than HOT * MOST_HELD rows
+        return marked.join(said, "fp")
+    keys = F.broadcast(hot.select("fp"))
+    rest = marked.join(keys, "fp", "left_anti").join(said.where(F.col("n") <= HOT), "fp")
+    return rest.unionByName(marked.join(F.broadcast(hot), "fp").select(*rest.columns))
 
 
 def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """(doc_id, fp, component_id), one row per row of ``docs``.
 
     Null and wordless texts have fingerprint 0 and are linked like any other.  Equal rows share a
-    class.  Ids are long; a class whose ids are all null has a null component.
+    class.  Ids are long; a class whose ids are all null has a null component.  An empty table gives
+    an empty result; other columns of ``docs`` are not read.
     """
     marked = staged(docs.select(F.col(doc_id).cast("long").alias("doc_id"), fingerprint_of(text).alias("fp")), "simhash")
-    return marked.join(classes(marked), "fp").select("doc_id", "fp", "component_id")
+    said = staged(classes(marked), "classes")
+    return _told(marked, said).select("doc_id", "fp", "component_id")
 
 
 def drop_near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """``docs`` with one row of every class: that of the smallest id, of equal ids the first row read.
+    """``docs`` with one row of every class: that of the smallest id, of equal ids the first stored.
 
-    ``docs`` must be a table that reads the same way twice (files), since rows are told by position.
+    The rows are stored with a number before anything else, so a task that runs again cannot number
+    them otherwise.  Classes are told apart by their root: ids may be null or repeated.  All columns
+    stay as they are; an empty table gives an empty result.
     """
-    placed = docs.withColumn("__row", F.monotonically_increasing_id())
+    placed = staged(docs.withColumn("__row", F.monotonically_increasing_id()), "placed")
     marked = staged(placed.select("__row", F.col(doc_id).cast("long").alias("doc_id"), fingerprint_of(text).alias("fp")), "simhash")
+    # the first of each fingerprint, then the first of each class: no join moves the copies of a text
     order = F.struct(F.col("doc_id").isNull().alias("n"), F.col("doc_id").alias("d"), F.col("__row").alias("r"))
-    best = marked.join(classes(marked).withColumnRenamed("fp", "fp_"), F.col("fp") == F.col("fp_"))
-    # component_id is not unique where ids are null or repeated: classes go by their fingerprints' root
-    kept = best.groupBy("root").agg(F.min(order).alias("o")).select(F.col("o.r").alias("__row"))
+    firsts = marked.groupBy("fp").agg(F.min(order).alias("o"))
+    kept = firsts.join(classes(marked), "fp").groupBy("root").agg(F.min("o").alias("o")).select(F.col("o.r").alias("__row"))
     return placed.join(kept, "__row", "left_semi").drop("__row")
 
 
