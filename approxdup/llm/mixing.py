@@ -4,10 +4,13 @@ Golden-ratio points mapped through the cumulative slot shares of the sources giv
 which any stretch holds every source near its share.  The slots of a source are ranked; rank ``r``
 takes the ``r``-th equal-token block of that source's shuffled stream, starting over after its last
 block.  A source's last slot is cut where its target is reached, so nothing is over- or underfilled.
+The slots are the order of the mix: a document is read where the slot of its first word comes up, once
+for each pass over its source.
 """
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass
 
 import numpy as np
@@ -67,12 +70,13 @@ def golden_points(index: np.ndarray) -> np.ndarray:
         return (index.astype(np.uint64) * np.uint64(GOLDEN)).astype(np.float64) / 2.0**64
 
 
-def schedule(spark, sources: list[dict], block: int) -> DataFrame:
-    """(slot, source_no, rank) of all slots: the ranked golden-ratio sequence, then what it left short.
+def schedule(spark, sources: list[dict], block: int, points: Callable[[np.ndarray], np.ndarray] = golden_points) -> DataFrame:
+    """(slot, source_no, rank) of all slots: the ranked low-discrepancy sequence, then what it left short.
 
-    ``sources``: dicts with ``no`` and ``slots`` (how many each needs).  The sequence is off by the
-    logarithm of its length at most; a source's ranks beyond its need are void, its missing ranks
-    follow at the end.
+    ``sources``: dicts with ``no`` and ``slots`` (how many each needs).  ``points`` maps slot numbers
+    from 1 to [0, 1).  A source's share of the golden-ratio points is off by a few (the logarithm of
+    their number at most): so many ranks beyond its need are void, or missing and put at the end, one
+    slot each.
     """
     need = np.array([s["slots"] for s in sources], np.int64)
     total = int(need.sum())
@@ -80,7 +84,7 @@ def schedule(spark, sources: list[dict], block: int) -> DataFrame:
 
     @F.pandas_udf("int")
     def source_of(i: pd.Series) -> pd.Series:
-        at = np.searchsorted(edges, golden_points(i.to_numpy() + 1), side="right")
+        at = np.searchsorted(edges, points(i.to_numpy() + 1), side="right")
         return pd.Series(np.minimum(at, len(edges) - 1).astype(np.int32))
 
     slots = spark.range(total).select(F.col("id").alias("slot"), source_of("id").alias("source_no"), F.floor(F.col("id") / CHUNK).alias("chunk"))
@@ -94,19 +98,25 @@ def schedule(spark, sources: list[dict], block: int) -> DataFrame:
     got = counts.groupBy("source_no").agg(F.sum("n").alias("got"))
     short = needs.join(got, "source_no", "left").withColumn("got", F.coalesce("got", F.lit(0))).where("got < need")
     tail = short.select("source_no", F.explode(F.sequence("got", F.col("need") - 1)).alias("rank"))
-    tail = tail.select(F.lit(total).cast("long").alias("slot"), "source_no", F.col("rank").cast("long").alias("rank"))
+    # a few ranks for each source: numbered after the sequence, source by source
+    last = F.row_number().over(Window.orderBy("source_no", "rank")) - 1 + F.lit(total).cast("long")
+    tail = tail.select(last.alias("slot"), "source_no", F.col("rank").cast("long").alias("rank"))
     return ranked.join(F.broadcast(needs), "source_no").where("rank < need").drop("need").unionByName(tail)
 
 
-def mix(docs: DataFrame, spec: MixSpec = MixSpec(), doc_id: str = "doc_id", text: str = "text", source: str = "source", row: str | None = None) -> DataFrame:
-    """One row per document: doc_id, source, size, source_size, target, taken (words, repeats counted), copies, row.
+def mix(docs: DataFrame, spec: MixSpec = MixSpec(), doc_id: str = "doc_id", text: str = "text", source: str = "source", row: str | None = None,
+        points: Callable[[np.ndarray], np.ndarray] = golden_points) -> DataFrame:
+    """One row per document: doc_id, source, size, source_size, target, taken (words, repeats counted), copies, slots, row.
 
     ``row`` names a column that is carried along (null otherwise); it has no bearing on the mix.
 
-    ``copies`` is ``taken`` in whole documents, rounded half up.  Null or empty texts have size 0 and
-    nothing is taken from them.  An empty table gives an empty result.  Equal rows are separate
-    documents at neighbouring places of the shuffled stream.  Sources are few by nature: their sizes
-    alone come to the driver, and above ``MAX_SOURCES`` an error is raised.
+    ``slots`` are the slots of the schedule at which the document's first word comes up, one for each
+    pass over its source that reaches it: its places in the order of the mix.  ``copies`` is ``taken``
+    in whole documents, rounded half up; it is never more than ``slots`` has.  Null or empty texts
+    have size 0 and nothing is taken from them.  An empty table gives an empty result.  Equal rows are
+    separate documents at neighbouring places of the shuffled stream.  Only the named columns are read,
+    so further ones may have any name.  Sources are few by nature: their sizes alone come to the
+    driver, and above ``MAX_SOURCES`` an error is raised.
     """
     spark = docs.sparkSession
     narrow = docs.select(
@@ -147,39 +157,53 @@ def mix(docs: DataFrame, spec: MixSpec = MixSpec(), doc_id: str = "doc_id", text
 
     # what the schedule takes of each block: whole passes and at most one cut
     block = F.lit(spec.block_tokens).cast("long")
-    slots = schedule(spark, sources, spec.block_tokens).join(F.broadcast(table.drop("source")), "source_no")
+    slots = schedule(spark, sources, spec.block_tokens, points).join(F.broadcast(table.drop("source")), "source_no")
     no = F.col("rank") % F.col("blocks")
     length = F.least(block, F.col("source_size") - no * block)
     at = F.floor(F.col("rank") / F.col("blocks")) * F.col("source_size") + no * block
-    takes = slots.select("source_no", no.alias("block"), F.greatest(F.lit(0), F.least(length, F.col("stop") - at)).alias("got"), length.alias("length"))
+    got = F.greatest(F.lit(0), F.least(length, F.col("stop") - at))
+    takes = slots.select("source_no", no.alias("block"), got.alias("got"), length.alias("length"), F.struct(F.col("rank"), F.col("slot"), got.alias("got")).alias("turn"))
+    # a block is taken once a pass, so ``most`` bounds the list
     takes = takes.groupBy("source_no", "block").agg(
-        F.count_if(F.col("got") == F.col("length")).alias("whole"), F.max(F.when(F.col("got") < F.col("length"), F.col("got"))).alias("cut")
+        F.count_if(F.col("got") == F.col("length")).alias("whole"), F.max(F.when(F.col("got") < F.col("length"), F.col("got"))).alias("cut"), F.array_sort(F.collect_list("turn")).alias("turns")
     )
     pieces = lying.where("size > 0").select("source_no", "first", "size", F.explode(F.sequence(F.floor(F.col("first") / block), F.floor((F.col("first") + F.col("size") - 1) / block))).alias("block"))
     lo = F.greatest("first", F.col("block") * block)
     hi = F.least(F.col("first") + F.col("size"), (F.col("block") + 1) * block)
     cut = F.col("block") * block + F.coalesce(F.col("cut"), F.lit(0))
+    begins = F.col("block") == F.floor(F.col("first") / block)
+    reached = F.transform(F.filter("turns", lambda t: F.col("block") * block + t["got"] > F.col("first")), lambda t: t["slot"])
     got = pieces.join(takes, ["source_no", "block"]).select(
-        "source_no", "first", (F.col("whole") * (hi - lo) + F.greatest(F.lit(0), F.least(hi, cut) - lo)).alias("got")
+        "source_no", "first", (F.col("whole") * (hi - lo) + F.greatest(F.lit(0), F.least(hi, cut) - lo)).alias("got"), F.when(begins, reached).alias("slots")
     )
-    got = got.groupBy("source_no", "first").agg(F.sum("got").alias("taken"))
+    got = got.groupBy("source_no", "first").agg(F.sum("got").alias("taken"), F.max("slots").alias("slots"))
     filled = lying.where("size > 0").join(got, ["source_no", "first"], "left")
-    empty = lying.where("size = 0").withColumn("taken", F.lit(None).cast("long"))
-    out = filled.unionByName(empty).withColumn("taken", F.coalesce("taken", F.lit(0)).cast("long"))
+    empty = lying.where("size = 0").withColumns({"taken": F.lit(None).cast("long"), "slots": F.lit(None).cast("array<long>")})
+    out = filled.unionByName(empty).withColumns({"taken": F.coalesce("taken", F.lit(0)).cast("long"), "slots": F.coalesce("slots", F.array().cast("array<long>"))})
     copies = F.when(F.col("size") > 0, F.floor(F.col("taken") / F.col("size") + 0.5)).otherwise(0).cast("int")
-    return out.select("doc_id", "source", "size", "source_size", "target", "taken", copies.alias("copies"), "row")
+    return out.select("doc_id", "source", "size", "source_size", "target", "taken", copies.alias("copies"), "slots", "row")
 
 
-def apply_mix(docs: DataFrame, spec: MixSpec = MixSpec(), doc_id: str = "doc_id", text: str = "text", source: str = "source") -> DataFrame:
-    """``docs`` with every row as often as the mix takes it, in whole documents.
+def apply_mix(docs: DataFrame, spec: MixSpec = MixSpec(), doc_id: str = "doc_id", text: str = "text", source: str = "source", order: str | None = None,
+              points: Callable[[np.ndarray], np.ndarray] = golden_points) -> DataFrame:
+    """``docs`` with every row as often as the mix takes it, in whole documents and in the order of the mix.
 
-    ``docs`` must be a table of files: rows are told by position, so it has to read the same way twice.
+    Partitions are ranges of the schedule and sorted by it, so files written from the result hold the
+    mix in reading order; ``order`` names a column for the slot (none is added otherwise).  The rows
+    are stored with a number first, so a task that runs again cannot number them otherwise.
     """
-    placed = docs.withColumn("__row", F.monotonically_increasing_id())
-    taken = mix(placed, spec, doc_id, text, source, row="__row").where("copies > 0").select(F.col("row").alias("__row"), F.col("copies").alias("__copies"))
-    return placed.join(taken, "__row").withColumn("__one", F.explode(F.sequence(F.lit(1), "__copies"))).drop("__row", "__copies", "__one")
+    spark = docs.sparkSession
+    placed = staged(docs.withColumn("__row", F.monotonically_increasing_id()), "placed")
+    taken = mix(placed, spec, doc_id, text, source, row="__row", points=points).where("copies > 0")
+    taken = staged(taken.select(F.col("row").alias("__row"), F.explode(F.slice("slots", F.lit(1), F.col("copies"))).alias("__slot")), "places")
+    slots = 1 + (taken.agg(F.max("__slot")).first()[0] or 0)
+    parts = default_partitions(spark)
+    # slots hold equal numbers of words, so equal ranges of them are even partitions; no sampling
+    mixed = placed.join(taken, "__row").withColumn("__part", F.floor(F.col("__slot") * parts / slots).cast("int"))
+    mixed = mixed.repartitionById(parts, "__part").sortWithinPartitions("__slot", "__row").drop("__row", "__part")
+    return mixed.withColumnRenamed("__slot", order) if order else mixed.drop("__slot")
 
 
 def op1_mix(spark, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text", "source")
-    return mix(docs).select("doc_id", "size", "source_size", "target", "taken")
+    return mix(docs).select("doc_id", "size", "source_size", "target", "taken", F.try_element_at("slots", F.lit(1)).alias("first_slot"))
