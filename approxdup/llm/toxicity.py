@@ -17,6 +17,7 @@ from itertools import batched
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -154,19 +155,18 @@ class Vocabulary:
 class BlockMaxIndex:
     COMMON, SHARE = 512, 40  # at most so many terms, each in more than 1 of 40 examples, are held as a table
 
-    def __init__(self, vectors: list[tuple[np.ndarray, np.ndarray]], terms: int, block: int) -> None:
-        n = len(vectors)
+    def __init__(self, term: np.ndarray, weight: np.ndarray, lengths: np.ndarray, terms: int, block: int) -> None:
+        """Postings of examples 0, 1, ... with ``lengths`` entries of ``term`` and ``weight`` each."""
+        n = len(lengths)
         self.n, self.block, self.blocks = n, block, -(-n // block)
-        term = np.concatenate([np.empty(0, np.int32), *[a for a, _ in vectors]]).astype(np.int32)
-        self.doc = np.repeat(np.arange(n, dtype=np.int32), [len(a) for a, _ in vectors])
-        self.weight = np.concatenate([np.empty(0, np.float32), *[w for _, w in vectors]]).astype(np.float32)
         size = np.bincount(term, minlength=terms)
         often = np.argsort(-size, kind="stable")[: self.COMMON]
         self.often = often[size[often] * self.SHARE > n]
         self.place = np.full(terms, -1, np.int32)
         self.place[self.often] = np.arange(len(self.often))
         order = np.argsort(term, kind="stable")
-        self.doc, self.weight = self.doc[order], self.weight[order]
+        self.doc = np.repeat(np.arange(n, dtype=np.int32), lengths)[order]
+        self.weight = weight[order]
         self.starts = np.concatenate([[0], np.cumsum(size)])
 
     def common_part(self, queries: list[tuple[np.ndarray, np.ndarray]]) -> np.ndarray:
@@ -275,15 +275,18 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", spec: Neighb
             )
 
     found = sample.select(F.col("doc_id").cast("long").alias("doc_id"), "text", "y", "times").mapInArrow(vectors, "id long, y int, times double, top int, at binary, w binary").toArrow()
-    y, times, top = (found[c].to_numpy() for c in ("y", "times", "top"))
-    order = np.lexsort((found["id"].to_numpy(), top))  # texts with the same commonest word, mostly of one language, in one block
+    spread.destroy()
+    y, times, top, ids = (found[c].to_numpy() for c in ("y", "times", "top", "id"))
+    order = np.lexsort((ids, top))  # texts with the same commonest word, mostly of one language, in one block
     bare, order = order[top[order] < 0], order[top[order] >= 0]
-    at, w = found["at"], found["w"]
-    pairs = [(np.frombuffer(at[i].as_buffer(), np.int32), np.frombuffer(w[i].as_buffer(), np.float32)) for i in order.tolist()]
-    index = BlockMaxIndex(pairs, max(1, len(vocabulary.hashes)), spec.block)
+    found = found.select(["at", "w"]).take(order).combine_chunks()
+    at, w = (np.frombuffer(c.buffers()[2], kind) if len(c) else np.empty(0, kind) for c, kind in ((found["at"].combine_chunks(), np.int32), (found["w"].combine_chunks(), np.float32)))
+    lengths = pc.binary_length(found["at"]).to_numpy() // 4
+    index = BlockMaxIndex(at, w, lengths, max(1, len(vocabulary.hashes)), spec.block)
+    del found, at, w
     share = all1 / (all1 + all0) if n else 0.0
     base = (float((times[bare] * y[bare]).sum()) + share) / (float(times[bare].sum()) + 1.0)
-    return NeighbourModel(vocabulary, index, y[order].astype(np.float64), found["id"].to_numpy()[order], times[order], base, spec)
+    return NeighbourModel(vocabulary, index, y[order].astype(np.float64), ids[order], times[order], base, spec)
 
 
 _TERM = np.dtype([("h", np.int64), ("o", np.int8), ("y", np.int8)])
