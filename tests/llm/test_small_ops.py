@@ -1,5 +1,6 @@
 """Mixing, sharding, HTML, language, toxicity and quality on small tables."""
 
+import re
 import zlib
 
 import numpy as np
@@ -40,8 +41,22 @@ def test_schedule_is_whole_and_even(spark):
     rows = mixing.schedule(spark, [{"no": i, "slots": n} for i, n in enumerate(need)], 4096).collect()
     by = {i: sorted(r["rank"] for r in rows if r["source_no"] == i) for i in range(5)}
     assert [by[i] == list(range(n)) for i, n in enumerate(need)] == [True] * 5
-    first = [r["source_no"] for r in sorted(rows, key=lambda r: r["slot"])][:100]
-    assert abs(first.count(0) - 100 * 500 / 624) <= 4  # low discrepancy from the start
+    assert len({r["slot"] for r in rows}) == len(rows)
+    placed = sorted((r["slot"], r["source_no"], r["rank"]) for r in rows)
+    assert all(a < b for i in range(5) for a, b in zip(*[[k for _, n, k in placed if n == i][j:] for j in (0, 1)], strict=False))  # ranks come in slot order
+
+
+@pytest.mark.parametrize("need", [[500, 120, 3, 0, 1], [4000, 4000, 1000], [1, 2, 3, 5000, 700, 40]])
+def test_every_prefix_of_the_schedule_is_near_its_shares(spark, need):
+    rows = mixing.schedule(spark, [{"no": i, "slots": n} for i, n in enumerate(need)], 4096).collect()
+    order = np.array([r["source_no"] for r in sorted(rows, key=lambda r: r["slot"])])
+    total = sum(need)
+    most = 2 + np.log2(total)
+    for i, n in enumerate(need):
+        seen = np.cumsum(order == i)
+        assert abs(seen - np.arange(1, len(order) + 1) * n / total).max() <= most
+        tail = sum(r["slot"] >= total and r["source_no"] == i for r in rows)
+        assert tail <= most  # what the sequence leaves short is a few slots, whatever its length
 
 
 @pytest.mark.parametrize("block", [1, 3, 64, 4096])
@@ -66,6 +81,67 @@ def test_mix_of_odd_rows(spark, odd):
     assert mixing.mix(odd.limit(0)).count() == 0
 
 
+def sequences():
+    """Point sequences by name; made here so that they travel to the workers by value."""
+
+    def van_der_corput(index):
+        return sum(((index >> k) & 1) * 0.5 ** (k + 1) for k in range(32))
+
+    def in_order(index):  # source after source: as far from low discrepancy as can be
+        return np.minimum((index - 1) / 200.0, 0.999)
+
+    return {"golden": mixing.golden_points, "corput": van_der_corput, "in_order": in_order}
+
+
+def plain_mix(rows, spec, spark, points):
+    """Order of the mix written out: every slot of the schedule reads its block of its source's stream."""
+    sources = sorted({s for _, _, s in rows}, key=lambda s: (s is None, s or ""))
+    stream = {s: [] for s in sources}
+    h = {r["doc_id"]: r["h"] for r in spark.createDataFrame([(i, t) for i, t, _ in rows], "doc_id long, text string").select("doc_id", F.xxhash64("doc_id", "text").alias("h")).collect()}
+    for i, t, s in sorted(rows, key=lambda r: (h[r[0]], r[0])):
+        stream[s] += [(i, k) for k in range(len(t.split()))]
+    aims = mixing.targets([len(stream[s]) for s in sources], spec)
+    stop = [min(round(a), int(spec.most * len(stream[s]))) for a, s in zip(aims, sources, strict=True)]
+    b = spec.block_tokens
+    need = [mixing._slots_needed(len(stream[s]), n, b) for s, n in zip(sources, stop, strict=True)]
+    read, first = [], {}
+    for slot, no, rank in sorted(map(tuple, mixing.schedule(spark, [{"no": i, "slots": n} for i, n in enumerate(need)], b, points).select("slot", "source_no", "rank").collect())):
+        words, blocks = stream[sources[no]], -(-len(stream[sources[no]]) // b)
+        at = rank % blocks * b
+        before = rank // blocks * len(words) + at
+        for doc, k in words[at : at + b][: max(0, stop[no] - before)]:
+            read.append(doc)
+            if k == 0:
+                first.setdefault(doc, slot)
+    return read, first
+
+
+@pytest.mark.parametrize("name", ["golden", "corput", "in_order"])
+def test_mix_against_reading_the_schedule(spark, tmp_path, name):
+    points = sequences()[name]
+    rng = np.random.default_rng(3)
+    rows = [(i, " ".join(["w"] * int(rng.integers(1, 40))), [None, "a", "b", "c"][int(rng.integers(0, 4)) if i % 9 else 1]) for i in range(150)]
+    spec = mixing.MixSpec(block_tokens=16)
+    d = spark.createDataFrame([(i, t, "en", s, 0) for i, t, s in rows], DOCS)
+    read, first = plain_mix(rows, spec, spark, points)
+    out = mixing.mix(d, spec, points=points).collect()
+    assert {r["doc_id"]: r["taken"] for r in out} == {i: read.count(i) for i, *_ in rows}
+    assert {r["doc_id"]: r["slots"][0] for r in out if r["slots"]} == first
+    d.write.parquet(str(tmp_path / "d"))
+    mixed = mixing.apply_mix(spark.read.parquet(str(tmp_path / "d")), spec, order="at", points=points)
+    mixed.write.parquet(str(tmp_path / "m"))
+    got = mixed.collect()
+    assert [r["at"] for r in got] == sorted(r["at"] for r in got) and len(got) == sum(r["copies"] for r in out)
+
+
+def test_another_sequence_is_another_order(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    spec = mixing.MixSpec(block_tokens=64)
+    order = lambda p: [r["doc_id"] for r in mixing.apply_mix(docs, spec, points=p).collect()]
+    golden, corput, in_order = map(order, sequences().values())
+    assert golden == order(mixing.golden_points) and golden != corput and golden != in_order
+
+
 def test_applied_mix_keeps_columns(spark, odd, tmp_path):
     odd.write.parquet(str(tmp_path / "d"))
     d = spark.read.parquet(str(tmp_path / "d"))
@@ -133,9 +209,60 @@ def test_page_without_article_element():
     ]
 
 
-def test_article_element_keeps_short_lines():
-    page = "<body><p>Menu text that is long enough to pass for an article by length.</p><article><p>a<p>b<div class='ad-box'>Buy</div><p>c</article><p>Other text that is long enough too, really.</p>"
-    assert htmltext.main_text(page) == "a\nb\nc"
+def plain_stretches(weights, window, surge):
+    """Surge and dive written out: a line is kept if a chain of non-empty windows leads from it to a surge."""
+    sums = [sum(weights[i : i + window]) for i in range(len(weights))]
+    kept = set()
+    for i, s in enumerate(sums):
+        if s >= surge:
+            lo = hi = i
+            while lo > 0 and sums[lo - 1] > 0:
+                lo -= 1
+            while hi < len(sums) and sums[hi] > 0:
+                hi += 1
+            kept |= {j for j in range(lo, hi) if weights[j]}
+    return kept
+
+
+def test_curve_against_plain_surge_and_dive():
+    rng = np.random.default_rng(11)
+    for _ in range(300):
+        lines = [htmltext.Line("x" * int(rng.integers(1, 60)), 0, int(rng.choice([0, 0, 0, 1, 2, 3, 9])), False) for _ in range(int(rng.integers(1, 25)))]
+        lines = [htmltext.Line(x.text, len(x.text) if rng.random() < 0.3 else 0, x.borders, False) for x in lines]
+        weights, numbers = [], []
+        for i, x in enumerate(lines):
+            blanks = min(x.borders, 3) if i else 0
+            weights += [0] * blanks + [0 if x.linked else len(x.text)]
+            numbers += [None] * blanks + [i]
+        want = {numbers[j] for j in plain_stretches(weights, 3, 40)}
+        got = {j for r in htmltext.stretches(lines) for j in r}
+        assert {j for j in got if not lines[j].linked} == want
+        assert all(r.start in want and r.stop - 1 in want for r in htmltext.stretches(lines))
+
+
+def stripped_of_names(page):
+    """The page with every structural element a div and no class, id or role."""
+    page = re.sub(r"(</?)(article|main|nav|header|footer|aside)\b", r"\1div", page)
+    return re.sub(r"""\s(class|id|role)=("[^"]*"|'[^']*')""", "", page)
+
+
+def test_the_curve_alone_finds_most_articles(spark):
+    pages = [r["html"] for r in spark.read.parquet("/root/testdata/sf0.01/pages.parquet").collect()]
+    told = [htmltext.main_text(p) for p in pages]
+    renamed = [htmltext.main_text(re.sub(r"(</?)(article|main)\b", r"\1div", p)) for p in pages]
+    assert renamed == told  # article and main elements decide nothing
+    bare = [htmltext.main_text(stripped_of_names(p)) for p in pages]
+    assert sum(a == b for a, b in zip(told, bare, strict=True)) >= 0.95 * len(pages)
+
+
+def test_class_of_a_wrapper_is_not_believed():
+    page = "<body><div class='page right-sidebar'><h1>Title</h1><p>" + "Text of the article. " * 20 + "</p></div><div class=sidebar><p>Other things of the day.</p></div>"
+    assert htmltext.main_text(page).startswith("Title\nText of the article.")
+
+
+def test_links_inside_a_stretch_stay():
+    page = "<div><p>" + "Plain words before. " * 5 + "</p><p><a href=x>A line that is one link</a></p><p>" + "Plain words after. " * 5 + "</p></div>"
+    assert "A line that is one link" in htmltext.main_text(page)
 
 
 @pytest.mark.parametrize("page, text", [(None, ""), ("", ""), ("<p></p>", ""), ("plain", "plain"), ("<p>a<p>b", "a\nb"), ("<p>x &#233;&nbsp;y</p>", "x é y"), ("<p>a<!-- no --> b<script>c", "a b"), ("<p>1 < 2 and 3 > 2</p>", "1 < 2 and 3 > 2")])
@@ -197,7 +324,7 @@ def test_block_max_search_is_exact():
         at = np.sort(rng.choice(40, rng.integers(1, 8), replace=False))
         w = rng.random(len(at))
         vectors.append((at, w / np.linalg.norm(w)))
-    index = toxicity.BlockMaxIndex(vectors, 40, 16)
+    index = toxicity.BlockMaxIndex(np.concatenate([a for a, _ in vectors]), np.concatenate([w for _, w in vectors]), np.array([len(a) for a, _ in vectors]), 40, 16)
     dense = np.zeros((500, 40))
     for i, (at, w) in enumerate(vectors):
         dense[i, at] = w
@@ -234,6 +361,47 @@ def test_toxicity_and_quality_learn(spark, odd):
     assert all(0 <= r["score"] <= 1 for r in quality.score(odd, q).collect())
 
 
+def test_neighbours_against_dense_cosine(spark, sf):
+    """Vectors, cosines and votes of the model from its own weights, written out with dictionaries."""
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    model = toxicity.train(docs, labels)
+    texts = {r["doc_id"]: r["text"] or "" for r in docs.collect()}
+    number = {int(h): i for i, h in enumerate(model.vocabulary.hashes)}
+    openings = set(model.vocabulary.openings.tolist())
+
+    def vector(text):
+        n = {}
+        for w in re.findall(r"[^\x00-\x60\x7b-\x7f]+", text.lower()):
+            raw = w.encode()
+            word = toxicity.Words(raw + b" ", np.array([len(raw) + 1]))
+            found = [int(word.hashes[0])] + [int(h) for k in range(4, 9) for h in word.openings(k)[1] if int(h) in openings]
+            for h in found:
+                if h in number:
+                    n[number[h]] = n.get(number[h], 0) + 1
+        v = {t: (1 + np.log(c)) * float(model.vocabulary.weight[t]) for t, c in n.items()}
+        norm = np.sqrt(sum(x * x for x in v.values()))
+        return {t: x / norm for t, x in v.items()}
+
+    examples = [vector(texts[int(i)]) for i in model.ids]
+    for text in [texts[i] for i in sorted(texts)[:12]] + ["", "zzz"]:
+        q = vector(text)
+        sims = np.array([sum(x * e.get(t, 0.0) for t, x in q.items()) for e in examples])
+        best = np.sort(sims[sims > 0])[::-1][:15]
+        value, near, got = model.score(text)
+        assert np.allclose(got, best, atol=1e-5) and np.allclose(sims[near], got, atol=1e-5)
+        vote = np.minimum(got, 1.0) ** 2 * model.times[near]
+        want = (sum(v for v, i in zip(vote, near, strict=True) if model.y[i]) + 0.5 * model.base) / (sum(vote) + 0.5) if len(near) else model.base
+        assert value == pytest.approx(want, abs=1e-6)
+
+
+def test_words_are_the_same_in_pieces(monkeypatch):
+    texts = ["Ab cd-ef " * 50, "", "one" * 300, " x y", "ÄÖ ß tail"]
+    whole = [(int(t), int(h)) for w in toxicity.words_of(texts) for t, h in zip(w.text, w.hashes, strict=True)]
+    monkeypatch.setattr(toxicity, "PIECE", 64)
+    parts = [(int(t), int(h)) for w in toxicity.words_of(texts) for t, h in zip(w.text, w.hashes, strict=True)]
+    assert parts == whole and len(whole) == 150 + 1 + 2 + 3 and len({h for _, h in whole}) == 3 + 1 + 2 + 3
+
+
 def test_words_that_are_not_chosen_count_too(spark):
     docs, labels = labelled(spark)
     docs = docs.unionByName(table(spark, [(i, f"rare insult of sort {i} zyzzyva quagga", "en", "s", 0) for i in (1000, 1001)]))
@@ -267,6 +435,8 @@ def test_models_without_labels(spark, odd):
 def test_held_out_accuracy(spark):
     sf = "/root/testdata/sf0.01"
     labels = {r["doc_id"]: r for r in spark.read.parquet(f"{sf}/labels.parquet").collect()}
-    for query, label, least in ((toxicity.op9_toxicity, "toxic", 0.9), (quality.op10_quality, "quality", 0.95)):
-        rows = [r for r in query(spark, sf).collect() if r["held_out"] and r["doc_id"] in labels]
-        assert np.mean([r["predicted"] == labels[r["doc_id"]][label] for r in rows]) >= least
+    # recall and precision: a classifier that never says "toxic" would be right on most documents
+    for query, label, recall, precision in ((toxicity.op9_toxicity, "toxic", 0.5, 0.9), (quality.op10_quality, "quality", 0.95, 0.95)):
+        rows = [(r["predicted"], labels[r["doc_id"]][label]) for r in query(spark, sf).collect() if r["held_out"] and r["doc_id"] in labels]
+        both = sum(p == y == 1 for p, y in rows)
+        assert both >= recall * sum(y for _, y in rows) and both >= precision * sum(p for p, _ in rows)
