@@ -21,6 +21,7 @@ from ..runtime import default_partitions, staged
 from ..sources import views, xml
 from ..sources.dirty import make_dirty
 from ..sources.tables import read_table
+from . import scan_sql as Z
 from . import sql as S
 
 Q: dict = {}
@@ -65,7 +66,7 @@ query("view_customer_records", """SELECT c_custkey AS record_id, r_name || '/' |
     lambda spark, sf: flat(views.customer_records(spark, sf))
 )
 query("view_turn_records", r"""SELECT conv_id * 1000 + turn AS record_id, conv_id || '/' || turn AS src_key, array_to_string(regexp_extract_all(text, '\p{L}+')[1:2], ' ') AS authors,
- substr(text, 1, 80) AS title, role AS proceeding, CAST(turn AS INTEGER) AS year, 'conversations:' || conv_id AS payload_ref FROM conversations""")(
+ text AS title, role AS proceeding, CAST(turn AS INTEGER) AS year, 'conversations:' || conv_id AS payload_ref FROM conversations""")(
     lambda spark, sf: flat(views.turn_records(spark, sf))
 )
 query("view_passages", "SELECT item_id, doc_id, b.text AS passage, d.text FROM benchmark b JOIN documents d ON contains(d.text, b.text)")(views.passages)
@@ -163,15 +164,41 @@ def pair_sims_key_native(spark, sf):
     return p.select("id1", "id2", C.sw_score_sql(F.col("key1"), F.col("key2")).cast("long").alias("score"))
 
 
-@query("pair_sims_all")
+def _all_fields() -> str:
+    """CTE sims: the five similarities of neighbouring records, nothing left out."""
+    out = [f"WITH RECURSIVE {S.PREP}", f"r AS MATERIALIZED ({S.COMPARED})", "nb AS (SELECT x.seq AS i, y.seq AS j FROM r x JOIN r y ON y.seq = x.seq + 1)"]
+    for f in Z.FIELDS:
+        out.append(f"p_{f} AS (SELECT i, j, CASE WHEN len(x.{f}) <= len(y.{f}) THEN x.{f} ELSE y.{f} END AS a, CASE WHEN len(x.{f}) <= len(y.{f}) THEN y.{f} ELSE x.{f} END AS b FROM nb JOIN r x ON x.seq = i JOIN r y ON y.seq = j)")
+        out += [Z.align(f"l_{f}", f"p_{f}"), f"q_{f} AS (SELECT i, j, sim AS s_{f} FROM p_{f} JOIN l_{f} USING (a, b))"]
+    joined = " ".join(f"JOIN q_{f} USING (i, j)" for f in Z.FIELDS)
+    out.append(f"sims AS (SELECT x.record_id AS id1, y.record_id AS id2, s_key, s_author, s_title, s_proceeding, CASE WHEN x.year = y.year THEN 1 ELSE 0 END AS s_year FROM nb {joined} JOIN r x ON x.seq = i JOIN r y ON y.seq = j)")
+    return ",\n".join(out)
+
+
+_W = {"title": 2.0, "author": 1.0, "proceeding": 1.0}
+
+
+@query("pair_sims_all", _all_fields() + " SELECT id1, id2, " + ", ".join(f"round(s_{f}, 6) AS s_{f}" for f in ("key", "author", "title", "proceeding")) + ", s_year, "
+       + ", ".join(f'round({Z.score(r, _W)}, 6) AS "{r}"' for r in ("mean", "all", "any", "weighted", "single")) + " FROM sims")
 def pair_sims_all(spark, sf):
     s = field_similarities(neighbours(spark, sf))
     for rule in ("mean", "all", "any"):
         s = s.withColumn(rule, F.round(combine(rule), 6))
-    s = s.withColumn("weighted", F.round(combine("weighted", {"title": 2.0, "author": 1.0, "proceeding": 1.0}), 6)).withColumn("single", F.round(combine("single", field="title"), 6))
+    s = s.withColumn("weighted", F.round(combine("weighted", _W), 6)).withColumn("single", F.round(combine("single", field="title"), 6))
     return s.select("id1", "id2", *[six(f"s_{f}") for f in ("key", "author", "title", "proceeding")], "s_year", "mean", "all", "any", "weighted", "single")
 
 
+@query("pair_sims_best_authors", f"""WITH RECURSIVE {S.PREP}, nb AS MATERIALIZED (SELECT x.record_id AS id1, y.record_id AS id2, CASE WHEN len(x.authors_std) <= len(y.authors_std) THEN x.authors_std ELSE y.authors_std END AS u,
+  CASE WHEN len(x.authors_std) <= len(y.authors_std) THEN y.authors_std ELSE x.authors_std END AS v FROM ranked x JOIN ranked y ON y.seq = x.seq + 1),
+ one AS (SELECT id1, id2, generate_subscripts(u, 1) AS k, unnest(u) AS p, v FROM nb), both_ AS MATERIALIZED (SELECT id1, id2, k, p, unnest(v) AS q FROM one),
+ ordered_ AS MATERIALIZED (SELECT id1, id2, k, CASE WHEN len(p) <= len(q) THEN p ELSE q END AS a, CASE WHEN len(p) <= len(q) THEN q ELSE p END AS b FROM both_), {Z.align('l', 'ordered_')},
+ best AS (SELECT id1, id2, k, max(sim) AS sim FROM ordered_ JOIN l USING (a, b) GROUP BY ALL), s AS (SELECT id1, id2, avg(sim) AS sim FROM best GROUP BY ALL)
+SELECT id1, id2, round(coalesce(sim, 0.0), 6) AS s_author FROM nb LEFT JOIN s USING (id1, id2)""")
+def pair_sims_best_authors(spark, sf):
+    """Author lists compared author by author."""
+    return field_similarities(neighbours(spark, sf), MatchConfig(authors="best_pairing")).select("id1", "id2", six("s_author"))
+
+
 @query("pair_years", f"WITH {S.PREP} SELECT x.record_id AS id1, y.record_id AS id2, CASE WHEN x.year = y.year THEN 1 ELSE 0 END AS s_year FROM ranked x JOIN ranked y ON y.seq = x.seq + 1")
 def pair_years(spark, sf):
     from ..operators.criteria import year_match
@@ -179,19 +206,25 @@ def pair_years(spark, sf):
     return neighbours(spark, sf).select("id1", "id2", year_match(F.col("year1"), F.col("year2")).alias("s_year"))
 
 
-@query("align_columns")
+_GRID = f"WITH RECURSIVE {S.PREP}, {_NEXT}, {Z.grid('m', 'pairs')}"
+
+
+@query("align_columns", f"{_GRID}, {Z.trace('t', 'm', False)} SELECT id1, id2, x AS a, y AS b, ops FROM t")
 def align_columns(spark, sf):
     p = neighbours(spark, sf).select("id1", "id2", "key1", "key2").withColumn("r", C.sw_alignment(F.col("key1"), F.col("key2")))
     return p.select("id1", "id2", "r.a", "r.b", "r.ops")
 
 
-@query("align_greedy")
+@query("align_greedy", f"{_GRID}, {Z.trace('t', 'm', True)} SELECT id1, id2, x AS a, y AS b, ops FROM t")
 def align_greedy(spark, sf):
     p = neighbours(spark, sf).select("id1", "id2", "key1", "key2").withColumn("r", C.sw_alignment(F.col("key1"), F.col("key2"), "greedy"))
     return p.select("id1", "id2", "r.a", "r.b", "r.ops")
 
 
-@query("score_affine")
+_TITLES = "pairs AS MATERIALIZED (SELECT x.record_id AS id1, y.record_id AS id2, x.title AS a, y.title AS b FROM ranked x JOIN ranked y ON y.seq = x.seq + 1)"
+
+
+@query("score_affine", f"WITH RECURSIVE {S.PREP}, {_TITLES}, {Z.diagonals('l', 'pairs', opening=3, extending=1)} SELECT id1, id2, CAST(score AS BIGINT) AS score FROM pairs JOIN l USING (a, b)")
 def score_affine(spark, sf):
     from ..functions.kernels import Scoring
 
@@ -199,7 +232,7 @@ def score_affine(spark, sf):
     return p.select("id1", "id2", C.sw_score(F.col("title1"), F.col("title2"), Scoring(gap=3, gap_extend=1)).alias("score"))
 
 
-@query("score_matrix")
+@query("score_matrix", f"{_GRID} SELECT id1, id2, CAST(to_json(rows) AS VARCHAR) AS matrix FROM m")
 def score_matrix(spark, sf):
     p = neighbours(spark, sf)
     return p.select("id1", "id2", F.to_json(C.sw_matrix(F.col("key1"), F.col("key2"))).alias("matrix"))
@@ -211,12 +244,28 @@ def local_in_passages(spark, sf):
     return p.select("item_id", "doc_id", F.round(C.sw_similarity(F.col("passage"), F.col("text")), 6).alias("similarity"))
 
 
-@query("local_vs_global")
+@query("local_vs_global", f"""WITH RECURSIVE {S.PREP}, {_TITLES}, {Z.diagonals('l', 'pairs')}, {Z.diagonals('w', 'pairs', whole=True)}
+SELECT id1, id2, CAST(l.score AS BIGINT) AS "local", CAST(w.score AS BIGINT) AS whole,
+ CASE WHEN greatest(len(a), len(b)) > 0 THEN round(1 - levenshtein({S.one_byte('a')}, {S.one_byte('b')}) / greatest(len(a), len(b)), 6) ELSE 1.0 END AS edit FROM pairs JOIN l USING (a, b) JOIN w USING (a, b)""")
 def local_vs_global(spark, sf):
     p = neighbours(spark, sf).select("id1", "id2", "title1", "title2")
     return p.select("id1", "id2", C.sw_score(F.col("title1"), F.col("title2")).alias("local"), B.global_score(F.col("title1"), F.col("title2")).alias("whole"), F.round(B.levenshtein_similarity(F.col("title1"), F.col("title2")), 6).alias("edit"))
 
 
+VOWELS = "AEIOU"
+
+
+@query("score_substitution", f"""WITH RECURSIVE {S.PREP}, {_NEXT}, {S.ALIGN.replace("ELSE -1 END, h[j + 1] - 1)", f"WHEN contains('{VOWELS}', substr(b, j, 1)) = contains('{VOWELS}', substr(a, i + 1, 1)) THEN 0 ELSE -1 END, h[j + 1] - 1)")}
+SELECT id1, id2, score FROM scored""")
+def score_substitution(spark, sf):
+    """Weights by pairs of symbols: unlike symbols of one kind (both vowels or neither) cost nothing."""
+    from ..functions.kernels import Scoring
+
+    weight = lambda a, b: 2 if a == b else 0 if (a in VOWELS) == (b in VOWELS) else -1
+    p = neighbours(spark, sf).select("id1", "id2", "key1", "key2")
+    return p.select("id1", "id2", C.sw_score(F.col("key1"), F.col("key2"), Scoring(subst=weight)).alias("score"))
+
+
 # ---- scan and elimination ----------------------------------------------------------------------
 
 
@@ -225,31 +274,38 @@ def scan(spark, sf, queue: QueueConfig = QueueConfig(), match: MatchConfig = Mat
     return queue_scan(prepared_and_ordered(view(spark, sf), cfg), queue, match, stitch, cfg.warmup)
 
 
-def scan_query(name: str, **kw) -> None:
+def scan_cte(prep_sql: str = S.PREP, **kw) -> str:
+    return f"WITH RECURSIVE {prep_sql}, {Z.scan(S.COMPARED, **kw)}"
+
+
+def scan_query(name: str, sql: str | None = None, **kw) -> None:
     def run_scan(spark, sf):
         return scan(spark, sf, **kw).pairs.select("id1", "id2", "s_year", six("score"))
 
-    query(name)(run_scan)
+    query(name, sql and f"{sql} SELECT id1, id2, s_year, round(score, 6) AS score FROM found")(run_scan)
 
 
-scan_query("dup_pairs")
-scan_query("dup_pairs_body", view=views.bib_documents_body)
-scan_query("scan_first_match", queue=QueueConfig(on_match="first"))
-scan_query("scan_lenient", queue=QueueConfig(overflow="lenient"))
-scan_query("scan_content_members", queue=QueueConfig(membership="content"))
-scan_query("scan_cluster_entries", queue=QueueConfig(entry="cluster", representatives=3))
-scan_query("scan_promote", queue=QueueConfig(promote=True))
-scan_query("scan_strict_threshold", match=MatchConfig(threshold_op="gt"))
-scan_query("scan_all_rule", match=MatchConfig(rule="all", threshold=0.6))
+_SCAN_WEIGHTS = {"key": 0.5, "author": 0.5, "title": 2.0, "proceeding": 2.0, "year": 1.0}
+_TITLE_KEY = KeySpec((Part("title", "prefix", 12),))
+scan_query("dup_pairs", scan_cte())
+scan_query("dup_pairs_body", scan_cte(S.prep(S.bib(S.BODY))), view=views.bib_documents_body)
+scan_query("scan_first_match", scan_cte(first=True), queue=QueueConfig(on_match="first"))
+scan_query("scan_lenient", scan_cte(most=11), queue=QueueConfig(overflow="lenient"))
+scan_query("scan_content_members", scan_cte(membership="content"), queue=QueueConfig(membership="content"))
+scan_query("scan_cluster_entries", scan_cte(representatives=3), queue=QueueConfig(entry="cluster", representatives=3))
+scan_query("scan_promote", scan_cte(promote=True), queue=QueueConfig(promote=True))
+scan_query("scan_strict_threshold", scan_cte(op="gt"), match=MatchConfig(threshold_op="gt"))
+scan_query("scan_all_rule", scan_cte(rule=Z.score("all"), threshold=0.6), match=MatchConfig(rule="all", threshold=0.6))
 scan_query("scan_any_rule", match=MatchConfig(rule="any", threshold=0.95))
-scan_query("scan_weighted_rule", match=MatchConfig(rule="weighted", weights={"key": 0.5, "author": 0.5, "title": 2.0, "proceeding": 2.0, "year": 1.0}))
-scan_query("scan_title_rule", match=MatchConfig(rule="single", field="title"))
+scan_query("scan_weighted_rule", scan_cte(rule=Z.score("weighted", _SCAN_WEIGHTS), reach=30), match=MatchConfig(rule="weighted", weights=_SCAN_WEIGHTS))
+scan_query("scan_title_rule", scan_cte(rule=Z.score("single"), reach=30), match=MatchConfig(rule="single", field="title"))
+scan_query("scan_best_authors", match=MatchConfig(authors="best_pairing"))
 scan_query("scan_unstitched", stitch="none")
-scan_query("scan_arrival_order", cfg=replace(CFG, order="id"))
-scan_query("scan_raw_names", cfg=replace(CFG, names=None))
-scan_query("part_dups", view=views.part_records, match=MatchConfig(threshold=0.95))
-scan_query("customer_adversarial", view=views.customer_records, match=MatchConfig(threshold=0.95))
-scan_query("turn_dups", view=views.turn_records, cfg=replace(CFG, key=KeySpec((Part("title", "prefix", 12),))))
+scan_query("scan_arrival_order", scan_cte(S.prep(S.BIB, order="record_id")), cfg=replace(CFG, order="id"))
+scan_query("scan_raw_names", scan_cte(S.prep(S.BIB, std=None)), cfg=replace(CFG, names=None))
+scan_query("part_dups", scan_cte(S.prep(S.PART), threshold=0.95), view=views.part_records, match=MatchConfig(threshold=0.95))
+scan_query("customer_adversarial", scan_cte(S.prep(S.CUSTOMER), threshold=0.95), view=views.customer_records, match=MatchConfig(threshold=0.95))
+scan_query("turn_dups", view=views.turn_records, cfg=replace(CFG, key=_TITLE_KEY))  # whole turns are too long for the SQL
 
 
 @query("scan_known_clusters")
@@ -275,24 +331,47 @@ def cross_source_dups(spark, sf):
     return j.where("k1 <> k2 or s1 <> s2").select("id1", "id2", six("score"))
 
 
-@query("multi_pass")
+_KEYS = [S.KEY, f"substr({S.folded('title')}, 1, 6)", f"substr(reverse({S.folded('proceeding')}), 1, 6)"]
+
+
+@query("multi_pass", "SELECT id1, id2, round(max(score), 6) AS score FROM ("
+       + " UNION ALL ".join(f"SELECT least(id1, id2) AS id1, greatest(id1, id2) AS id2, score FROM ({scan_cte(S.prep(S.BIB, key=k))} SELECT id1, id2, score FROM found)" for k in _KEYS) + ") GROUP BY ALL")
 def multi_pass_query(spark, sf):
     keys = [KeySpec(), KeySpec((Part("title", "prefix", 6),)), KeySpec((Part("proceeding", "reversed", 6),))]
     return multi_pass(views.bib_documents(spark, sf), keys).select("id1", "id2", six("score"))
 
 
-@query("scan_stats")
+@query("scan_stats", scan_cte() + """ SELECT count(*) AS records, CAST(sum(compared) AS BIGINT) AS comparisons, count_if(pushed) AS pushes, CAST(greatest(count_if(pushed) - 10, 0) AS BIGINT) AS evictions,
+ count_if(known) AS skips, CAST(sum(len(got)) AS BIGINT) AS hits FROM walk WHERE n >= 0 AND (SELECT fine FROM held)""")
 def scan_stats(spark, sf):
-    return total_stats(scan(spark, sf).stats)
+    return total_stats(scan(spark, sf).stats).select("records", "comparisons", "pushes", "evictions", "skips", "hits")
+
+
+@query("scan_work")
+def scan_work(spark, sf):
+    """Field alignments and matrix cells that the bounds left to do, against four alignments a comparison."""
+    t = total_stats(scan(spark, sf).stats)
+    return t.select("comparisons", "field_alignments", "dp_cells", F.round(F.col("field_alignments") / (4 * F.col("comparisons")), 6).alias("aligned_share"))
+
 
+_SIZES = (2, 5, 10, 20, 50)
 
-@query("cost_compare", """WITH t AS (SELECT count(*) AS t FROM documents), w AS (SELECT unnest([2, 5, 10, 20, 50]) AS w)
-SELECT CAST(w AS INTEGER) AS w, t AS records, CAST(t * w - w * (w + 1) / 2 AS BIGINT) AS at_most, CAST(t * (t - 1) / 2 AS BIGINT) AS all_pairs, round(1 - (t * w - w * (w + 1) / 2) / (t * (t - 1) / 2), 6) AS saved FROM t, w""")
+
+def _counted(w: int) -> str:
+    return f"SELECT {w} AS w, records, comparisons FROM ({scan_cte(most=w, reach=3 * w + 40)} SELECT count(*) AS records, CAST(sum(compared) AS BIGINT) AS comparisons FROM walk WHERE n >= 0 AND (SELECT fine FROM held))"
+
+
+@query("cost_compare", "SELECT CAST(w AS INTEGER) AS w, records, comparisons, CAST(records * (records - 1) / 2 AS BIGINT) AS all_pairs, round(1 - comparisons / (records * (records - 1) / 2), 6) AS saved FROM ("
+       + " UNION ALL ".join(map(_counted, _SIZES)) + ")")
 def cost_compare(spark, sf):
-    t = read_table(spark, sf, "documents", ["doc_id"]).agg(F.count(F.lit(1)).alias("records"))
-    d = t.select("records", F.explode(F.array(*map(F.lit, (2, 5, 10, 20, 50)))).alias("w"))
-    most, every = F.col("records") * F.col("w") - F.col("w") * (F.col("w") + 1) / 2, F.col("records") * (F.col("records") - 1) / 2
-    return d.select("w", "records", most.cast("long").alias("at_most"), every.cast("long").alias("all_pairs"), F.round(V.reduction(most, F.col("records")), 6).alias("saved"))
+    """Comparisons that scans with several queue sizes really made, against all pairs."""
+    ordered = prepared_and_ordered(views.bib_documents(spark, sf), CFG)
+    out = None
+    for w in _SIZES:
+        t = total_stats(queue_scan(ordered, QueueConfig(size=w)).stats).select(F.lit(w).alias("w"), "records", "comparisons")
+        out = t if out is None else out.unionByName(t)
+    every = F.col("records") * (F.col("records") - 1) / 2
+    return out.select("w", "records", "comparisons", every.cast("long").alias("all_pairs"), F.round(V.reduction(F.col("comparisons"), F.col("records")), 6).alias("saved"))
 
 
 @query("overlap_truth", f"WITH {S.TRUTH} SELECT id1, id2, round(jaccard, 6) AS jaccard FROM truth")
@@ -301,7 +380,7 @@ def overlap_truth(spark, sf):
 
 
 def truth_groups(spark, sf) -> DataFrame:
-    return E.group_pairs(V.overlap_truth(read_table(spark, sf, "documents", ["doc_id", "text"])))
+    return V.overlap_groups(read_table(spark, sf, "documents", ["doc_id", "text"]))
 
 
 @query("dup_groups", f"WITH RECURSIVE {S.TRUTH}, {S.GROUPS} SELECT record_id, group_id FROM groups")
@@ -382,16 +461,89 @@ def orders_latest(spark, sf):
     return best.select("o_custkey", "b.o_orderkey", "b.o_orderdate")
 
 
-@query("pipeline_records")
+def whole_texts(spark, sf):
+    """The last check before a document goes: its whole text overlaps with the other's by four fifths."""
+    docs = read_table(spark, sf, "documents", ["doc_id", "text"])
+    return lambda pairs: V.same_texts(pairs, docs)
+
+
+_CHECKED = f"""{scan_cte()}, {S.VERIFIED}, {Z.grouped('verified')},
+places AS (SELECT record_id, group_id, row_number() OVER (PARTITION BY group_id ORDER BY year DESC NULLS LAST, record_id) AS place FROM g_groups JOIN prep USING (record_id)),
+gone AS MATERIALIZED (SELECT a.record_id AS removed_id, b.record_id AS survivor_id FROM places a JOIN places b ON a.group_id = b.group_id AND b.place = 1 WHERE a.place > 1)"""
+
+
+@query("pipeline_records", f"{_CHECKED} SELECT record_id, title, year FROM prep WHERE record_id NOT IN (SELECT removed_id FROM gone)")
 def pipeline_records(spark, sf):
-    return run(views.bib_documents(spark, sf)).clean.select("record_id", "title", "year")
+    return run(views.bib_documents(spark, sf), CFG, whole_texts(spark, sf)).clean.select("record_id", "title", "year")
 
 
-@query("removed")
+@query("removed", f"{_CHECKED} SELECT removed_id, survivor_id FROM gone")
 def removed_records(spark, sf):
+    return run(views.bib_documents(spark, sf), CFG, whole_texts(spark, sf)).removed
+
+
+_QUEUED = f"{scan_cte()}, {Z.grouped('found')}"
+
+
+@query("queue_groups", f"{_QUEUED} SELECT record_id, group_id FROM g_groups")
+def queue_groups(spark, sf):
+    """Closure of the pairs that the queue found."""
+    return E.group_pairs(scan(spark, sf).pairs)
+
+
+@query("queue_group_lists", f"{_QUEUED} SELECT group_id, array_to_string(list_sort(list(record_id)), ',') AS members FROM g_groups GROUP BY group_id")
+def queue_group_lists(spark, sf):
+    return E.group_lists(E.group_pairs(scan(spark, sf).pairs)).select("group_id", F.array_join(F.transform("members", lambda x: x.cast("string")), ",").alias("members"))
+
+
+@query("queue_star_groups", f"""{scan_cte()}, joined AS MATERIALIZED (SELECT id2 AS record_id, arg_min(id1, (-score, id1)) AS group_id FROM found GROUP BY id2)
+SELECT record_id, group_id FROM joined UNION ALL SELECT DISTINCT group_id, group_id FROM joined WHERE group_id NOT IN (SELECT record_id FROM joined)""")
+def queue_star_groups(spark, sf):
+    return E.group_pairs(scan(spark, sf).pairs, "star")
+
+
+@query("queue_keep_max_year", f"""{_QUEUED}, places AS MATERIALIZED (SELECT record_id, group_id, row_number() OVER (PARTITION BY group_id ORDER BY year DESC NULLS LAST, record_id) AS place FROM g_groups JOIN prep USING (record_id))
+SELECT a.record_id AS removed_id, b.record_id AS survivor_id FROM places a JOIN places b ON a.group_id = b.group_id AND b.place = 1 WHERE a.place > 1""")
+def queue_keep_max_year(spark, sf):
+    """The method as published: of every group of found pairs the record of the greatest year stays."""
     return run(views.bib_documents(spark, sf)).removed
 
 
+def first_records(spark, sf, n: int = 860) -> DataFrame:
+    """As many records as the published experiment had: its size is what this workload repeats."""
+    return views.bib_documents(spark, sf).orderBy("record_id").limit(n)
+
+
+_FIRST = S.prep(f"SELECT * FROM ({S.BIB}) ORDER BY record_id LIMIT 860")
+
+
+@query("pipeline_860", f"""{scan_cte(_FIRST)}, {Z.grouped('found')}, places AS MATERIALIZED (SELECT record_id, group_id, row_number() OVER (PARTITION BY group_id ORDER BY year DESC NULLS LAST, record_id) AS place FROM g_groups JOIN prep USING (record_id))
+SELECT p.record_id, coalesce(group_id, p.record_id) AS group_id, coalesce(place, 1) = 1 AS kept FROM prep p LEFT JOIN places USING (record_id)""")
+def pipeline_860(spark, sf):
+    """The published experiment end to end at its size: every record with its group and whether it stays."""
+    records = staged(first_records(spark, sf), "first")
+    r = run(records)
+    gone = r.removed.select(F.col("removed_id").alias("record_id"), F.lit(False).alias("stays"))
+    out = records.select("record_id").join(r.groups, "record_id", "left").join(gone, "record_id", "left")
+    return out.select("record_id", F.coalesce("group_id", "record_id").alias("group_id"), F.coalesce("stays", F.lit(True)).alias("kept"))
+
+
+@query("stage_seconds")
+def stage_seconds(spark, sf):
+    """Seconds of each stage of the whole method."""
+    seconds = run(views.bib_documents(spark, sf), CFG, whole_texts(spark, sf)).seconds
+    return spark.createDataFrame([(k, float(v)) for k, v in seconds.items()], "stage string, seconds double")
+
+
+@query("keep_latest", """WITH r AS (SELECT o_orderkey, o_custkey, row_number() OVER (PARTITION BY o_custkey ORDER BY o_orderdate DESC NULLS LAST, o_orderkey) AS k FROM orders)
+SELECT a.o_orderkey AS removed_id, b.o_orderkey AS survivor_id FROM r a JOIN r b ON a.o_custkey = b.o_custkey AND b.k = 1 WHERE a.k > 1""")
+def keep_latest(spark, sf):
+    """Of a customer's orders the latest stays."""
+    o = read_table(spark, sf, "orders", ["o_custkey", "o_orderkey", "o_orderdate"])
+    groups = o.select(F.col("o_orderkey").alias("record_id"), F.col("o_custkey").alias("group_id"))
+    return E.removed(o.select(F.col("o_orderkey").alias("record_id"), "o_orderdate"), groups, "latest", recency="o_orderdate")
+
+
 @query("medoids")
 def medoids(spark, sf):
     groups = truth_groups(spark, sf).join(views.bib_documents(spark, sf).select("record_id", "title"), "record_id")
@@ -401,7 +553,10 @@ def medoids(spark, sf):
 # ---- baselines ---------------------------------------------------------------------------------
 
 
-@query("all_pairs_scan")
+_EVERY = f"WITH RECURSIVE {S.PREP}, {Z.matched(S.COMPARED, Z.score('mean'), 0.7, 'ge', 'x.record_id < y.record_id')}"
+
+
+@query("all_pairs_scan", f"{_EVERY} SELECT x.record_id AS id1, y.record_id AS id2, round(score, 6) AS score FROM match m JOIN r x ON x.seq = m.i JOIN r y ON y.seq = m.j")
 def all_pairs_scan(spark, sf):
     return B.all_pairs(staged(prep(spark, sf), "prep"), MatchConfig(), max_records=1_000_000, blocks=8).select("id1", "id2", six("score"))
 
@@ -414,17 +569,8 @@ def exact_dups(spark, sf):
 _NB = f"WITH {S.PREP}, p AS (SELECT x.record_id AS id1, y.record_id AS id2, x.title AS t1, y.title AS t2, x.sort_key AS k1, y.sort_key AS k2 FROM ranked x JOIN ranked y ON y.seq = x.seq + 1)"
 
 
-@query("edit_similarity", f"{_NB} SELECT id1, id2, CASE WHEN greatest(len(t1), len(t2)) > 0 THEN round(1 - levenshtein(t1, t2) / greatest(len(t1), len(t2)), 6) ELSE 1.0 END AS similarity FROM p WHERE t1 = strip_accents(t1) AND t2 = strip_accents(t2) AND {S.fold('t1')} = t1 AND {S.fold('t2')} = t2")
+@query("edit_similarity", f"{_NB} SELECT id1, id2, CASE WHEN greatest(len(t1), len(t2)) > 0 THEN round(1 - levenshtein({S.one_byte('t1')}, {S.one_byte('t2')}) / greatest(len(t1), len(t2)), 6) ELSE 1.0 END AS similarity FROM p")
 def edit_similarity(spark, sf):
-    """On titles in plain letters only, as its SQL, which counts edits in bytes; ``edit_similarity_all`` has every pair."""
-    from ..functions.text import fold
-
-    p = neighbours(spark, sf).where((fold(F.col("title1")) == F.col("title1")) & (fold(F.col("title2")) == F.col("title2")))
-    return p.select("id1", "id2", F.round(B.levenshtein_similarity(F.col("title1"), F.col("title2")), 6).alias("similarity"))
-
-
-@query("edit_similarity_all")
-def edit_similarity_all(spark, sf):
     """Every pair of neighbours, edits and lengths counted in characters."""
     return neighbours(spark, sf).select("id1", "id2", F.round(B.levenshtein_similarity(F.col("title1"), F.col("title2")), 6).alias("similarity"))
 
@@ -452,7 +598,7 @@ def window_candidates(spark, sf):
     return B.window_candidates(ordered(spark, sf), 10).select("id1", "id2")
 
 
-@query("window_pairs")
+@query("window_pairs", f"WITH RECURSIVE {S.PREP}, {Z.matched(S.COMPARED, Z.score('mean'), 0.7, 'ge', 'x.seq < y.seq AND y.seq - x.seq < 10')} SELECT x.record_id AS id1, y.record_id AS id2, round(score, 6) AS score FROM match m JOIN r x ON x.seq = m.i JOIN r y ON y.seq = m.j")
 def window_pairs(spark, sf):
     return B.window_pairs(ordered(spark, sf), 10).select("id1", "id2", six("score"))
 
@@ -462,7 +608,7 @@ def block_candidates(spark, sf):
     return B.block_candidates(prep(spark, sf)).select("id1", "id2")
 
 
-@query("block_pairs")
+@query("block_pairs", f"WITH RECURSIVE {S.PREP}, {Z.matched(S.COMPARED, Z.score('mean'), 0.7, 'ge', 'x.key = y.key AND x.record_id < y.record_id')} SELECT x.record_id AS id1, y.record_id AS id2, round(score, 6) AS score FROM match m JOIN r x ON x.seq = m.i JOIN r y ON y.seq = m.j")
 def block_pairs(spark, sf):
     return B.block_pairs(prep(spark, sf)).select("id1", "id2", six("score"))
 
@@ -501,7 +647,9 @@ def completeness_window(spark, sf):
     return V.completeness(B.window_candidates(ordered(spark, sf), 10), V.overlap_truth(read_table(spark, sf, "documents", ["doc_id", "text"])))
 
 
-@query("completeness_queue")
+@query("completeness_queue", f"""WITH brute AS MATERIALIZED ({_EVERY} SELECT least(x.record_id, y.record_id) AS id1, greatest(x.record_id, y.record_id) AS id2 FROM match m JOIN r x ON x.seq = m.i JOIN r y ON y.seq = m.j),
+f AS MATERIALIZED (SELECT DISTINCT least(id1, id2) AS id1, greatest(id1, id2) AS id2, 1 AS hit FROM ({scan_cte()} SELECT id1, id2 FROM found)),
+m AS (SELECT count(hit) AS found, count(*) AS brute FROM brute LEFT JOIN f USING (id1, id2)) SELECT found, brute, round(found / nullif(brute, 0), 6) AS completeness FROM m""")
 def completeness_queue(spark, sf):
     p = staged(prep(spark, sf), "prep")
     return V.completeness(scan(spark, sf).pairs, B.all_pairs(p, MatchConfig(), max_records=1_000_000))
@@ -516,26 +664,38 @@ def sweep_threshold(spark, sf):
     return V.sweep(views.bib_documents(spark, sf), truth_groups(spark, sf), sweep_settings((0.3, 0.4, 0.5, 0.6, 0.7, 0.8, 0.9), V.with_threshold))
 
 
-@query("sweep_queue")
+def _swept(w: int) -> str:
+    return f"""SELECT '{w}' AS setting, 'pair' AS unit, * FROM ({scan_cte(most=w, reach=3 * w + 40)}, {Z.grouped('found')}, {S.TRUTH}, {Z.grouped('truth', 't')},
+ p AS MATERIALIZED (SELECT x.record_id AS id1, y.record_id AS id2 FROM g_groups x JOIN g_groups y ON x.group_id = y.group_id AND x.record_id < y.record_id),
+ t AS MATERIALIZED (SELECT x.record_id AS id1, y.record_id AS id2 FROM t_groups x JOIN t_groups y ON x.group_id = y.group_id AND x.record_id < y.record_id),
+ m AS (SELECT (SELECT count(*) FROM p) AS identified, (SELECT count(*) FROM p JOIN t USING (id1, id2)) AS correct, (SELECT count(*) FROM t) AS actual)
+ SELECT identified, correct, actual, {_RATES}, (SELECT CAST(sum(compared) AS BIGINT) FROM walk) AS comparisons, (SELECT count(*) FROM found) AS hits FROM m)"""
+
+
+@query("sweep_queue", " UNION ALL ".join(map(_swept, _SIZES)))
 def sweep_queue(spark, sf):
     return V.sweep(views.bib_documents(spark, sf), truth_groups(spark, sf), sweep_settings((2, 5, 10, 20, 50), V.with_queue))
 
 
 def dirty_truth(spark, sf) -> tuple[DataFrame, DataFrame]:
-    dirty = staged(make_dirty(views.bib_documents(spark, sf).dropDuplicates(["title", "proceeding", "year"])), "dirty")
+    same = ["title", "proceeding", "year"]
+    records = views.bib_documents(spark, sf)
+    firsts = records.groupBy(*same).agg(F.min("record_id").alias("record_id")).select("record_id")  # the least id, so reruns agree
+    dirty = staged(make_dirty(records.join(firsts, "record_id", "left_semi")), "dirty")
     return dirty, dirty.select("record_id", F.col("true_group").alias("group_id"))
 
 
 @query("sweep_threshold_dirty")
 def sweep_threshold_dirty(spark, sf):
     dirty, truth = dirty_truth(spark, sf)
-    return V.sweep(dirty, truth, sweep_settings((0.5, 0.6, 0.7, 0.8, 0.9), V.with_threshold))
+    return V.sweep(dirty, truth, sweep_settings((0.3, 0.4, 0.5, 0.6, 0.7, 0.8, 0.9), V.with_threshold))
 
 
 @query("ablation")
 def ablation(spark, sf):
     dirty, truth = dirty_truth(spark, sf)
-    settings = [("full", CFG), ("raw_names", replace(CFG, names=None)), ("no_sort", replace(CFG, order="id")), ("no_prune", replace(CFG, match=MatchConfig(prune=False))), ("star", replace(CFG, grouping="star"))]
+    keys = {"title_key": KeySpec((Part("title", "prefix", 6),)), "year_key": KeySpec((Part("year", "year2"),)), "one_author_key": KeySpec((Part("authors", "author", 3, 1), Part("year", "year2")))}
+    settings = [("full", CFG), *((k, replace(CFG, key=v)) for k, v in keys.items()), ("raw_names", replace(CFG, names=None)), ("no_sort", replace(CFG, order="id")), ("no_prune", replace(CFG, match=MatchConfig(prune=False))), ("star", replace(CFG, grouping="star"))]
     return V.sweep(dirty, truth, settings)
 
 

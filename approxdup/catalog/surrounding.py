@@ -12,7 +12,7 @@ from ..functions import columns as C
 from ..operators import evaluate as V
 from ..operators.baselines import window_candidates
 from ..operators.criteria import similar
-from ..runtime import shared_folder
+from ..runtime import default_partitions, shared_folder
 from ..sources import views, xml
 from ..sources.dirty import DirtySource
 from ..sources.tables import map_columns, read_any, read_table, write_clean, write_pairs
@@ -334,13 +334,15 @@ query("hash_seeds")(lambda spark, sf: docs(spark, sf).select("doc_id", F.xxhash6
 
 @query("map_arrow")
 def map_arrow(spark, sf):
-    import pyarrow as pa
-
-    def lengths(batches):
-        for b in batches:
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([len(t or "") for t in b.column(1).to_pylist()])], ["record_id", "n"])
+    """The scan operator as it stands, with the block of the key's first letters as chunk: a block is a stream of batches, never held whole."""
+    from ..config import MatchConfig, QueueConfig
+    from ..operators.scan import OUT, scan_chunks
 
-    return prep(spark, sf).select("record_id", "title").mapInArrow(lengths, "record_id long, n long")
+    block = F.coalesce(F.conv(F.hex(F.substring("sort_key", 1, 3)), 16, 10).cast("int"), F.lit(0))  # three ASCII letters as a number
+    rows = ordered(spark, sf).select(block.alias("chunk_id"), "seq", "record_id", F.col("sort_key").alias("key"), F.col("author_text").alias("author"), "title", "proceeding", "year",
+                                     F.lit(None).cast("long").alias("cluster_id"), F.lit(False).alias("warm"), F.lit(None).cast("string").alias("header"))
+    dealt = rows.repartition(default_partitions(spark), "chunk_id").sortWithinPartitions("chunk_id", "seq")
+    return dealt.mapInArrow(scan_chunks(QueueConfig(), MatchConfig()), OUT).where("kind = 'pair'").select("id1", "id2", F.round("score", 6).alias("score"))
 
 
 @query("grouped_blocks")

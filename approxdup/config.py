@@ -23,12 +23,15 @@ class MatchConfig:
     """For ``single``: the criterion that decides."""
     empty: str = "zero"
     """An empty side: ``zero``, ``skip`` (left out of the rule) or ``both_one``."""
+    authors: str = "joined"
+    """``joined``: author lists are compared as one string; ``best_pairing``: each author of the shorter
+    list with the one most like them in the other, on average."""
     scoring: Scoring = Scoring()
     prune: bool = True
     """Leave a pair as soon as upper bounds rule it out; never changes a result."""
 
     def __post_init__(self) -> None:
-        if self.threshold_op not in ("ge", "gt") or self.rule not in ("mean", "all", "any", "weighted", "single") or self.empty not in ("zero", "skip", "both_one"):
+        if self.threshold_op not in ("ge", "gt") or self.rule not in ("mean", "all", "any", "weighted", "single") or self.empty not in ("zero", "skip", "both_one") or self.authors not in ("joined", "best_pairing"):
             raise ValueError("unknown matching option")
 
 

@@ -32,6 +32,31 @@ def similar_column(a: Column, b: Column, cfg: MatchConfig = MatchConfig()) -> Co
     return run(a, b)
 
 
+def best_pairing(a: Sequence[str], b: Sequence[str], cfg: MatchConfig) -> np.ndarray:
+    """Similarity of author lists (", " between authors): the mean over the shorter list of each author's best partner.
+
+    Of lists of one length the first counts as the shorter; an empty side is treated as in any field.
+    """
+    lists = [(u.split(", "), v.split(", ")) if u and v else ([], []) for u, v in zip(a, b, strict=True)]
+    sides = [(x, y) if len(x) <= len(y) else (y, x) for x, y in lists]
+    u = [p for x, y in sides for p in x for _ in y]
+    v = [q for x, y in sides for _ in x for q in y]
+    flat = similarity(score_pairs(u, v, cfg.scoring), u, v, cfg.scoring.match, cfg.empty)
+    out = similarity(np.zeros(len(a)), a, b, cfg.scoring.match, cfg.empty)
+    at = 0
+    for i, (x, y) in enumerate(sides):
+        if x:
+            out[i] = flat[at : at + len(x) * len(y)].reshape(len(x), len(y)).max(1).mean()
+            at += len(x) * len(y)
+    return out
+
+
+def _similar(name: str, x: Sequence[str], y: Sequence[str], cfg: MatchConfig) -> np.ndarray:
+    if name == "author" and cfg.authors == "best_pairing":
+        return best_pairing(x, y, cfg)
+    return similarity(score_pairs(x, y, cfg.scoring), x, y, cfg.scoring.match, cfg.empty)
+
+
 def field_similarities(pairs: DataFrame, cfg: MatchConfig = MatchConfig(), left: str = "1", right: str = "2") -> DataFrame:
     """``pairs`` with s_key, s_author, s_title, s_proceeding (one Arrow step for all four) and s_year.
 
@@ -43,7 +68,7 @@ def field_similarities(pairs: DataFrame, cfg: MatchConfig = MatchConfig(), left:
         out = {}
         for name, u, v in zip(FIELDS, (k1, a1, t1, p1), (k2, a2, t2, p2), strict=True):
             x, y = u.fillna("").tolist(), v.fillna("").tolist()
-            out[f"s_{name}"] = similarity(score_pairs(x, y, cfg.scoring), x, y, cfg.scoring.match, cfg.empty)
+            out[f"s_{name}"] = _similar(name, x, y, cfg)
         return pd.DataFrame(out)
 
     s = run(*[F.col(f + side) for f in FIELDS for side in (left, right)])
@@ -139,9 +164,6 @@ class Matcher:
         self.bounded = cfg.prune and s.subst is None and s.match > 0 >= s.mismatch and s.gap >= 0 and cfg.empty != "skip"
         self.weights = np.array([cfg.weights.get(c, 0.0) for c in CRITERIA])
 
-    def _align(self, a: list[str], b: list[str]) -> np.ndarray:
-        return similarity(score_pairs(a, b, self.cfg.scoring), a, b, self.cfg.scoring.match, self.cfg.empty)
-
     def _may_match(self, sims: np.ndarray) -> np.ndarray:
         """Which rows of upper bounds leave a way to the threshold."""
         rule = self.cfg.rule
@@ -171,11 +193,12 @@ class Matcher:
         aligned, cells = np.zeros(len(pairs), np.int64), np.zeros(len(pairs), np.int64)
         live = np.flatnonzero(self._may_match(sims)) if self.bounded else np.arange(len(pairs))
         for f in ALIGNED:
-            if self.bounded and f != ALIGNED[0]:
+            # shared symbols bound an alignment of whole strings, not a pairing of their parts
+            if self.bounded and f != ALIGNED[0] and not (FIELDS[f] == "author" and self.cfg.authors == "best_pairing"):
                 sims[live, f] = [self._bound(*pairs[i], f) for i in live.tolist()]
                 live = live[self._may_match(sims[live])]
             a, b = [pairs[i][0].fields[f] for i in live.tolist()], [pairs[i][1].fields[f] for i in live.tolist()]
-            sims[live, f] = self._align(a, b)
+            sims[live, f] = _similar(FIELDS[f], a, b, self.cfg)
             aligned[live] += 1
             cells[live] += np.array([len(u) * len(v) for u, v in zip(a, b, strict=True)], np.int64)
             if self.bounded:

@@ -5,7 +5,7 @@ from __future__ import annotations
 from collections.abc import Sequence
 from dataclasses import replace
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..config import PipelineConfig
@@ -52,27 +52,70 @@ def evaluate(predicted: DataFrame, truth: DataFrame, unit: str = "pair") -> Data
     return n.select(F.lit(unit).alias("unit"), "identified", "correct", "actual", *measures(F.col("identified"), F.col("correct"), F.col("actual")))
 
 
-def overlap_truth(docs: DataFrame, n: int = 5, least: float = 0.5) -> DataFrame:
+def shingle_sets(docs: DataFrame, n: int = 5) -> DataFrame:
+    """(doc_id, g): the different word n-grams of whole texts as sorted 64-bit hashes.
+
+    A text of fewer words is one gram as a whole; texts without words, null ones too, share the empty one.
+    """
+    words = F.regexp_extract_all(F.lower(F.coalesce("text", F.lit(""))), F.lit(LETTERS), F.lit(0))
+    grams = F.transform(F.sequence(F.lit(1), F.greatest(F.size("w") - (n - 1), F.lit(1))), lambda i: F.xxhash64(F.slice("w", i, F.lit(n))))
+    return docs.select("doc_id", words.alias("w")).select("doc_id", F.array_sort(F.array_distinct(grams)).alias("g"))
+
+
+def _jaccard(a: str, b: str) -> Column:
+    shared = F.size(F.array_intersect(a, b))
+    return shared / (F.size(a) + F.size(b) - shared)
+
+
+def same_texts(pairs: DataFrame, docs: DataFrame, least: float = 0.8, n: int = 5) -> DataFrame:
+    """Those ``pairs`` (id1, id2, ...) of documents whose whole texts overlap by ``least`` in word n-grams."""
+    ids = pairs.select(F.explode(F.array("id1", "id2")).alias("doc_id")).distinct()
+    sets = staged(shingle_sets(docs.select("doc_id", "text").join(ids, "doc_id", "left_semi"), n), "texts")
+    x, y = (sets.select(F.col("doc_id").alias(f"id{k}"), F.col("g").alias(f"__g{k}")) for k in (1, 2))
+    return pairs.join(x, "id1").join(y, "id2").where(_jaccard("__g1", "__g2") >= least).drop("__g1", "__g2")
+
+
+def overlap_sets(docs: DataFrame, n: int = 5, least: float = 0.8) -> tuple[DataFrame, DataFrame]:
+    """(rep1, rep2, jaccard) of different shingle sets that overlap by ``least``, and (doc_id, rep): whose set is whose.
+
+    Documents with equal sets are one row under their least id.  Two sets can overlap that much only if
+    they share one of their rarest ``size - ceil(least * size) + 1`` shingles and are of like sizes, so
+    only those are joined; the candidates are then compared whole.
+    """
+    keyed = shingle_sets(docs, n).select("doc_id", "g", F.xxhash64("g").alias("k1"), F.xxhash64(F.lit(1), "g").alias("k2"))
+    keyed = staged(keyed, "shingles")
+    sets = staged(keyed.groupBy("k1", "k2").agg(F.min("doc_id").alias("rep"), F.first("g").alias("g")), "sets")
+    members = keyed.select("doc_id", "k1", "k2").join(sets.select("k1", "k2", "rep"), ["k1", "k2"]).select("doc_id", "rep")
+    flat = sets.select("rep", F.size("g").alias("n"), F.explode("g").alias("s"))
+    often = flat.groupBy("s").agg(F.count(F.lit(1)).alias("c"))
+    rank = F.row_number().over(Window.partitionBy("rep").orderBy("c", "s"))  # one document's shingles
+    rare = flat.join(often, "s").withColumn("k", rank).where(F.col("k") <= F.col("n") - F.ceil(F.col("n") * least) + 1)
+    rare = staged(rare.select("rep", "n", "s"), "rare")
+    like = F.least("a.n", "b.n") >= F.greatest("a.n", "b.n") * least
+    met = rare.alias("a").join(rare.alias("b"), (F.col("a.s") == F.col("b.s")) & (F.col("a.rep") < F.col("b.rep")) & like)
+    met = met.select(F.col("a.rep").alias("rep1"), F.col("b.rep").alias("rep2")).distinct()
+    x, y = (sets.select(F.col("rep").alias(f"rep{k}"), F.col("g").alias(f"g{k}")) for k in (1, 2))
+    near = met.join(x, "rep1").join(y, "rep2").select("rep1", "rep2", _jaccard("g1", "g2").alias("jaccard")).where(F.col("jaccard") >= least)
+    return staged(near, "near"), staged(members, "members")
+
+
+def overlap_groups(docs: DataFrame, n: int = 5, least: float = 0.8) -> DataFrame:
+    """(record_id, group_id): closure of the overlap, without pairing the members of equal sets."""
+    near, members = overlap_sets(docs, n, least)
+    own = members.where("doc_id <> rep").select(F.col("rep").alias("id1"), F.col("doc_id").alias("id2"))
+    return group_pairs(near.select(F.col("rep1").alias("id1"), F.col("rep2").alias("id2")).unionByName(own))
+
+
+def overlap_truth(docs: DataFrame, n: int = 5, least: float = 0.8) -> DataFrame:
     """(id1, id2, jaccard) of documents whose word n-grams overlap by at least ``least`` (Jaccard).
 
-    Shingles carry the size of their set, so one grouped count decides.  Documents with equal shingle
-    sets are one row with its members, which are paired at the end only.
+    Every pair is written out, which is what pair-wise measures count: a yardstick for small inputs.
     """
-    words = F.regexp_extract_all(F.lower("text"), F.lit(LETTERS), F.lit(0))
-    grams = F.transform(F.sequence(F.lit(1), F.greatest(F.size("w") - (n - 1), F.lit(1))), lambda i: F.array_join(F.slice("w", i, n), " "))
-    sets = docs.select("doc_id", words.alias("w")).where(F.size("w") >= n).select("doc_id", F.array_sort(F.array_distinct(grams)).alias("g"))
-    sets = sets.groupBy(F.sha2(F.array_join("g", "|"), 256).alias("h")).agg(F.first("g").alias("g"), F.array_sort(F.collect_list("doc_id")).alias("ids"))
-    sets = staged(sets, "shingles")
-    flat = sets.select("h", F.size("g").alias("n"), F.explode("g").alias("s"))
-    a, b = flat.alias("a"), flat.alias("b")
-    shared = a.join(b, (F.col("a.s") == F.col("b.s")) & (F.col("a.h") < F.col("b.h"))).groupBy(F.col("a.h").alias("h1"), F.col("b.h").alias("h2"), F.col("a.n").alias("n1"), F.col("b.n").alias("n2")).agg(F.count(F.lit(1)).alias("c"))
-    near = shared.select("h1", "h2", (F.col("c") / (F.col("n1") + F.col("n2") - F.col("c"))).alias("jaccard")).where(F.col("jaccard") >= least)
-    names = sets.select("h", "ids")
-    across = near.join(names.select(F.col("h").alias("h1"), F.col("ids").alias("x")), "h1").join(names.select(F.col("h").alias("h2"), F.col("ids").alias("y")), "h2")
-    across = across.select(F.explode("x").alias("a"), "y", "jaccard").select("a", F.explode("y").alias("b"), "jaccard")
-    within = names.where(F.size("ids") > 1).select(F.explode("ids").alias("a"), "ids").select("a", F.explode("ids").alias("b"), F.lit(1.0).alias("jaccard")).where("a < b")
-    pairs = across.unionByName(within)
-    return pairs.select(F.least("a", "b").alias("id1"), F.greatest("a", "b").alias("id2"), "jaccard")
+    near, members = overlap_sets(docs, n, least)
+    m = lambda k: members.select(F.col("rep").alias(f"rep{k}"), F.col("doc_id").alias("ab"[k - 1]))
+    across = near.join(m(1), "rep1").join(m(2), "rep2").select("a", "b", "jaccard")
+    within = m(1).join(m(2), F.col("rep1") == F.col("rep2")).where("a < b").select("a", "b", F.lit(1.0).alias("jaccard"))
+    return across.unionByName(within).select(F.least("a", "b").alias("id1"), F.greatest("a", "b").alias("id2"), "jaccard")
 
 
 def sweep(records: DataFrame, truth_groups: DataFrame, settings: Sequence[tuple[str, PipelineConfig]], unit: str = "pair") -> DataFrame:

@@ -50,6 +50,7 @@ class QueueScan:
         self.cfg, self.matcher = queue_cfg, Matcher(match_cfg)
         self.queue: list[Entry] = []
         self.judged: dict[tuple[int, int], tuple] = {}
+        self.held: list[Record] = []
         self.stats = dict.fromkeys(STATS, 0)
 
     def expect(self, coming: list[Record]) -> None:
@@ -59,16 +60,16 @@ class QueueScan:
         the queue does ask for and that are not among these are judged when asked for.
         """
         before = sorted((m for e in self.queue for m in e.members), key=lambda m: m.seq)
-        line = [*before, *coming]
+        self.held = line = [*before, *coming]
         pairs = [(r, o) for i, r in enumerate(coming, len(before)) for o in line[max(0, i - self.cfg.most) : i]]
-        self.judged = {(r.seq, o.seq): got for (r, o), got in zip(pairs, self.matcher.judge(pairs), strict=True)}
+        # by object: ``held`` keeps all of them until the next call
+        self.judged = {(id(r), id(o)): got for (r, o), got in zip(pairs, self.matcher.judge(pairs), strict=True)}
 
     def _judge(self, r: Record, others: list[Record]) -> list[tuple[float, list[float]] | None]:
-        fresh = [o for o in others if (r.seq, o.seq) not in self.judged]
-        new = dict(zip((o.seq for o in fresh), self.matcher.judge([(r, o) for o in fresh]), strict=True))
+        new = iter(self.matcher.judge([(r, o) for o in others if (id(r), id(o)) not in self.judged]))
         out = []
         for o in others:
-            got, aligned, cells = self.judged.get((r.seq, o.seq)) or new[o.seq]
+            got, aligned, cells = self.judged.get((id(r), id(o))) or next(new)
             self.stats["field_alignments"] += aligned
             self.stats["dp_cells"] += cells
             out.append(got)

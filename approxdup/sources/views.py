@@ -39,6 +39,7 @@ def _bib(docs: DataFrame, words: Column) -> DataFrame:
 
 
 def bib_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """First and last words of documents as bibliographic fields; what is found on them is verified on whole texts."""
     return _bib(read_table(spark, sf_dir, "documents", ["doc_id", "text", "source", "n_chars"]), _words(F.col("text")))
 
 
@@ -83,9 +84,10 @@ def customer_records(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def turn_records(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A turn's whole text is its title."""
     t = read_table(spark, sf_dir, "conversations", ["conv_id", "turn", "role", "text"])
     return t.select((F.col("conv_id") * 1000 + F.col("turn")).alias("record_id"), F.concat_ws("/", F.col("conv_id").cast("string"), F.col("turn").cast("string")).alias("src_key"),
-                    F.array(_join(_words(F.col("text")), 1, 2)).alias("authors"), F.substring("text", 1, 80).alias("title"), F.col("role").alias("proceeding"), F.col("turn").cast("int").alias("year"),
+                    F.array(_join(_words(F.col("text")), 1, 2)).alias("authors"), F.col("text").alias("title"), F.col("role").alias("proceeding"), F.col("turn").cast("int").alias("year"),
                     F.concat(F.lit("conversations:"), F.col("conv_id").cast("string")).alias("payload_ref"))
 
 

@@ -6,7 +6,8 @@ import pytest
 import __spark_entry__ as entry_module
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-CHECKED = [n for n in entry_module.oracle_sql() if n.startswith(("view_", "key_", "make_", "pair_", "evaluate_", "keep_max", "star_", "op_as_of", "op_theta", "op_interval", "stream_tumbling", "redundancy"))]
+CHECKED = [n for n in entry_module.oracle_sql() if n.startswith(("view_", "key_", "make_", "pair_", "evaluate_", "keep_max", "star_", "op_as_of", "op_theta", "op_interval", "stream_tumbling", "redundancy",
+                                                                 "dup_pairs", "scan_cluster", "scan_promote", "scan_first", "scan_stats", "removed", "pipeline_records", "align_", "score_"))]
 
 
 def plain(v):
@@ -45,7 +46,8 @@ def test_entry(spark):
 def test_state_of_a_block_goes_on_between_batches(spark, sf):
     stream = {(r["id1"], r["id2"]) for r in entry_module.queries()["stream_queue"](spark, sf).collect()}
     batch = {(r["id1"], r["id2"]) for r in entry_module.queries()["op_grouped_blocks"](spark, sf).collect()}
-    assert stream == batch
+    arrow = {(r["id1"], r["id2"]) for r in entry_module.queries()["op_map_arrow"](spark, sf).collect()}
+    assert stream == batch == arrow
 
 
 def edits(a, b):
@@ -61,7 +63,6 @@ def test_edit_similarity_of_all_neighbours(spark, sf):
     from approxdup.catalog.core import neighbours
 
     want = [(r["id1"], r["id2"], 1 - edits(r["title1"], r["title2"]) / n if (n := max(len(r["title1"]), len(r["title2"]))) else 1.0) for r in neighbours(spark, sf).collect()]
-    got = {(r["id1"], r["id2"]): r["similarity"] for r in entry_module.queries()["edit_similarity_all"](spark, sf).collect()}
-    plain_only = {(r["id1"], r["id2"]): r["similarity"] for r in entry_module.queries()["edit_similarity"](spark, sf).collect()}
-    assert len(got) == len(want) == spark.read.parquet(f"{sf}/documents.parquet").count() - 1 > len(plain_only)
-    assert all(abs(got[a, b] - x) < 1e-6 for a, b, x in want) and plain_only.items() <= got.items()
+    got = {(r["id1"], r["id2"]): r["similarity"] for r in entry_module.queries()["edit_similarity"](spark, sf).collect()}
+    assert len(got) == len(want) == spark.read.parquet(f"{sf}/documents.parquet").count() - 1
+    assert all(abs(got[a, b] - x) < 1e-6 for a, b, x in want)

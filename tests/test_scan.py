@@ -1,12 +1,14 @@
 import itertools
 import random
+import re
 from dataclasses import replace
 
 import pytest
 
 from approxdup.config import MatchConfig, PipelineConfig, QueueConfig
 from approxdup.functions.kernels import score_pairs, similarity
-from approxdup.operators.criteria import Matcher, Record, rule_score
+from approxdup.operators.criteria import Matcher, Record, best_pairing, rule_score
+from approxdup.operators.evaluate import overlap_groups, overlap_truth, same_texts
 from approxdup.operators.order import order_records
 from approxdup.operators.scan import QueueScan, queue_scan, total_stats
 from approxdup.plans.pipeline import prepared_and_ordered, run
@@ -94,6 +96,54 @@ def test_pruning_changes_nothing(m):
         assert got[0] == got[1]
 
 
+def test_best_pairing_against_every_pairing():
+    m = MatchConfig(authors="best_pairing")
+    one = lambda u, v: float(similarity(score_pairs([u], [v]), [u], [v])[0])
+    for a, b in [("A. Bell, C. Dodd", "C. Dodd, A. Bel"), ("A. Bell", "C. Dodd, A. Bell, E. F"), ("", "A. B"), ("", ""), ("X, Y, Z", "X")]:
+        x, y = a.split(", "), b.split(", ")
+        x, y = (x, y) if len(x) <= len(y) else (y, x)
+        want = sum(max(one(u, v) for v in y) for u in x) / len(x) if a and b else 0.0
+        assert best_pairing([a], [b], m)[0] == pytest.approx(want)
+    r = [Record(i, i, ("k", a, "title", "p"), 1990) for i, a in enumerate(["A. Bell, C. Dodd", "C. Dodd, A. Bell"])]
+    assert Matcher(m).against(r[0], r[1:])[0][1][1] == 1.0 > Matcher(MatchConfig()).against(r[0], r[1:])[0][1][1]
+
+
+def test_judging_ahead_changes_nothing():
+    records, q, m = made(), QueueConfig(size=4), MatchConfig(threshold=0.6)
+    plain, ahead = QueueScan(q, m), QueueScan(q, m)
+    want = [[(o.id, s) for o, s, _ in plain.feed(r)] for r in records]
+    got = []
+    for i in range(0, len(records), 17):
+        ahead.expect(records[i : i + 17])
+        got += [[(o.id, s) for o, s, _ in ahead.feed(r)] for r in records[i : i + 17]]
+    assert got == want and plain.stats == ahead.stats
+
+
+def test_whole_texts_decide_before_a_document_goes(spark):
+    same = "one two three four five six seven eight nine ten"
+    docs = [(1, same), (2, same), (3, same + " but this one goes on with words that no other has at all"), (4, None), (5, ""), (6, "a b"), (7, "a b")]
+    d = spark.createDataFrame(docs, "doc_id long, text string")
+    pairs = spark.createDataFrame([(1, 2), (1, 3), (4, 5), (5, 6), (6, 7)], "id1 long, id2 long")
+    assert sorted(map(tuple, same_texts(pairs, d).select("id1", "id2").collect())) == [(1, 2), (4, 5), (6, 7)]
+
+
+def test_overlap_against_all_pairs(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text")
+    def grams(t):
+        w = re.findall(r"[^\W\d_]+", (t or "").lower())
+        return {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))}
+    g = {r["doc_id"]: grams(r["text"]) for r in docs.collect()}
+    want = {(a, b) for a in g for b in g if a < b and len(g[a] & g[b]) / len(g[a] | g[b]) >= 0.8}
+    assert {(r["id1"], r["id2"]) for r in overlap_truth(docs).collect()} == want
+    ids = sorted(g)
+    label = {i: i for i in ids}
+    for a, b in sorted(want):
+        x, y = label[a], label[b]
+        label = {i: min(x, y) if v in (x, y) else v for i, v in label.items()}
+    grouped = {i: v for i, v in label.items() if sum(w == v for w in label.values()) > 1}
+    assert {r["record_id"]: r["group_id"] for r in overlap_groups(docs).collect()} == grouped
+
+
 def test_bad_options():
     with pytest.raises(ValueError):
         QueueConfig(size=0)
