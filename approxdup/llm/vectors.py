@@ -27,7 +27,9 @@ class IndexSpec:
     recall: float = 0.99
     """Aim for pairs just at the threshold, the hardest ones."""
     sample: int = 20_000
-    """Vectors that the codebooks are fitted on (a bounded sample); all vectors are indexed."""
+    """Vectors that the codebooks are fitted on, at least (a bounded sample by hash); all vectors are indexed."""
+    most_sample: int = 200_000
+    """The sample grows with the root of the number of vectors, so that cells keep their size, up to this."""
     cell_members: int = 12
     part_members: int = 20_000
     rounds: int = 8
@@ -67,7 +69,7 @@ class Grid:
 def _centres(x: np.ndarray, k: int, rounds: int) -> np.ndarray:
     c = x[np.linspace(0, len(x) - 1, k).astype(int)].copy()
     for _ in range(rounds):
-        near = np.argmin((c * c).sum(1) - 2.0 * (x @ c.T), 1)
+        near = np.concatenate([np.argmin((c * c).sum(1) - 2.0 * (x[i : i + 2048] @ c.T), 1) for i in range(0, len(x), 2048)])
         n = np.bincount(near, minlength=k)
         s = np.stack([np.bincount(near, x[:, d], k) for d in range(x.shape[1])], 1) if x.shape[1] else np.zeros((k, 0))
         c = np.where(n[:, None] > 0, s / np.maximum(n, 1)[:, None], c)
@@ -80,6 +82,11 @@ def _unit(x: np.ndarray) -> np.ndarray:
     return x / np.sqrt((x * x).sum(1, keepdims=True))
 
 
+def sample_size(members: int, spec: IndexSpec) -> int:
+    """Eight vectors for each centre of a codebook that gives cells of ``cell_members``, within the bounds."""
+    return int(min(spec.most_sample, max(spec.sample, 8 * (members / spec.cell_members) ** 0.5)))
+
+
 def fit(sample: np.ndarray, members: int, spec: IndexSpec, offset: int) -> Grid:
     """Codebooks for vectors of one length, and how many cells a query visits."""
     x = _unit(sample)
@@ -107,8 +114,12 @@ _ROUTED = pa.schema([("part", pa.int64()), ("kind", pa.int32()), ("id", pa.int64
 ROUTED = "part long, kind int, id long, mult long, cell long, cells binary, vec binary"
 
 
-def _route(grids: dict[int, Grid], busy: dict[int, int], parts: int):
-    """Members to the part of their cell, queries to the parts of the cells they visit."""
+def _route(grids: dict[int, Grid], busy: dict[int, int], parts: int, spec: IndexSpec):
+    """Members to the part of their cell, queries to the parts of the cells they visit.
+
+    Cells with one centre of the first half lie together, up to a quarter of a part, since a query
+    visits many such: its vector travels once to each part.
+    """
 
     def part_of(cell: np.ndarray, block: np.ndarray) -> np.ndarray:
         with np.errstate(over="ignore"):
@@ -117,6 +128,13 @@ def _route(grids: dict[int, Grid], busy: dict[int, int], parts: int):
             x *= np.uint64(0xBF58476D1CE4E5B9)
         return ((x >> np.uint64(33)) % np.uint64(parts)).astype(np.int64)
 
+    together = max(1, spec.part_members // (4 * spec.cell_members))
+
+    def group_of(grid: Grid, cell: np.ndarray) -> np.ndarray:
+        k = len(grid.halves[1])
+        first, second = np.divmod(cell - grid.offset, k)
+        return grid.offset + first * -(-k // together) + second // together
+
     def run(rows: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in rows:
             for at in range(0, whole.num_rows, 512):
@@ -134,13 +152,13 @@ def _route(grids: dict[int, Grid], busy: dict[int, int], parts: int):
                         home = int(cells[0])
                         blocks = busy.get(home, 1)
                         mine = np.array([me % blocks])
-                        out.append((int(part_of(cells[:1], mine)[0]), 0, me, n, home, cells.tobytes(), vec))
+                        out.append((int(part_of(group_of(grids[d], cells[:1]), mine)[0]), 0, me, n, home, cells.tobytes(), vec))
                         if busy and (many := [c for c in cells.tolist() if c in busy]):
                             all_cells = np.concatenate([cells, *[np.full(busy[c] - 1, c) for c in many]])
                             block = np.concatenate([np.zeros(len(cells), np.int64), *[np.arange(1, busy[c]) for c in many]])
                         else:
                             all_cells, block = cells, np.zeros(len(cells), np.int64)
-                        to = part_of(all_cells, block)
+                        to = part_of(group_of(grids[d], all_cells), block)
                         order = np.argsort(to, kind="stable")
                         to, all_cells = to[order], all_cells[order]
                         cut = np.flatnonzero(np.diff(to)) + 1
@@ -253,8 +271,9 @@ def near_vectors(rows: DataFrame, vec_id: str = "vec_id", embedding: str = "embe
     grids: dict[int, Grid] = {}
     offset = 0
     for d, n in sorted(sizes.items()):
-        share = min(1.0, spec.sample / n)
-        chosen = members.where((F.size("e") == d) & ((F.col("k1") / 2.0**64 + 0.5) <= share)).orderBy("k1", "k2").select("e").limit(2 * spec.sample)
+        size = sample_size(n, spec)
+        share = min(1.0, size / n)
+        chosen = members.where((F.size("e") == d) & ((F.col("k1") / 2.0**64 + 0.5) <= share)).orderBy("k1", "k2").select("e").limit(2 * size)
         found = chosen.toArrow()["e"].combine_chunks()  # in one order, so reruns fit the same grid
         sample = found.flatten().to_numpy(zero_copy_only=False).astype(np.float64).reshape(-1, d)
         grids[d] = fit(sample if len(sample) else np.ones((1, d)), n, spec, offset)
@@ -263,7 +282,7 @@ def near_vectors(rows: DataFrame, vec_id: str = "vec_id", embedding: str = "embe
     parts = max(default_partitions(spark), -(-total // spec.part_members))
     narrow = members.select("id", "mult", "e")
     busy = _busy(narrow, grids, spec)
-    routed = narrow.mapInArrow(_route(grids, busy, parts), ROUTED).repartition(parts, "part").sortWithinPartitions("part", "kind")
+    routed = narrow.mapInArrow(_route(grids, busy, parts, spec), ROUTED).repartition(parts, "part").sortWithinPartitions("part", "kind")
     met = staged(routed.mapInArrow(_meet(spec.cosine), MET), "met")
     gained = met.where("b is null").groupBy(F.col("a").alias("id")).agg(F.sum("n").alias("more"))
     comp = connected(met.where("b is not null").select("a", "b"))
