@@ -15,7 +15,7 @@ is checked against the keys it belongs to.
 from __future__ import annotations
 
 from collections.abc import Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import numpy as np
 import pyarrow as pa
@@ -36,6 +36,7 @@ BUCKETS = 41
 class LmSpec:
     order: int = 2
     batch_tokens: int = 1_500_000
+    """Tokens of a batch; up to four times as many where key ranges are so many that a range's share of a batch is small."""
     range_keys: int = 2_000_000
     em_rounds: int = 50
 
@@ -365,6 +366,9 @@ def train_and_score(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), fold.alias("r"), F.col(text).alias("text"))
     octets = docs.agg(F.sum(F.octet_length(text))).first()[0] or 0
     ranges = partitions_for(docs.sparkSession, octets / 8 * spec.order, spec.range_keys)
+    # rows exchanged are one for each batch and range that have keys in common, so never more than the
+    # different n-grams of the batches: in proportion to the input, with more keys a row in larger batches
+    spec = replace(spec, batch_tokens=min(max(spec.batch_tokens, 64 * ranges), 4 * spec.batch_tokens))
     asked = rows.mapInArrow(_ask(spec, ranges), ASK)
     counts = staged(asked.groupBy("p", "o").applyInArrow(_answer, ANSWER), "lm-counts")
     sums = counts.where("m = -1")
