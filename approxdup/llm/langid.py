@@ -14,7 +14,7 @@ from dataclasses import dataclass
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 UNKNOWN = "und"
@@ -30,7 +30,8 @@ class LangSpec:
     """Times an n-gram must occur in a language's sample."""
     rival: float = 0.25
     """Its relative frequency against that of the language where it is most frequent."""
-    most_grams: int = 400_000
+    grams_per_language: int = 100_000
+    """N-grams of a language at most, its most frequent first: what bounds the table and the driver."""
     hashes: int = 3
     rows_per_gram: int = 16
     step: int = 1 << 20
@@ -151,8 +152,10 @@ def train(docs: DataFrame, lang: str = "lang", doc_id: str = "doc_id", text: str
         rated = grams.withColumn("f", F.col("n") / size[F.col("l")])
         top = rated.groupBy("h").agg(F.max("f").alias("top"), F.collect_list(F.struct("l", "f", "n")).alias("of"))  # one entry a language
         own = top.select("h", "top", F.filter("of", lambda x: (x["n"] >= spec.least) & (x["f"] >= spec.rival * F.col("top"))).alias("of")).where(F.size("of") > 0)
-        own = own.orderBy(F.desc("top"), "h").limit(spec.most_grams)
-        kept = own.select("h", F.transform("of", lambda x: x["l"]).alias("ls")).collect()
+        flat = own.select("h", F.explode("of").alias("x")).select("h", "x.l", "x.f")
+        best = F.row_number().over(Window.partitionBy("l").orderBy(F.desc("f"), "h"))  # n-grams of a bounded sample
+        flat = flat.withColumn("place", best).where(F.col("place") <= spec.grams_per_language)
+        kept = flat.groupBy("h").agg(F.array_sort(F.collect_list("l")).alias("ls")).collect()
     per = np.zeros(len(names), np.int64)
     for r in kept:
         per[r["ls"]] += 1
@@ -174,7 +177,8 @@ def predict(docs: DataFrame, filters: Filters, text: str = "text") -> DataFrame:
     """``docs`` with ``lang_pred`` and ``score``; columns of those names are replaced.
 
     Texts that are null or have no letter are ``und`` with score 0.  Whole texts are read in pieces.
-    The table has a fixed size by ``most_grams`` and is broadcast to the workers.
+    Equal rows are told alike; an empty table gives an empty result.  The size of the
+    table is bounded by ``grams_per_language`` and the number of languages; it is broadcast to the workers.
     """
     held = docs.sparkSession.sparkContext.broadcast(filters)
 

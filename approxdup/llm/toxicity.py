@@ -231,7 +231,12 @@ class NeighbourModel:
 
 
 def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", spec: NeighbourSpec = NeighbourSpec()) -> NeighbourModel:
-    """Index of labelled examples over all their words; terms that point to label 1 weigh more (chi-squared and lift)."""
+    """Index of labelled examples over all their words; terms that point to label 1 weigh more (chi-squared and lift).
+
+    Null ids and labels other than 0 and 1 are left out; where an id has several labels the greatest
+    holds; null and wordless texts are examples without terms, which shape the base score alone.
+    Without labels every score is the base score.
+    """
     sample = labelled_sample(docs, labels, label, FOLDS, TEST_FOLD, spec.examples, rare_whole=True)
     size = {r["y"]: (r["n"], r["all"]) for r in sample.groupBy("y").agg(F.count(F.lit(1)).alias("n"), F.sum("times").alias("all")).collect()}
     (n1, all1), (n0, all0) = size.get(1, (0, 0.0)), size.get(0, (0, 0.0))
