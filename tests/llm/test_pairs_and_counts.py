@@ -96,6 +96,15 @@ def test_classes_without_own_id_stay_apart(spark, tmp_path):
     assert sorted(((r["doc_id"], r["text"]) for r in left), key=repr) == sorted(set(rows), key=repr)
 
 
+def test_hot_fingerprints_are_broadcast(spark, texts, monkeypatch):
+    d = spark.createDataFrame(texts[:40] + texts[:3] * 20, DOCS)
+    plain = sorted(map(tuple, simhash.near_duplicates(d).collect()), key=repr)
+    for hot, held in ((5, 1_000_000), (1, 1)):
+        monkeypatch.setattr(simhash, "HOT", hot)
+        monkeypatch.setattr(simhash, "MOST_HELD", held)
+        assert sorted(map(tuple, simhash.near_duplicates(d).collect()), key=repr) == plain
+
+
 # ---- vectors -----------------------------------------------------------------------------------
 
 
@@ -206,6 +215,35 @@ def test_spans_are_cut(spark, items):
     assert got == {1: "(Start) of it: and the end.", 2: "clean text.", 3: None}
 
 
+def test_spans_of_odd_rows(spark, items):
+    text = "(Start) of it: " + items[0][1] + " and the end."
+    rows = [(1, text, "a", "b"), (1, text, "a", "b"), (None, text, "c", None), (2, None, None, None), (3, "", "", "")]
+    d = spark.createDataFrame(rows, "doc_id long, text string, items string, k1 string")
+    b = spark.createDataFrame(items[:1], "item_id long, text string")
+    left = decontaminate.remove_spans(d, b)
+    assert left.columns == d.columns and sorted(map(tuple, left.collect()), key=repr) == sorted(((i, t if t != text else "(Start) of it: and the end.", x, y) for i, t, x, y in rows), key=repr)
+    assert decontaminate.remove_spans(d.limit(0), b).count() == 0
+    assert sorted(map(tuple, decontaminate.remove_spans(d, b.limit(0)).collect()), key=repr) == sorted(rows, key=repr)
+
+
+def test_copies_are_spread_where_hits_are_too_many_to_broadcast(spark, texts, items, monkeypatch):
+    d, b = spark.createDataFrame(texts, DOCS), spark.createDataFrame(items, "item_id long, text string")
+    few = sorted(map(tuple, decontaminate.judge(d, b).collect()), key=repr)
+    monkeypatch.setattr(decontaminate, "MOST_BYTES", 0)
+    assert sorted(map(tuple, decontaminate.judge(d, b).collect()), key=repr) == few
+
+
+@pytest.mark.parametrize("key", [decontaminate._key])
+def test_second_hash_does_not_follow_from_the_first(spark, key):
+    import xxhash as x
+
+    rows = spark.createDataFrame([(t,) for t in ("a", "some text", "", "É")], "text string").select("text", *key("text")).collect()
+    follows = lambda k1: x.xxh64_intdigest((1).to_bytes(4, "little"), k1 % 2**64) % 2**64
+    assert all(r["k2"] % 2**64 != follows(r["k1"]) for r in rows)
+    seed = x.xxh64_intdigest((1).to_bytes(4, "little"), 42)
+    assert rows[1]["k2"] % 2**64 == x.xxh64_intdigest(rows[1]["text"].encode(), seed)  # its own seed, over the text itself
+
+
 def test_decontamination_of_empty_tables(spark, texts, items):
     d, b = spark.createDataFrame(texts, DOCS), spark.createDataFrame(items, "item_id long, text string")
     assert decontaminate.judge(d.limit(0), b).count() == 0
@@ -240,6 +278,57 @@ def test_language_model_against_plain_counts(spark, texts, tmp_path):
     assert lm.train_and_score(d.limit(0)).count() == 0
 
 
+def test_scores_against_a_dictionary_model(spark, texts, tmp_path):
+    """Counts in dictionaries, EM over single tokens without bins, then the score of every text."""
+    spark.createDataFrame(texts, DOCS).write.parquet(str(tmp_path / "d"))
+    got = lm.train_and_score(spark.read.parquet(str(tmp_path / "d"))).collect()
+    fold = lambda i: zlib.crc32(str(i).encode()) % 7 if i is not None else 0
+    end = object()
+    tokens = [(i, [*re.findall(r"[^\x20\x09-\x0D]+", lowered(t)), end]) for i, t, *_ in texts]
+
+    def counted(folds):
+        one, two = Counter(), Counter()
+        for i, ws in tokens:
+            if fold(i) in folds:
+                one.update(ws)
+                two.update(zip([end, *ws], ws, strict=False))
+        return one, two
+
+    kept, whole = counted({0, 1, 4, 5, 6}), counted({0, 1, 3, 4, 5, 6})
+    v = len(whole[0])
+
+    def p1(w, one, lam):
+        return lam * one[w] / sum_of[id(one)] + (1 - lam) / (v + 1)
+
+    sum_of = {id(kept[0]): sum(kept[0].values()), id(whole[0]): sum(whole[0].values())}
+
+    def em(ratios):
+        lam, r = 0.5, np.array(ratios)
+        for _ in range(50):
+            lam = float((lam * r / (lam * r + 1 - lam)).mean())
+        return min(lam, 1 - 1e-6)
+
+    dev = [(h, w) for i, ws in tokens if fold(i) == 3 for h, w in zip([end, *ws], ws, strict=False)]
+    first = em([kept[0][w] / sum_of[id(kept[0])] * (v + 1) for _, w in dev])
+    by = {}
+    for h, w in dev:
+        if c := kept[0][h]:
+            by.setdefault(min(int(math.log2(c)) + 1, lm.BUCKETS - 1), []).append(kept[1][h, w] / c / p1(w, kept[0], first))
+    every = em([r for rs in by.values() for r in rs])
+    lams = {b: em(rs) for b, rs in by.items()}
+
+    def score(ws):
+        total = 0.0
+        for h, w in zip([end, *ws], ws, strict=False):
+            c = whole[0][h]
+            lam = lams.get(min(int(math.log2(c)) + 1, lm.BUCKETS - 1), every) if c else 0.0
+            total += math.log10((lam * whole[1][h, w] / c if c else 0.0) + (1 - lam) * p1(w, whole[0], first))
+        return total
+
+    want = sorted((score(ws) for _, ws in tokens), reverse=True)
+    assert np.allclose(sorted((r["score"] for r in got), reverse=True), want, rtol=2e-3, atol=1e-3)  # bins are an eighth of an octave wide
+
+
 def test_probabilities_sum_to_one():
     w = lm.Weights(tokens=10, different=4, kept=10, levels=((0.7,), tuple([0.0] + [0.6] * 40)))
     # four known words with counts 4, 3, 2, 1 after a context seen 5 times, of which 3 go to the first and 2 to the second

@@ -306,6 +306,47 @@ def test_language_edge_rows(spark, odd):
     assert none.predict("word") == ("und", 0.0)
 
 
+def test_filters_against_sets(spark, sf):
+    """Every n-gram of a language's set is in its filter; few others are; sets alone decide as the filters do."""
+    docs = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text", "lang")
+    spec = langid.LangSpec()
+    f = langid.train(docs.where(langid.fold_of(F.col("doc_id"), 4) != 2), spec=spec)
+    rows = docs.collect()
+    counts = {x: {} for x in f.languages}
+    for r in rows:
+        if zlib.crc32(str(r["doc_id"]).encode()) % 4 != 2 and r["lang"] and r["text"] is not None:
+            for h in langid.gram_hashes(r["text"], spec.gram, spec.step):
+                for g in h.tolist():
+                    counts[r["lang"]][g] = counts[r["lang"]].get(g, 0) + 1
+    size = {x: sum(c.values()) for x, c in counts.items()}
+    top = {}
+    for x, c in counts.items():
+        for g, n in c.items():
+            top[g] = max(top.get(g, 0.0), n / size[x])
+    own = [{g for g, n in counts[x].items() if n >= spec.least and n / size[x] >= spec.rival * top[g]} for x in f.languages]
+    for i, grams in enumerate(own):
+        inside = f.masks(np.array(sorted(grams), np.uint64))[:, 0] >> np.uint64(i) & np.uint64(1)
+        assert inside.all()
+        foreign = np.random.default_rng(i).integers(0, 2**63, 20_000).astype(np.uint64)
+        assert abs((f.masks(foreign)[:, 0] >> np.uint64(i) & np.uint64(1)).mean() - f.false[i]) < 0.01
+    same = told = 0
+    for r in rows:
+        if r["text"] and any(map(str.isalpha, r["text"])):
+            hits = [0] * len(own)
+            for h in langid.gram_hashes(r["text"], spec.gram, spec.step):
+                hits = [n + sum(g in s for g in h.tolist()) for n, s in zip(hits, own, strict=True)]
+            if sorted(hits)[-1] > 1.2 * sorted(hits)[-2]:  # clear of what false positives can turn
+                told += 1
+                same += f.predict(r["text"])[0] == f.languages[hits.index(max(hits))]
+    assert told > 100 and same == told
+
+
+def test_a_language_keeps_its_most_frequent_grams(spark):
+    train = table(spark, [(i, t, x, "s", 0) for i, (t, x) in enumerate([("the cat and the dog " * 3, "en")] * 8 + [("le chat et le chien " * 3, "fr")] * 8)])
+    f = langid.train(train, spec=langid.LangSpec(grams_per_language=6))
+    assert f.predict("the dog and the cat")[0] == "en" and f.predict("le chien et le chat")[0] == "fr"
+
+
 def test_pieces_of_a_long_text_agree():
     text = "Das ist ein Satz, der weitergeht. " * 50
     whole = np.concatenate(list(langid.gram_hashes(text, 4, 1 << 20)))
@@ -424,6 +465,38 @@ def test_rarer_label_is_sampled_whole(spark):
     assert all(r["times"] == 1.0 for r in got if r["y"]) and len({r["times"] for r in kept}) == 1 and kept[0]["times"] > 4
 
 
+def test_ranking_minimises_the_pair_loss():
+    rng = np.random.default_rng(2)
+    x = rng.normal(size=(60, len(quality.FEATURES)))
+    y = (x[:, 0] + 0.7 * x[:, 3] + rng.normal(size=60) > 0).astype(int)
+    spec = quality.QualitySpec(steps=4000, ridge=0.02)
+    model = quality.fit(x, y, spec)
+    z = np.clip((x - model.mean) / model.scale, -6, 6)
+    z = np.concatenate([z, z * z / 6], 1)
+    draws = np.random.default_rng(spec.seed)
+    good, bad = np.flatnonzero(y == 1), np.flatnonzero(y == 0)
+    n = min(spec.pairs, len(good) * len(bad))
+    pairs = list(zip(draws.choice(good, n).tolist(), draws.choice(bad, n).tolist(), strict=True))
+
+    def loss(w):
+        return sum(np.log1p(np.exp(-(z[g] @ w - z[b] @ w))) for g, b in pairs) / len(pairs) + spec.ridge / 2 * (w @ w)
+
+    least = loss(model.weight)
+    for _ in range(40):
+        assert loss(model.weight + rng.normal(size=len(model.weight)) * 0.05) > least
+    raw = model.raw(x)
+    assert (raw < model.cut).sum() == (y == 0).sum()  # the cut is the quantile of the share of bad documents
+    assert ((model.score(x) < quality.THRESHOLD) == (raw < model.cut)).all()
+
+
+def test_ties_and_repeated_rows_score_alike(spark):
+    docs, labels = labelled(spark)
+    twice = docs.unionByName(docs)
+    for got, col in ((toxicity.score(twice, toxicity.train(docs, labels)), "score"), (quality.score(twice, quality.train(docs, labels)), "score"),
+                     (langid.predict(twice, langid.train(docs)), "score")):
+        assert got.groupBy("doc_id").agg(F.count_distinct(col).alias("n"), F.count(F.lit(1)).alias("m")).where("n <> 1 or m <> 2").count() == 0
+
+
 def test_models_without_labels(spark, odd):
     empty = spark.createDataFrame([], "doc_id long, quality int, toxic int")
     t, q = toxicity.train(odd, empty), quality.train(odd, empty)
