@@ -187,19 +187,32 @@ def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text")
 
 
 def drop_near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """``docs`` with one row of every class: that of the smallest id, of equal ids the first stored.
+    """``docs`` with one row of every class: that of the smallest id, nulls last, of equal ids that of the least hash.
 
-    The rows are stored with a number before anything else, so a task that runs again cannot number
-    them otherwise.  Classes are told apart by their root: ids may be null or repeated.  All columns
-    stay as they are; an empty table gives an empty result.
+    Rows are told apart by a hash of their text and one of all their columns (maps left out), never by
+    position, so tasks may run again; rows with equal hashes have one text and thus one class, of which
+    one is kept.  Classes are told apart by their root: ids may be null or repeated.  All columns stay
+    as they are; an empty table gives an empty result.
     """
-    placed = staged(docs.withColumn("__row", F.monotonically_increasing_id()), "placed")
-    marked = staged(placed.select("__row", F.col(doc_id).cast("long").alias("doc_id"), fingerprint_of(text).alias("fp")), "simhash")
+    plain = [F.col(f"`{c}`") for c, kind in docs.dtypes if "map<" not in kind and "variant" not in kind]
+    keys = ["__text", "__row"]
+    keyed = docs.withColumns({"__text": F.xxhash64(text), "__row": F.xxhash64(*plain, *[c.isNull() for c in plain])})
+    marked = staged(keyed.select(*keys, F.col(doc_id).cast("long").alias("doc_id"), fingerprint_of(text).alias("fp")), "simhash")
     # the first of each fingerprint, then the first of each class: no join moves the copies of a text
-    order = F.struct(F.col("doc_id").isNull().alias("n"), F.col("doc_id").alias("d"), F.col("__row").alias("r"))
+    order = F.struct(F.col("doc_id").isNull().alias("n"), F.col("doc_id").alias("d"), *keys)
     firsts = marked.groupBy("fp").agg(F.min(order).alias("o"))
-    kept = firsts.join(classes(marked), "fp").groupBy("root").agg(F.min("o").alias("o")).select(F.col("o.r").alias("__row"))
-    return placed.join(kept, "__row", "left_semi").drop("__row")
+    best = firsts.join(classes(marked), "fp").groupBy("root").agg(F.min("o").alias("o")).select(*[F.col(f"o.{k}").alias(k) for k in keys])
+    same = marked.groupBy(*keys).agg(F.count(F.lit(1)).alias("n"))
+    kept = staged(best.join(same, keys), "kept")
+    most = kept.agg(F.max("n")).first()[0] or 0
+    hot = kept.where(F.col("n") > HOT).select(*keys)
+    if most <= HOT or hot.count() > MOST_HELD:
+        left = keyed.join(kept.select(*keys), keys, "left_semi")
+        return (left.dropDuplicates(keys) if most > 1 else left).drop(*keys)
+    # rows repeated that often are put together before they move
+    once = keyed.join(F.broadcast(hot), keys, "left_semi").dropDuplicates(keys)
+    rest = keyed.join(F.broadcast(hot), keys, "left_anti").join(kept.select(*keys), keys, "left_semi").dropDuplicates(keys)
+    return rest.unionByName(once).drop(*keys)
 
 
 def op7_simhash(spark, sf_dir: str) -> DataFrame:
