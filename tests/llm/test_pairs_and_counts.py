@@ -105,6 +105,14 @@ def test_hot_fingerprints_are_broadcast(spark, texts, monkeypatch):
         assert sorted(map(tuple, simhash.near_duplicates(d).collect()), key=repr) == plain
 
 
+@pytest.mark.parametrize("hot", [4096, 3, 1])
+def test_repeated_rows_leave_one(spark, hot, monkeypatch):
+    monkeypatch.setattr(simhash, "HOT", hot)
+    rows = [(1, "same text of some words", "x", "y")] * 9 + [(1, "same text of some words", None, "y"), (2, "quite another line of talk", "x", None), (2, "quite another line of talk", None, "x"), (None, None, None, None)] + [(None, None, None, None)] * 3
+    left = simhash.drop_near_duplicates(spark.createDataFrame(rows, DOCS).repartition(3)).collect()
+    assert {(r["doc_id"], r["text"]) for r in left} == {r[:2] for r in rows} and len(left) == 3
+
+
 # ---- vectors -----------------------------------------------------------------------------------
 
 
