@@ -304,7 +304,7 @@ scan_query("scan_unstitched", stitch="none")
 scan_query("scan_arrival_order", scan_cte(S.prep(S.BIB, order="record_id")), cfg=replace(CFG, order="id"))
 scan_query("scan_raw_names", scan_cte(S.prep(S.BIB, std=None)), cfg=replace(CFG, names=None))
 scan_query("part_dups", scan_cte(S.prep(S.PART), threshold=0.95), view=views.part_records, match=MatchConfig(threshold=0.95))
-scan_query("customer_adversarial", scan_cte(S.prep(S.CUSTOMER), threshold=0.95), view=views.customer_records, match=MatchConfig(threshold=0.95))
+scan_query("customer_adversarial", scan_cte(S.prep(S.CUSTOMER), threshold=0.95, reach=1500), view=views.customer_records, match=MatchConfig(threshold=0.95))
 scan_query("turn_dups", view=views.turn_records, cfg=replace(CFG, key=_TITLE_KEY))  # whole turns are too long for the SQL
 
 
