@@ -58,6 +58,21 @@ def release(spark: SparkSession) -> None:
     there.getFileSystem(spark._jsc.hadoopConfiguration()).delete(there, True)
 
 
+TEXTS_PER_BATCH = 1000
+
+
+def small_batches(spark: SparkSession) -> None:
+    """At most ``TEXTS_PER_BATCH`` rows in an Arrow batch, unless the session asks for fewer.
+
+    Whole texts are long: ten thousand of them, the session's default, would fill tens of megabytes on
+    either side of every task, or gigabytes where texts are books.  The setting is one that a running
+    session may change; it holds for later queries too and changes no result.
+    """
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(name, "10000")) <= TEXTS_PER_BATCH:
+        spark.conf.set(name, str(TEXTS_PER_BATCH))
+
+
 def default_partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions", "200"))
 
