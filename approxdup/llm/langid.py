@@ -17,6 +17,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..runtime import small_batches
+
 UNKNOWN = "und"
 FOLDS, TEST_FOLD = 4, 2
 
@@ -180,6 +182,7 @@ def predict(docs: DataFrame, filters: Filters, text: str = "text") -> DataFrame:
     Equal rows are told alike; an empty table gives an empty result.  The size of the
     table is bounded by ``grams_per_language`` and the number of languages; it is broadcast to the workers.
     """
+    small_batches(docs.sparkSession)
     held = docs.sparkSession.sparkContext.broadcast(filters)
 
     @F.pandas_udf("lang_pred string, score double")

@@ -20,7 +20,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..cluster import connected
-from ..runtime import default_partitions, staged
+from ..runtime import default_partitions, small_batches, staged
 
 SEED = 42
 SHINGLE = 3
@@ -181,6 +181,7 @@ def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text")
     class.  Ids are long; a class whose ids are all null has a null component.  An empty table gives
     an empty result; other columns of ``docs`` are not read.
     """
+    small_batches(docs.sparkSession)
     marked = staged(docs.select(F.col(doc_id).cast("long").alias("doc_id"), fingerprint_of(text).alias("fp")), "simhash")
     said = staged(classes(marked), "classes")
     return _told(marked, said).select("doc_id", "fp", "component_id")
@@ -197,6 +198,7 @@ def drop_near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "t
     plain = [F.col(f"`{c}`") for c, kind in docs.dtypes if "map<" not in kind and "variant" not in kind]
     keys = ["__text", "__row"]
     keyed = docs.withColumns({"__text": F.xxhash64(text), "__row": F.xxhash64(*plain, *[c.isNull() for c in plain])})
+    small_batches(docs.sparkSession)
     marked = staged(keyed.select(*keys, F.col(doc_id).cast("long").alias("doc_id"), fingerprint_of(text).alias("fp")), "simhash")
     # the first of each fingerprint, then the first of each class: no join moves the copies of a text
     order = F.struct(F.col("doc_id").isNull().alias("n"), F.col("doc_id").alias("d"), *keys)

@@ -21,6 +21,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..runtime import small_batches
 from .labelled import labelled_sample
 from .langid import fold_of
 
@@ -153,29 +154,37 @@ class Vocabulary:
 
 
 class BlockMaxIndex:
-    COMMON, SHARE = 512, 40  # at most so many terms, each in more than 1 of 40 examples, are held as a table
+    """Posting lists of rare terms, and a table of the weights of common ones."""
+
+    COMMON, SHARE = 512, 40  # at most so many terms, each in more than 1 of 40 examples, are common
 
     def __init__(self, term: np.ndarray, weight: np.ndarray, lengths: np.ndarray, terms: int, block: int) -> None:
-        """Postings of examples 0, 1, ... with ``lengths`` entries of ``term`` and ``weight`` each."""
+        """Examples 0, 1, ... with ``lengths`` entries of ``term`` and ``weight`` each."""
         n = len(lengths)
         self.n, self.block, self.blocks = n, block, -(-n // block)
         size = np.bincount(term, minlength=terms)
         often = np.argsort(-size, kind="stable")[: self.COMMON]
-        self.often = often[size[often] * self.SHARE > n]
-        self.place = np.full(terms, -1, np.int32)
-        self.place[self.often] = np.arange(len(self.often))
-        order = np.argsort(term, kind="stable")
-        self.doc = np.repeat(np.arange(n, dtype=np.int32), lengths)[order]
-        self.weight = weight[order]
+        often = often[size[often] * self.SHARE > n]
+        self.place = np.full(terms, -1, np.int16)
+        self.place[often] = np.arange(len(often))
+        self.many = len(often)
+        doc = np.repeat(np.arange(n, dtype=np.min_scalar_type(max(n, 1))), lengths)
+        common = self.place[term] >= 0
+        self.common_place, self.common_doc, self.common_weight = self.place[term[common]], doc[common], weight[common]
+        self.table: np.ndarray | None = None
+        rare = np.flatnonzero(~common)
+        rare = rare[np.argsort(term[rare], kind="stable")]
+        self.doc, self.weight = doc[rare], weight[rare]
+        size[often] = 0
         self.starts = np.concatenate([[0], np.cumsum(size)])
 
     def common_part(self, queries: list[tuple[np.ndarray, np.ndarray]]) -> np.ndarray:
         """What the common terms add to the cosine, by query and example."""
-        if not hasattr(self, "table"):  # made where it is used, so it does not travel
-            self.table = np.zeros((len(self.often), self.blocks * self.block), np.float32)
-            for c, t in enumerate(self.often.tolist()):
-                self.table[c, self.doc[self.starts[t] : self.starts[t + 1]]] = self.weight[self.starts[t] : self.starts[t + 1]]
-        q = np.zeros((len(queries), len(self.often)), np.float32)
+        if self.table is None:  # made where it is used, so it does not travel; it takes the place of the entries
+            self.table = np.zeros((self.many, self.blocks * self.block), np.float32)
+            self.table[self.common_place, self.common_doc] = self.common_weight
+            self.common_place = self.common_doc = self.common_weight = None
+        q = np.zeros((len(queries), self.many), np.float32)
         for i, (at, weight) in enumerate(queries):
             place = self.place[at]
             q[i, place[place >= 0]] = weight[place >= 0]
@@ -237,6 +246,7 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", spec: Neighb
     holds; null and wordless texts are examples without terms, which shape the base score alone.
     Without labels every score is the base score.
     """
+    small_batches(docs.sparkSession)
     sample = labelled_sample(docs, labels, label, FOLDS, TEST_FOLD, spec.examples, rare_whole=True)
     size = {r["y"]: (r["n"], r["all"]) for r in sample.groupBy("y").agg(F.count(F.lit(1)).alias("n"), F.sum("times").alias("all")).collect()}
     (n1, all1), (n0, all0) = size.get(1, (0, 0.0)), size.get(0, (0, 0.0))
@@ -335,6 +345,7 @@ def score(docs: DataFrame, model: NeighbourModel, text: str = "text", out: str =
     Null and wordless texts, and texts without any word of an example, have the model's base score.  The model has a
     fixed size by its parameters.  Columns of the given names are replaced.
     """
+    small_batches(docs.sparkSession)
     held = docs.sparkSession.sparkContext.broadcast(model)
 
     if evidence is None:
