@@ -31,6 +31,7 @@ _OUT = pa.schema(
 )
 OUT = ("kind string, chunk_id int, id1 long, id2 long, seq1 long, seq2 long, s_key double, s_author double, s_title double, s_proceeding double, s_year int, score double, "
        + ", ".join(f"{s} long" for s in STATS) + ", state string, came_from string, went_to string")
+REHEARSALS = 5
 AHEAD = 512  # records whose pairs are judged together, before the queue asks for them
 
 
@@ -51,22 +52,40 @@ class QueueScan:
         self.queue: list[Entry] = []
         self.judged: dict[tuple[int, int], tuple] = {}
         self.held: list[Record] = []
+        self.asked: list[tuple[Record, Record]] | None = None
         self.stats = dict.fromkeys(STATS, 0)
 
     def expect(self, coming: list[Record]) -> None:
-        """Judge in one go the pairs of ``coming`` that a queue of unmatched records would ask for.
+        """Judge in a few goes the pairs that the queue will ask for when ``coming`` is fed.
 
-        Whether two records match does not depend on the queue, so this changes no result; pairs that
-        the queue does ask for and that are not among these are judged when asked for.
+        Whether two records match does not depend on the queue, so this changes no result.  First come
+        the pairs of a queue without matches; then the feed is rehearsed, taking unknown pairs for
+        unmatched, and what was asked for is judged, until little is new.  Pairs that are still missing
+        are judged when asked for.
         """
         before = sorted((m for e in self.queue for m in e.members), key=lambda m: m.seq)
         self.held = line = [*before, *coming]
         pairs = [(r, o) for i, r in enumerate(coming, len(before)) for o in line[max(0, i - self.cfg.most) : i]]
         # by object: ``held`` keeps all of them until the next call
-        self.judged = {(id(r), id(o)): got for (r, o), got in zip(pairs, self.matcher.judge(pairs), strict=True)}
+        self.judged = {}
+        for _ in range(REHEARSALS):
+            self.judged |= {(id(r), id(o)): got for (r, o), got in zip(pairs, self.matcher.judge(pairs), strict=True)}
+            trial = QueueScan.__new__(QueueScan)
+            trial.cfg, trial.matcher, trial.judged, trial.stats, trial.asked = self.cfg, self.matcher, self.judged, dict.fromkeys(STATS, 0), []
+            trial.queue = [Entry(list(e.members), e.cluster) for e in self.queue]
+            for r in coming:
+                trial.feed(r)
+            pairs = trial.asked
+            if not pairs:
+                break
 
     def _judge(self, r: Record, others: list[Record]) -> list[tuple[float, list[float]] | None]:
-        new = iter(self.matcher.judge([(r, o) for o in others if (id(r), id(o)) not in self.judged]))
+        fresh = [(r, o) for o in others if (id(r), id(o)) not in self.judged]
+        if self.asked is not None:  # a rehearsal
+            self.asked += fresh
+            new = iter([(None, 0, 0)] * len(fresh))
+        else:
+            new = iter(self.matcher.judge(fresh))
         out = []
         for o in others:
             got, aligned, cells = self.judged.get((id(r), id(o))) or next(new)
