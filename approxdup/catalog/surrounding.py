@@ -207,8 +207,15 @@ query("cross", "SELECT r_regionkey, t FROM region, (SELECT unnest([0.5, 0.6, 0.7
 
 @query("lateral", "SELECT c_custkey, o_orderkey FROM customer, LATERAL (SELECT o_orderkey FROM orders WHERE o_custkey = c_custkey ORDER BY o_totalprice DESC, o_orderkey LIMIT 2)")
 def lateral(spark, sf):
-    c, o = read_table(spark, sf, "customer"), orders(spark, sf)
-    return spark.sql("select c_custkey, o_orderkey from {c}, lateral (select o_orderkey from {o} where o_custkey = c_custkey order by o_totalprice desc, o_orderkey limit 2)", c=c, o=o)
+    """The two dearest orders of each customer, numbered by a window of their own order.
+
+    As a lateral join Spark sorts the table, deals it by customer and then numbers rows as they come, so the
+    order holds only as long as blocks of the shuffle happen to arrive in it.
+    """
+    c, o = read_table(spark, sf, "customer", ["c_custkey"]), orders(spark, sf).select("o_custkey", "o_orderkey", "o_totalprice")
+    dearest = Window.partitionBy("o_custkey").orderBy(F.desc_nulls_last("o_totalprice"), F.asc_nulls_last("o_orderkey"))
+    first = o.withColumn("k", F.row_number().over(dearest)).where("k <= 2")
+    return c.join(first, F.col("c_custkey") == F.col("o_custkey")).select("c_custkey", "o_orderkey")
 
 
 # ---- aggregates --------------------------------------------------------------------------------

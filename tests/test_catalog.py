@@ -66,3 +66,18 @@ def test_edit_similarity_of_all_neighbours(spark, sf):
     got = {(r["id1"], r["id2"]): r["similarity"] for r in entry_module.queries()["edit_similarity"](spark, sf).collect()}
     assert len(got) == len(want) == spark.read.parquet(f"{sf}/documents.parquet").count() - 1
     assert all(abs(got[a, b] - x) < 1e-6 for a, b, x in want)
+
+
+def test_dearest_orders_are_numbered_in_their_own_order(spark, tmp_path):
+    spark.createDataFrame([(1,), (2,), (3,)], "c_custkey long").write.parquet(f"{tmp_path}/customer.parquet")
+    rows = [(None, 1, 5.0), (8, 1, 5.0), (7, 1, 5.0), (1, 2, None), (2, 2, 1.0), (3, 2, 2.0), (4, 9, 9.0)]
+    spark.createDataFrame(rows, "o_orderkey long, o_custkey long, o_totalprice double").write.parquet(f"{tmp_path}/orders.parquet")
+    con = duckdb.connect()
+    for t in ("customer", "orders"):
+        con.execute(f"create view {t} as select * from read_parquet('{tmp_path}/{t}.parquet/*.parquet')")
+    df = entry_module.queries()["op_lateral"](spark, str(tmp_path))
+    want = con.execute(entry_module.oracle_sql()["op_lateral"]).fetchall()
+    assert sorted(map(tuple, df.collect())) == sorted(want) == [(1, 7), (1, 8), (2, 2), (2, 3)]
+    # rows of a key arrive in no order, so the numbers must not depend on it
+    plan = df._jdf.queryExecution().optimizedPlan().toString()
+    assert "row_number() windowspecdefinition(o_custkey" in plan and "o_totalprice" in plan.split("windowspecdefinition(", 1)[1].split("specifiedwindowframe")[0]
