@@ -52,6 +52,26 @@ def evaluate(predicted: DataFrame, truth: DataFrame, unit: str = "pair") -> Data
     return n.select(F.lit(unit).alias("unit"), "identified", "correct", "actual", *measures(F.col("identified"), F.col("correct"), F.col("actual")))
 
 
+def evaluate_groups(predicted: DataFrame, truth: DataFrame, unit: str = "pair") -> DataFrame:
+    """What ``evaluate`` says of the closed pairs of two groupings (record_id, group_id), without writing a pair.
+
+    A group of n members holds n (n - 1) / 2 pairs, and so does what a found and a true group have in common.
+    """
+    p, t = (d.select("record_id", F.col("group_id").alias(n)).distinct() for d, n in ((predicted, "p"), (truth, "t")))
+    if unit != "pair":  # the records that occur in any pair
+        together = lambda d, n: d.join(d.groupBy(n).agg(F.count(F.lit(1)).alias("n")).where("n > 1"), n, "left_semi")
+        p, t = together(p, "p"), together(t, "t")
+    cells = p.join(t, "record_id", "full_outer").groupBy("p", "t").agg(F.count(F.lit(1)).alias("n"))
+    cells = staged(cells, "cells")
+    counted = F.expr("n * (n - 1) div 2") if unit == "pair" else F.col("n")
+    def total(d: DataFrame, name: str) -> DataFrame:
+        return d.agg(F.coalesce(F.sum(counted), F.lit(0)).cast("long").alias(name))
+    def side(n: str) -> DataFrame:
+        return cells.where(F.col(n).isNotNull()).groupBy(n).agg(F.sum("n").alias("n"))
+    n = total(side("p"), "identified").crossJoin(total(cells.where("p is not null and t is not null"), "correct")).crossJoin(total(side("t"), "actual"))  # one row each
+    return n.select(F.lit(unit).alias("unit"), "identified", "correct", "actual", *measures(F.col("identified"), F.col("correct"), F.col("actual")))
+
+
 def shingle_sets(docs: DataFrame, n: int = 5) -> DataFrame:
     """(doc_id, g): the different word n-grams of whole texts as sorted 64-bit hashes.
 
@@ -126,7 +146,7 @@ def sweep(records: DataFrame, truth_groups: DataFrame, settings: Sequence[tuple[
     """
     from ..plans.pipeline import prepared_and_ordered
 
-    truth = staged(closed_pairs(truth_groups), "truth")
+    truth = staged(truth_groups.select("record_id", "group_id"), "truth")
     ordered: dict = {}
     out = None
     for name, cfg in settings:
@@ -134,7 +154,7 @@ def sweep(records: DataFrame, truth_groups: DataFrame, settings: Sequence[tuple[
         if how not in ordered:
             ordered[how] = staged(prepared_and_ordered(records, cfg), "ordered")
         scan = queue_scan(ordered[how], cfg.queue, cfg.match, cfg.stitch, cfg.warmup)
-        row = evaluate(closed_pairs(group_pairs(scan.pairs, cfg.grouping)), truth, unit)
+        row = evaluate_groups(group_pairs(scan.pairs, cfg.grouping), truth, unit)
         stats = total_stats(scan.stats).select("comparisons", "hits")
         row = row.crossJoin(stats).select(F.lit(name).alias("setting"), "*")  # one row each
         out = row if out is None else out.unionByName(row)

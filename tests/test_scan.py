@@ -6,9 +6,9 @@ from dataclasses import replace
 import pytest
 
 from approxdup.config import MatchConfig, PipelineConfig, QueueConfig
-from approxdup.functions.kernels import score_pairs, similarity
+from approxdup.functions.kernels import Scoring, matrix, score_pairs, similarity
 from approxdup.operators.criteria import Matcher, Record, best_pairing, rule_score
-from approxdup.operators.evaluate import overlap_groups, overlap_truth, same_texts
+from approxdup.operators.evaluate import closed_pairs, evaluate, evaluate_groups, overlap_groups, overlap_truth, same_texts
 from approxdup.operators.order import order_records
 from approxdup.operators.scan import QueueScan, queue_scan, total_stats
 from approxdup.plans.pipeline import prepared_and_ordered, run
@@ -192,3 +192,26 @@ def test_pipeline_invariants(spark, sf):
         members = [i for i, h in groups.items() if h == g]
         left = [i for i in members if i in kept]
         assert len(left) == 1 and (years[left[0]], -left[0]) == max((years[i], -i) for i in members)
+
+
+def test_groups_are_measured_as_their_pairs_are(spark):
+    rng = random.Random(5)
+    p, t = ([(i, rng.randrange(12)) for i in range(60) if rng.random() < 0.8] for _ in range(2))
+    p, t = (spark.createDataFrame(g, "record_id long, group_id long") for g in (p, t))
+    for a, b in ((p, t), (p, p), (p.limit(0), t), (p, t.limit(0))):
+        for unit in ("pair", "record"):
+            assert evaluate_groups(a, b, unit).collect() == evaluate(closed_pairs(a), closed_pairs(b), unit).collect()
+
+
+def test_one_large_group_is_counted_not_written(spark):
+    one = spark.range(200_000).selectExpr("id as record_id", "0L as group_id")
+    row = evaluate_groups(one, one.where("record_id % 2 = 0")).first()
+    assert (row["identified"], row["correct"], row["actual"]) == (199_999 * 100_000, 99_999 * 50_000, 99_999 * 50_000)
+
+
+@pytest.mark.parametrize("s", [Scoring(), Scoring(3, -2, 1), Scoring(1, 0, 0), Scoring(2, -1, 3), Scoring(5, -4, 0)])
+def test_scores_by_anti_diagonals_equal_the_whole_matrix(s):
+    rng = random.Random(9)
+    words = ["".join(rng.choices("abcé", k=rng.choice((0, 1, 5, 9, 17, 140)))) for _ in range(60)]
+    a, b = words[:30], words[30:]
+    assert score_pairs(a, b, s).tolist() == [int(matrix(u, v, s).max()) for u, v in zip(a, b, strict=True)]
