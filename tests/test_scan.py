@@ -3,11 +3,13 @@ import random
 import re
 from dataclasses import replace
 
+import numpy as np
+import pyarrow as pa
 import pytest
 
 from approxdup.config import MatchConfig, PipelineConfig, QueueConfig
 from approxdup.functions.kernels import Scoring, matrix, score_pairs, similarity
-from approxdup.operators.criteria import Matcher, Record, best_pairing, rule_score
+from approxdup.operators.criteria import Bounds, Matcher, Packed, Record, best_pairing, rule_score
 from approxdup.operators.evaluate import closed_pairs, evaluate, evaluate_groups, overlap_groups, overlap_truth, same_texts
 from approxdup.operators.order import order_records
 from approxdup.operators.scan import QueueScan, queue_scan, total_stats
@@ -215,3 +217,28 @@ def test_scores_by_anti_diagonals_equal_the_whole_matrix(s):
     words = ["".join(rng.choices("abcé", k=rng.choice((0, 1, 5, 9, 17, 140)))) for _ in range(60)]
     a, b = words[:30], words[30:]
     assert score_pairs(a, b, s).tolist() == [int(matrix(u, v, s).max()) for u, v in zip(a, b, strict=True)]
+
+
+@pytest.mark.parametrize("m", [MatchConfig(0.6), MatchConfig(0.6, prune=False), MatchConfig(0.6, rule="all"), MatchConfig(0.6, authors="best_pairing"), MatchConfig(0.6, empty="both_one")])
+def test_all_pairs_by_blocks(m):
+    from approxdup.operators import baselines
+
+    records = made(80, 4)
+    rows = [{"record_id": r.id, **dict(zip(baselines.COMPARED, r.fields, strict=False)), "year": r.year, "pair": k, "right": right}
+            for k, sides in enumerate(([(r, False) for r in records], [(r, r.seq % 3 == 0) for r in records])) for r, right in sides]
+    got = {}
+    for k in (0, 1):
+        part = pa.RecordBatch.from_pylist([r for r in rows if r["pair"] == k])
+        found = [x for b in baselines._compare_blocks(m)([part.slice(0, 50), part.slice(50)]) for x in b.to_pylist()]
+        got[k] = sorted((x["id1"], x["id2"], round(x["score"], 9)) for x in found)
+    plain, want = Matcher(replace(m, prune=False)), {0: [], 1: []}
+    for a, b in itertools.combinations(records, 2):
+        if a.id != b.id and (match := plain.against(a, [b])[0]):
+            found = (min(a.id, b.id), max(a.id, b.id), round(match[0], 9))
+            want[0].append(found)
+            want[1] += [found] if (a.seq % 3 == 0) != (b.seq % 3 == 0) else []
+    assert got == {k: sorted(v) for k, v in want.items()} and got[0]
+    if m.prune and m.rule == "mean" and m.authors == "joined":  # most pairs are left without an alignment
+        packed = Packed(records)
+        bounds = Bounds(Matcher(replace(m, threshold=0.8)), packed, np.arange(80))
+        assert sum(len(bounds.open_to(i, i + 1)) for i in range(80)) < 80 * 79 // 4
