@@ -14,7 +14,7 @@ from ..operators.baselines import window_candidates
 from ..operators.criteria import similar
 from ..runtime import default_partitions, shared_folder
 from ..sources import views, xml
-from ..sources.dirty import DirtySource
+from ..sources.dirty import TRUTH_OFFSET, make_marked
 from ..sources.tables import map_columns, read_any, read_table, write_clean, write_pairs
 from . import sql as S
 from .core import exact_pairs, neighbours, ordered, prep, truth_groups
@@ -78,10 +78,14 @@ def json_csv(spark, sf):
     return d
 
 
-@query("generator")
+_MARKED = f"""{_P}, m AS (SELECT record_id, array_to_string(authors, '|') AS authors, title, proceeding, year, record_id AS true_group FROM prep)
+SELECT * FROM m UNION ALL SELECT record_id + {TRUTH_OFFSET}, authors, substr(title, 1, 3) || 'x' || substr(title, 5), proceeding, year, true_group FROM m WHERE record_id % 5 = 0"""
+
+
+@query("generator", _MARKED)
 def generator(spark, sf):
-    spark.dataSource.register(DirtySource)
-    return spark.read.format("dirty_records").option("rows", 200).option("every", 5).load().withColumn("authors", F.array_join("authors", "|"))
+    """The generator's damaged copies, of the records of the given documents."""
+    return make_marked(views.bib_documents(spark, sf)).withColumn("authors", F.array_join("authors", "|"))
 
 
 @query("sink_clean", f"{_P} SELECT record_id, title, year FROM prep")

@@ -77,3 +77,14 @@ class DirtyReader(DataSourceReader):
             yield (i, [f"{word(3)} {word(4)}"], title, word(5), 1970 + h % 40, i)
             if i % self.every == 0:
                 yield (i + self.rows, [f"{word(3)} {word(4)}"], title[:3] + "x" + title[4:], word(5), 1970 + h % 40, i)
+
+
+def make_marked(records: DataFrame, every: int = 5) -> DataFrame:
+    """``records`` (record_id, authors, title, proceeding, year) and, of every ``every``-th id, a copy with a wrong fourth symbol.
+
+    What ``dirty_records`` does to words of its own, done to a given table; true_group names the original.
+    """
+    clean = records.select("record_id", "authors", "title", "proceeding", "year", F.col("record_id").alias("true_group"))
+    wrong = F.concat(F.substring("title", 1, 3), F.lit("x"), F.substring(F.col("title"), F.lit(5), F.length("title")))
+    copies = clean.where(F.pmod("record_id", F.lit(every)) == 0).withColumns({"record_id": F.col("record_id") + F.lit(TRUTH_OFFSET), "title": wrong})
+    return clean.unionByName(copies)

@@ -81,3 +81,12 @@ def test_dearest_orders_are_numbered_in_their_own_order(spark, tmp_path):
     # rows of a key arrive in no order, so the numbers must not depend on it
     plan = df._jdf.queryExecution().optimizedPlan().toString()
     assert "row_number() windowspecdefinition(o_custkey" in plan and "o_totalprice" in plan.split("windowspecdefinition(", 1)[1].split("specifiedwindowframe")[0]
+
+
+def test_generator_makes_its_copies_of_the_given_documents(spark, sf, engine):
+    df = entry_module.queries()["op_generator"](spark, sf)
+    assert any("documents.parquet" in f for f in df.inputFiles())
+    cols = ["record_id", "authors", "title", "proceeding", "year", "true_group"]
+    want = engine.execute(f"select {', '.join(cols)} from ({entry_module.oracle_sql()['op_generator']})").fetchall()
+    assert df.columns == cols and sorted(map(tuple, df.collect()), key=repr) == sorted(want, key=repr)
+    assert len(want) == 240
