@@ -9,7 +9,7 @@ from __future__ import annotations
 
 import operator
 from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -18,8 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..runtime import small_batches
-from .labelled import labelled_sample
+from ..runtime import small_batches, staged
 from .langid import fold_of
 
 FOLDS, TEST_FOLD = 5, 0
@@ -35,11 +34,10 @@ FEATURES = (
 
 @dataclass(frozen=True)
 class QualitySpec:
-    examples: int = 20_000
-    """Labelled documents (a bounded sample by hash, whole texts)."""
     pairs: int = 60_000
+    """Pairs by which tests estimate the loss; learning takes all."""
     steps: int = 400
-    rate: float = 0.5
+    """At most so many passes; a dozen or two are enough as a rule."""
     ridge: float = 1e-4
     seed: int = 7
 
@@ -84,59 +82,186 @@ class RankModel:
         return 1.0 / (1.0 + np.exp(-np.clip(self.slope * (self.raw(x) - self.cut) + offset, -40, 40)))
 
 
+FINE, COARSE, AROUND = 512, 32, 5.0  # bins of scores for the slope of the loss and for its curvature; standard deviations they span
+
+
+def _spread(x: np.ndarray, mean: np.ndarray, scale: np.ndarray) -> np.ndarray:
+    z = np.clip((x - mean) / scale, -6, 6)
+    return np.concatenate([z, z * z / 6], 1)
+
+
+def pair_sums(z: np.ndarray, y: np.ndarray, weight: np.ndarray, low: float, high: float) -> np.ndarray:
+    """What documents add to the loss over all pairs: by label and bin of the score their number, scores, measures and squares."""
+    d, s, out = z.shape[1], z @ weight, []
+    at = np.clip(((s - low) / (high - low) * FINE).astype(np.int64), 0, FINE - 1)
+    for label in (1, 0):
+        k, zz = at[y == label], z[y == label]
+        by_bin = np.zeros((FINE, d + 2))
+        np.add.at(by_bin, k, np.column_stack([np.ones(len(k)), s[y == label], zz]))
+        wide = k // (FINE // COARSE)
+        out += [by_bin.ravel(), np.array([zz[wide == c].T @ zz[wide == c] for c in range(COARSE)]).ravel()]
+    return np.concatenate(out)
+
+
+def _learn(summed: Callable[[np.ndarray, float, float], np.ndarray], spec: QualitySpec) -> np.ndarray:
+    """Weights that minimise the loss over all pairs of a good and a bad document, by damped Newton steps.
+
+    A pair enters by the mean scores of its bins, so a pass over the documents is enough for all pairs.
+    """
+    d = 2 * len(FEATURES)
+    weight, low, high = np.zeros(d), -1.0, 1.0
+    best: tuple | None = None
+    for _ in range(spec.steps):
+        total = summed(weight, low, high)
+        half = len(total) // 2
+        sides = [(p[: FINE * (d + 2)].reshape(FINE, d + 2), p[FINE * (d + 2) :].reshape(COARSE, d, d)) for p in (total[:half], total[half:])]
+        (g, gg), (b, bb) = sides
+        mean = [x[:, 1] / np.maximum(x[:, 0], 1) for x, _ in sides]
+        many = g[:, 0].sum() * b[:, 0].sum()
+        gap = np.clip(mean[0][:, None] - mean[1][None, :], -500, 500)
+        loss = float((np.logaddexp(0, -gap) * np.outer(g[:, 0], b[:, 0])).sum() / many + spec.ridge / 2 * weight @ weight)
+        if best is not None and loss > best[0] + 1e-6:  # too far, and not by the bins alone: half of the step
+            step = step / 2
+            if np.abs(step).max() < 1e-4:
+                weight = best[1]
+                break
+        else:
+            p = 1.0 / (1.0 + np.exp(gap))
+            slope = ((p @ b[:, 0]) @ g[:, 2:] - (g[:, 0] @ p) @ b[:, 2:]) / many - spec.ridge * weight
+            bend = p * (1 - p)
+            curve = np.zeros((d, d))
+            for share, n, squares in ((bend @ b[:, 0], g[:, 0], gg), (g[:, 0] @ bend, b[:, 0], bb)):
+                inside = n.reshape(COARSE, -1)
+                per = (share * n).reshape(COARSE, -1).sum(1) / np.maximum(inside.sum(1), 1)
+                curve += np.tensordot(per, squares, 1)
+            cross = g[:, 2:].T @ bend @ b[:, 2:]
+            curve = (curve - cross - cross.T) / many
+            # bins of the two sums differ in width: what that leaves below nothing is cut off
+            value, vector = np.linalg.eigh((curve + curve.T) / 2)
+            step = vector @ ((vector.T @ slope) / (np.maximum(value, 0) + spec.ridge))
+            best = loss, weight
+            if float(step @ slope) < 1e-6:
+                break
+        weight = best[1] + step
+        middle, squares = (g[:, 2:].sum(0) + b[:, 2:].sum(0)), gg.sum(0) + bb.sum(0)
+        n = g[:, 0].sum() + b[:, 0].sum()
+        centre, wide = float(middle @ weight / n), float(np.sqrt(max(weight @ squares @ weight / n - (middle @ weight / n) ** 2, 1e-12)))
+        low, high = centre - AROUND * wide, centre + AROUND * wide
+    return best[1]
+
+
+def _slope(s: np.ndarray, sign: np.ndarray, times: np.ndarray, cut: float) -> float:
+    """The slope alone is fitted: the cut keeps its place.  ``s`` stands for ``times`` documents."""
+    slope, offset, n = 1.0, np.log(THRESHOLD / (1 - THRESHOLD)), times.sum()
+    for _ in range(60):
+        u = np.clip(slope * (s - cut) + offset, -40, 40)
+        q = 1.0 / (1.0 + np.exp(sign * u))
+        g, h = float((times * q * sign * (s - cut)).sum() / n), float((times * q * (1 - q) * (s - cut) ** 2).sum() / n) + 1e-6
+        slope = float(np.clip(slope + np.clip(g / h, -0.5, 0.5), 0.05, 50.0))
+    return slope
+
+
+def _ranks(good: int, bad: int) -> tuple[int, int]:
+    """Between which places of the sorted scores the cut lies: below it as many documents as are bad."""
+    k = min(good + bad - 1, bad)
+    return max(0, k - 1), k
+
+
+def _constant(mean: np.ndarray, scale: np.ndarray, good: int) -> RankModel:
+    """One class alone: nothing to rank, every document is of that class."""
+    return RankModel(mean, scale, np.zeros(2 * len(FEATURES)), -2.0 if good else 2.0, 1.0)
+
+
 def fit(x: np.ndarray, y: np.ndarray, spec: QualitySpec = QualitySpec()) -> RankModel:
-    """Weights by gradient descent on -log sigmoid(score(good) - score(bad)) over drawn pairs."""
+    """Weights that minimise -log sigmoid(score(good) - score(bad)) over all pairs of the given rows."""
     d = len(FEATURES)
     if not len(x):
         return RankModel(np.zeros(d), np.ones(d), np.zeros(2 * d), 0.0, 1.0)
     mean, scale = x.mean(0), np.maximum(x.std(0), 1e-6)
-    z = np.clip((x - mean) / scale, -6, 6)
-    z = np.concatenate([z, z * z / 6], 1)
-    good, bad = np.flatnonzero(y == 1), np.flatnonzero(y == 0)
-    if not len(good) or not len(bad):
-        # one class alone: nothing to rank, every document is of that class
-        return RankModel(mean, scale, np.zeros(2 * d), -2.0 if len(good) else 2.0, 1.0)
-    rng = np.random.default_rng(spec.seed)
-    n = min(spec.pairs, len(good) * len(bad))
-    diff = z[rng.choice(good, n)] - z[rng.choice(bad, n)]
-    weight, speed = np.zeros(2 * d), np.zeros(2 * d)
-    for _ in range(spec.steps):
-        p = 1.0 / (1.0 + np.exp(np.clip(diff @ weight, -40, 40)))
-        speed = 0.9 * speed + (diff * p[:, None]).mean(0) - spec.ridge * weight
-        weight = weight + spec.rate * speed
+    z, good, bad = _spread(x, mean, scale), int((y == 1).sum()), int((y == 0).sum())
+    if not good or not bad:
+        return _constant(mean, scale, good)
+    weight = _learn(lambda w, low, high: pair_sums(z, y, w, low, high), spec)
     s = z @ weight
-    share = len(bad) / len(y)
     order = np.sort(s)
-    k = min(len(order) - 1, int(round(share * len(order))))
-    cut = float((order[max(0, k - 1)] + order[k]) / 2)
-    slope, sign = 1.0, np.where(y == 1, 1.0, -1.0)
-    offset = np.log(THRESHOLD / (1 - THRESHOLD))
-    for _ in range(60):  # the slope alone is fitted: the cut keeps its place
-        u = np.clip(slope * (s - cut) + offset, -40, 40)
-        q = 1.0 / (1.0 + np.exp(sign * u))
-        g, h = float((q * sign * (s - cut)).mean()), float((q * (1 - q) * (s - cut) ** 2).mean()) + 1e-6
-        slope = float(np.clip(slope + np.clip(g / h, -0.5, 0.5), 0.05, 50.0))
-    return RankModel(mean, scale, weight, cut, slope)
+    cut = float(order[list(_ranks(good, bad))].mean())
+    return RankModel(mean, scale, weight, cut, _slope(s, np.where(y == 1, 1.0, -1.0), np.ones(len(s)), cut))
 
 
 def train(docs: DataFrame, labels: DataFrame, label: str = "quality", spec: QualitySpec = QualitySpec()) -> RankModel:
-    """Ranking learned from labelled documents outside the test fold.
+    """Ranking learned from all labelled documents outside the test fold.
 
     Null ids and labels other than 0 and 1 are left out, null texts have all-zero measures, repeated
     rows count as often as they stand there; without labels, or with one label alone, scores are
-    constant.
+    constant.  The measures of labelled documents are stored; each step is a pass over them, of which
+    the driver sees sums of a fixed size.
     """
     small_batches(docs.sparkSession)
-    sample = labelled_sample(docs, labels, label, FOLDS, TEST_FOLD, spec.examples)
+    known = labels.where(F.col("doc_id").isNotNull() & F.col(label).isin(0, 1) & (fold_of(F.col("doc_id"), FOLDS) != TEST_FOLD))
+    known = known.groupBy(F.col("doc_id").alias("id")).agg(F.max(label).cast("int").alias("y"))
+    rows = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).join(known, F.col("doc_id") == F.col("id"))
 
     def measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for rb in batches:
-            yield pa.RecordBatch.from_arrays([rb.column(0), rb.column(2), pa.array([features(t).tolist() for t in rb.column(1).to_pylist()], pa.list_(pa.float64()))], ["id", "y", "x"])
+            yield pa.RecordBatch.from_arrays([rb.column(0), pa.array([features(t).tolist() for t in rb.column(1).to_pylist()], pa.list_(pa.float64()))], ["y", "x"])
+
+    stored = staged(rows.select("y", "text").mapInArrow(measure, "y int, x array<double>"), "measures")
+    d = len(FEATURES)
+
+    def summed(f: Callable[[np.ndarray, np.ndarray], np.ndarray]) -> np.ndarray | None:
+        """The sum of ``f(x, y)`` over the stored rows: one row of sums from each task."""
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            total = None
+            for rb in batches:
+                if rb.num_rows:
+                    part = f(rb.column(1).flatten().to_numpy(zero_copy_only=False).reshape(-1, d), rb.column(0).to_numpy(zero_copy_only=False))
+                    total = part if total is None else total + part
+            if total is not None:
+                yield pa.RecordBatch.from_arrays([pa.array([total.tobytes()], pa.binary())], ["v"])
+        total = None
+        for r in stored.mapInArrow(run, "v binary").collect():
+            part = np.frombuffer(bytes(r["v"]))
+            total = part if total is None else total + part
+        return total
+
+    first = summed(lambda x, y: np.concatenate([[(y == 1).sum(), (y == 0).sum()], x.sum(0)]))
+    if first is None:
+        return fit(np.zeros((0, d)), np.zeros(0), spec)
+    good, bad = int(first[0]), int(first[1])
+    mean = first[2:] / (good + bad)
+    scale = np.maximum(np.sqrt(summed(lambda x, y: ((x - mean) ** 2).sum(0)) / (good + bad)), 1e-6)
+    if not good or not bad:
+        return _constant(mean, scale, good)
+    weight = _learn(lambda w, low, high: summed(lambda x, y: pair_sums(_spread(x, mean, scale), y, w, low, high)), spec)
+
+    def scored(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for rb in batches:
+            s = _spread(rb.column(1).flatten().to_numpy(zero_copy_only=False).reshape(-1, d), mean, scale) @ weight
+            yield pa.RecordBatch.from_arrays([rb.column(0), pa.array(s, pa.float64())], ["y", "s"])
+
+    scores = staged(stored.mapInArrow(scored, "y int, s double"), "scores")
+    cut = float(np.mean([_at_place(scores, k) for k in _ranks(good, bad)]))
+    low, high = scores.agg(F.min("s"), F.max("s")).first()
+    by = F.floor((F.col("s") - low) / max(high - low, 1e-300) * 4096)
+    bins = scores.groupBy("y", by.alias("k")).agg(F.count(F.lit(1)).alias("n"), F.avg("s").alias("s")).orderBy("y", "k").collect()  # 8194 rows at most
+    s, sign, times = (np.array(v, np.float64) for v in zip(*[(r["s"], 1.0 if r["y"] == 1 else -1.0, r["n"]) for r in bins], strict=True))
+    return RankModel(mean, scale, weight, cut, _slope(s, sign, times, cut))
+
 
-    rows = sample.select(F.col("doc_id").cast("long").alias("doc_id"), "text", "y").mapInArrow(measure, "id long, y int, x array<double>").collect()  # spec.examples rows
-    rows.sort(key=lambda r: (r["id"], r["x"]))
-    x = np.array([r["x"] for r in rows], np.float64).reshape(-1, len(FEATURES))
-    return fit(x, np.array([r["y"] for r in rows], np.int64), spec)
+def _at_place(scores: DataFrame, k: int, most: int = 20_000) -> float:
+    """The score at place ``k`` (from 0) of all, exactly: bins around it are narrowed until few values are left."""
+    while True:
+        low, high, n = scores.agg(F.min("s"), F.max("s"), F.count(F.lit(1))).first()
+        if low == high:
+            return low
+        if n <= most:
+            return sorted(r["s"] for r in scores.collect())[k]
+        by = F.floor((F.col("s") - low) / (high - low) * 1024)
+        for r in scores.groupBy(by.alias("k")).agg(F.count(F.lit(1)).alias("n"), F.min("s").alias("a"), F.max("s").alias("b")).orderBy("k").collect():
+            if k < r["n"]:
+                scores = scores.where(F.col("s").between(r["a"], r["b"]))
+                break
+            k -= r["n"]
 
 
 def score(docs: DataFrame, model: RankModel, text: str = "text", out: str = "score") -> DataFrame:

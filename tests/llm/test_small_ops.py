@@ -513,3 +513,30 @@ def test_held_out_accuracy(spark):
         rows = [(r["predicted"], labels[r["doc_id"]][label]) for r in query(spark, sf).collect() if r["held_out"] and r["doc_id"] in labels]
         both = sum(p == y == 1 for p, y in rows)
         assert both >= recall * sum(y for _, y in rows) and both >= precision * sum(p for p, _ in rows)
+
+
+def test_ranking_takes_every_labelled_document_and_every_pair(spark):
+    """One document in the whole table is enough to move the measures, far beyond what a sample would hold."""
+    rows = [(i, ("good words stand in a line here " if i % 3 else "BAD!! $$$ ## 11 22 ") * (1 + i % 5) + str(i)) for i in range(3000)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    labels = spark.createDataFrame([(i, int(i % 3 > 0)) for i, _ in rows], "doc_id long, quality int")
+    kept = [i for i, _ in rows if zlib.crc32(str(i).encode()) % 5]
+    x, y = np.array([quality.features(rows[i][1]) for i in kept]), np.array([int(i % 3 > 0) for i in kept])
+    got, want = quality.train(docs, labels), quality.fit(x, y)
+    assert np.allclose(got.mean, x.mean(0)) and np.allclose(got.scale, np.maximum(x.std(0), 1e-6))
+    assert np.allclose(got.weight, want.weight, rtol=1e-3, atol=1e-4) and abs(got.cut - want.cut) < 1e-3 and abs(got.slope - want.slope) < 1e-2 * want.slope
+    assert not hasattr(quality.QualitySpec(), "examples")
+    rng = np.random.default_rng(4)
+    x, y = rng.normal(size=(80, len(quality.FEATURES))), rng.integers(0, 2, 80)
+    model = quality.fit(x, y, quality.QualitySpec(ridge=0.05))
+    s = quality._spread(x, model.mean, model.scale)
+    gap = (s[y == 1][:, None] - s[y == 0][None]).reshape(-1, s.shape[1])
+    slope = (gap / (1 + np.exp(gap @ model.weight))[:, None]).mean(0) - 0.05 * model.weight
+    assert np.abs(slope).max() < 2e-3  # no weight would lessen the loss over all pairs
+
+
+def test_score_at_a_place_is_exact(spark):
+    values = [float(v) for v in np.random.default_rng(1).normal(size=500)] + [0.25] * 300
+    scores = spark.createDataFrame([(v,) for v in values], "s double")
+    for k in (0, 399, 400, 799):
+        assert quality._at_place(scores, k, 10) == sorted(values)[k]
