@@ -17,6 +17,7 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, DoubleType, StructField, StructType
 
 from ..runtime import small_batches, staged
 from .langid import fold_of
@@ -193,19 +194,34 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "quality", spec: Qual
 
     Null ids and labels other than 0 and 1 are left out, null texts have all-zero measures, repeated
     rows count as often as they stand there; without labels, or with one label alone, scores are
-    constant.  The measures of labelled documents are stored; each step is a pass over them, of which
-    the driver sees sums of a fixed size.
+    constant.  The measures of the documents are stored; each step is a pass over those of labelled
+    ones, of which the driver sees sums of a fixed size.
+    """
+    return train_measured(measured(docs.select("doc_id", "text").where(fold_of(F.col("doc_id"), FOLDS) != TEST_FOLD)), labels, label, spec)
+
+
+def measured(docs: DataFrame, text: str = "text") -> DataFrame:
+    """``docs`` with the measures ``x`` in place of the text: a row for each, stored.
+
+    Measures are a few bytes where texts are long, so what joins and passes move is this table.
     """
     small_batches(docs.sparkSession)
-    known = labels.where(F.col("doc_id").isNotNull() & F.col(label).isin(0, 1) & (fold_of(F.col("doc_id"), FOLDS) != TEST_FOLD))
-    known = known.groupBy(F.col("doc_id").alias("id")).agg(F.max(label).cast("int").alias("y"))
-    rows = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).join(known, F.col("doc_id") == F.col("id"))
+    kept = [c for c in docs.columns if c != text]
 
     def measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for rb in batches:
-            yield pa.RecordBatch.from_arrays([rb.column(0), pa.array([features(t).tolist() for t in rb.column(1).to_pylist()], pa.list_(pa.float64()))], ["y", "x"])
+            x = pa.array([features(t).tolist() for t in rb.column(len(kept)).to_pylist()], pa.list_(pa.float64()))
+            yield pa.RecordBatch.from_arrays([*rb.columns[: len(kept)], x], [*kept, "x"])
+
+    schema = StructType([*docs.select(*kept).schema.fields, StructField("x", ArrayType(DoubleType()))])
+    return staged(docs.select(*kept, text).mapInArrow(measure, schema), "measures")
 
-    stored = staged(rows.select("y", "text").mapInArrow(measure, "y int, x array<double>"), "measures")
+
+def train_measured(measures: DataFrame, labels: DataFrame, label: str = "quality", spec: QualitySpec = QualitySpec()) -> RankModel:
+    """``train`` on documents whose measures are stored (doc_id, x): no text is read, and none is shuffled."""
+    known = labels.where(F.col("doc_id").isNotNull() & F.col(label).isin(0, 1) & (fold_of(F.col("doc_id"), FOLDS) != TEST_FOLD))
+    known = known.groupBy(F.col("doc_id").alias("id")).agg(F.max(label).cast("int").alias("y"))
+    stored = staged(measures.join(known, F.col("doc_id") == F.col("id")).select("y", "x"), "labelled")
     d = len(FEATURES)
 
     def summed(f: Callable[[np.ndarray, np.ndarray], np.ndarray]) -> np.ndarray | None:
@@ -279,8 +295,20 @@ def score(docs: DataFrame, model: RankModel, text: str = "text", out: str = "sco
     return docs.withColumn(out, run(F.col(text)))
 
 
+def score_measured(measures: DataFrame, model: RankModel, out: str = "score") -> DataFrame:
+    """What ``score`` says, from stored measures ``x``; that column goes."""
+
+    @F.pandas_udf("double")
+    def run(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
+        for rows in batches:
+            x = np.array(rows.tolist(), np.float64).reshape(-1, len(FEATURES))
+            yield pd.Series(model.score(x), dtype="float64")
+
+    return measures.withColumn(out, run(F.col("x"))).drop("x")
+
+
 def op10_quality(spark, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
-    model = train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
-    out = score(docs, model)
+    measures = measured(docs)  # once, for learning and for scores
+    out = score_measured(measures, train_measured(measures, spark.read.parquet(f"{sf_dir}/labels.parquet")))
     return out.select("doc_id", (fold_of(F.col("doc_id"), FOLDS) == TEST_FOLD).alias("held_out"), "score", (F.col("score") >= THRESHOLD).cast("int").alias("predicted"))

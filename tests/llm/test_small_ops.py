@@ -540,3 +540,17 @@ def test_score_at_a_place_is_exact(spark):
     scores = spark.createDataFrame([(v,) for v in values], "s double")
     for k in (0, 399, 400, 799):
         assert quality._at_place(scores, k, 10) == sorted(values)[k]
+
+
+def test_quality_joins_measures_and_no_texts(spark, odd, monkeypatch):
+    """Texts pass no join or exchange, which would write them to disk once more."""
+    docs, labels = labelled(spark)
+    plans, kept = [], quality.staged
+    monkeypatch.setattr(quality, "staged", lambda df, *a, **k: (plans.append(df._jdf.queryExecution().optimizedPlan().toString()), kept(df, *a, **k))[1])
+    model = quality.train(docs, labels)
+    joins = [p for p in plans if "Join" in p]
+    assert joins and not any("text#" in p for p in joins)
+    for table_ in (docs.unionByName(docs.limit(5)), odd, odd.limit(0)):
+        want = sorted((str(r["doc_id"]), r["score"]) for r in quality.score(table_, model).collect())
+        got = quality.score_measured(quality.measured(table_.select("doc_id", "text")), model)
+        assert got.columns == ["doc_id", "score"] and sorted((str(r["doc_id"]), r["score"]) for r in got.collect()) == want
