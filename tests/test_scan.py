@@ -8,12 +8,12 @@ import pyarrow as pa
 import pytest
 
 from approxdup.config import MatchConfig, PipelineConfig, QueueConfig
-from approxdup.functions.kernels import Scoring, matrix, score_pairs, similarity
+from approxdup.functions.kernels import Scoring, Strings, matrix, score_pairs, similarity
 from approxdup.operators.criteria import Bounds, Matcher, Packed, Record, best_pairing, rule_score
 from approxdup.operators.evaluate import closed_pairs, evaluate, evaluate_groups, overlap_groups, overlap_truth, same_texts
 from approxdup.operators.order import order_records
 from approxdup.operators.scan import QueueScan, queue_scan, total_stats
-from approxdup.plans.pipeline import prepared_and_ordered, run
+from approxdup.plans.pipeline import chunks_for, prepared_and_ordered, run
 from approxdup.sources.views import bib_documents
 
 
@@ -242,3 +242,34 @@ def test_all_pairs_by_blocks(m):
         packed = Packed(records)
         bounds = Bounds(Matcher(replace(m, threshold=0.8)), packed, np.arange(80))
         assert sum(len(bounds.open_to(i, i + 1)) for i in range(80)) < 80 * 79 // 4
+
+
+def test_alignments_are_blocked_by_both_lengths(monkeypatch):
+    """Of strings of all lengths little is filled up, and few like ones still go together."""
+    rng = random.Random(3)
+    words = ["".join(rng.choices("abcdef", k=int(10 ** rng.uniform(0.5, 3)))) for _ in range(900)]
+    strings, cells, blocks, kept = Strings(words), [0, 0], [], Strings._diagonals
+
+    def counted(self, a, b, s):
+        cells[0] += int(self.length[a].max() * self.length[b].max()) * len(a)
+        cells[1] += int((self.length[a] * self.length[b]).sum())
+        blocks.append(len(a))
+        return np.zeros(len(a), np.int64)
+
+    monkeypatch.setattr(Strings, "_diagonals", counted)
+    a, b = (np.array([rng.randrange(len(strings.words)) for _ in range(9000)]) for _ in range(2))
+    strings.local_scores(a, b, Scoring())
+    assert cells[0] < 4 * cells[1] and len(blocks) < 400
+    monkeypatch.setattr(Strings, "_diagonals", kept)
+    short = [w for w in words if len(w) < 60][:60]
+    assert score_pairs(short[:30], short[30:]).tolist() == [int(matrix(u, v).max()) for u, v in zip(short[:30], short[30:], strict=True)]
+
+
+def test_guessed_queues_hold_and_long_scans_have_more_chunks(spark):
+    records = bib_documents(spark, "/root/testdata/sf0.01")
+    parted = queue_scan(prepared_and_ordered(records, PipelineConfig(chunks=8)), QueueConfig(size=5))
+    whole = queue_scan(prepared_and_ordered(records, PipelineConfig(chunks=1)), QueueConfig(size=5))
+    assert parted.rounds == 1
+    rows = lambda r: sorted(tuple(x) for x in r.pairs.drop("chunk_id").collect())
+    assert rows(parted) == rows(whole)
+    assert [chunks_for(n, 8) for n in (0, 10_000, 100_000, 500_000, 50_000_000)] == [8, 8, 12, 61, 250]
