@@ -23,8 +23,17 @@ def _join(words: Column, start: Column | int, n: int) -> Column:
     return F.array_join(F.slice(words, start, F.lit(n)), " ")
 
 
-def _bib(docs: DataFrame, words: Column) -> DataFrame:
-    docs = docs.withColumn("w", words)
+def _first_words(text: Column, n: int) -> Column:
+    """The first words of ``text``: what follows them is not taken apart."""
+    return _words(F.regexp_extract(F.coalesce(text, F.lit("")), rf"^(?:\P{{L}}*+\p{{L}}++){{1,{n}}}+", 0))
+
+
+def _last_words(text: Column, n: int) -> Column:
+    return _words(F.reverse(F.regexp_extract(F.reverse(F.coalesce(text, F.lit(""))), rf"^(?:\P{{L}}*+\p{{L}}++){{1,{n}}}+", 0)))
+
+
+def _bib(docs: DataFrame, text: Column) -> DataFrame:
+    docs = docs.withColumns({"w": _first_words(text, 16), "last": _last_words(text, 6)})
     n, w = F.size("w"), F.col("w")
     authors = F.filter(F.array(F.when(n >= 1, _join(w, 1, 2)), F.when(n >= 3, _join(w, 3, 2))), lambda a: a.isNotNull())
     return docs.select(
@@ -32,7 +41,7 @@ def _bib(docs: DataFrame, words: Column) -> DataFrame:
         F.concat_ws("/", "source", F.col("doc_id").cast("string")).alias("src_key"),
         authors.alias("authors"),
         _join(w, 5, 12).alias("title"),
-        _join(w, F.greatest(n - 5, F.lit(1)), 6).alias("proceeding"),
+        F.array_join("last", " ").alias("proceeding"),
         (1970 + F.col("n_chars") % 40).cast("int").alias("year"),
         F.concat(F.lit("documents:"), F.col("doc_id").cast("string")).alias("payload_ref"),
     )
@@ -40,7 +49,7 @@ def _bib(docs: DataFrame, words: Column) -> DataFrame:
 
 def bib_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     """First and last words of documents as bibliographic fields; what is found on them is verified on whole texts."""
-    return _bib(read_table(spark, sf_dir, "documents", ["doc_id", "text", "source", "n_chars"]), _words(F.col("text")))
+    return _bib(read_table(spark, sf_dir, "documents", ["doc_id", "text", "source", "n_chars"]), F.col("text"))
 
 
 def bib_documents_body(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -48,8 +57,8 @@ def bib_documents_body(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read_table(spark, sf_dir, "documents", ["doc_id", "text", "source", "n_chars"])
     at = F.instr("text", "\n")
     body = F.when(at > 0, F.substring(F.col("text"), at + 1, F.length("text"))).otherwise(F.lit(""))
-    docs = docs.withColumn("b", _words(body))
-    return _bib(docs, F.when(F.size("b") >= 4, F.col("b")).otherwise(_words(F.col("text"))))
+    docs = docs.withColumn("b", body)
+    return _bib(docs, F.when(F.size(_first_words(F.col("b"), 4)) >= 4, F.col("b")).otherwise(F.col("text")))
 
 
 def bib_pages(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,6 +1,8 @@
 import pytest
 
-from approxdup.sources import xml
+from pyspark.sql import functions as F
+
+from approxdup.sources import views, xml
 from approxdup.sources.dirty import TRUTH_OFFSET, DirtySource, make_dirty
 from approxdup.sources.views import bib_documents
 
@@ -33,3 +35,13 @@ def test_generator_source(spark):
     spark.dataSource.register(DirtySource)
     df = spark.read.format("dirty_records").option("rows", 40).option("every", 4).load()
     assert df.count() == 50 and df.select("true_group").distinct().count() == 40
+
+
+def test_first_and_last_words_are_those_of_the_whole_text(spark):
+    """Long texts are taken apart at both ends only."""
+    texts = [None, "", "12 !?", "one", "a b", "a-b c", "ünï cødé ß", "a 𝒳𝒴 b", "x " * 5, "  1a2b3c4d5e6f7g8h9i10j11k12l13m14n15o16p17q  ", "e\u0301t\u00e9 " * 40, "w " * 60_000 + "end", "." * 100_000 + "z"]
+    docs = spark.createDataFrame(list(enumerate(texts)), "n int, text string")
+    got = docs.select("text", views._first_words(F.col("text"), 16).alias("a"), views._last_words(F.col("text"), 6).alias("b"), views._words(F.col("text")).alias("w")).collect()
+    assert all(r["a"] == r["w"][:16] and r["b"] == r["w"][-6:] for r in got)
+    plan = views.bib_documents(spark, "/root/testdata/sf0.001")._jdf.queryExecution().optimizedPlan().toString()
+    assert "regexp_extract_all(coalesce(text#" not in plan
