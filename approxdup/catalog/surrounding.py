@@ -353,7 +353,7 @@ def map_arrow(spark, sf):
     rows = ordered(spark, sf).select(block.alias("chunk_id"), "seq", "record_id", F.col("sort_key").alias("key"), F.col("author_text").alias("author"), "title", "proceeding", "year",
                                      F.lit(None).cast("long").alias("cluster_id"), F.lit(False).alias("warm"), F.lit(None).cast("string").alias("header"))
     dealt = rows.repartition(default_partitions(spark), "chunk_id").sortWithinPartitions("chunk_id", "seq")
-    return dealt.mapInArrow(scan_chunks(QueueConfig(), MatchConfig()), OUT).where("kind = 'pair'").select("id1", "id2", F.round("score", 6).alias("score"))
+    return dealt.mapInArrow(scan_chunks([(QueueConfig(), MatchConfig())]), OUT).where("kind = 'pair'").select("id1", "id2", F.round("score", 6).alias("score"))
 
 
 @query("grouped_blocks")

@@ -8,17 +8,20 @@ from pyspark.sql import functions as F
 from ..cluster import connected
 
 
-def group_pairs(pairs: DataFrame, grouping: str = "closure") -> DataFrame:
+def group_pairs(pairs: DataFrame, grouping: str = "closure", by: str | None = None) -> DataFrame:
     """(record_id, group_id) of every record in a pair.
 
     ``closure``: connected components, named by the least id.  ``star``: each later record joins the
     group of the best-scored record it matched (ties to the smaller id); a matched record that itself
     joined elsewhere keeps its own place, so stars do not chain.
+
+    ``by``: a column whose values are tables of pairs of their own; it comes along.
     """
+    keys = [by] if by else []
     if grouping == "closure":
-        return connected(pairs, "id1", "id2").select(F.col("node").alias("record_id"), F.col("root").alias("group_id"))
-    joined = pairs.groupBy(F.col("id2").alias("record_id")).agg(F.min_by("id1", F.struct(-F.col("score"), F.col("id1"))).alias("group_id"))
-    heads = joined.select(F.col("group_id").alias("record_id")).distinct().join(joined.select("record_id"), "record_id", "left_anti")
+        return connected(pairs, "id1", "id2", by=by).select(*keys, F.col("node").alias("record_id"), F.col("root").alias("group_id"))
+    joined = pairs.groupBy(*keys, F.col("id2").alias("record_id")).agg(F.min_by("id1", F.struct(-F.col("score"), F.col("id1"))).alias("group_id"))
+    heads = joined.select(*keys, F.col("group_id").alias("record_id")).distinct().join(joined.select(*keys, "record_id"), [*keys, "record_id"], "left_anti")
     return joined.unionByName(heads.withColumn("group_id", F.col("record_id")))
 
 

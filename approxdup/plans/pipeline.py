@@ -20,13 +20,13 @@ ROWS_PER_CHUNK = 200_000
 LEAST_ROWS, WAVES = 8_192, 8  # chunks are no smaller than that, and no more than so many for each partition unless they are full
 
 
-def chunks_for(rows: int, partitions: int) -> int:
+def chunks_for(rows: int, partitions: int, least: int = LEAST_ROWS) -> int:
     """Chunks of a scan: one for each partition, several where they stay long.
 
     A chunk is as long as its slowest records make it, and one whose guessed queue was wrong runs again as a
     whole, so several for each partition even out the work.  Any number gives the same pairs.
     """
-    return max(partitions, -(-rows // ROWS_PER_CHUNK), min(rows // LEAST_ROWS, WAVES * partitions))
+    return max(partitions, -(-rows // ROWS_PER_CHUNK), min(rows // least, WAVES * partitions))
 
 
 def prepare(records: DataFrame, cfg: PipelineConfig = PipelineConfig()) -> DataFrame:
@@ -36,11 +36,14 @@ def prepare(records: DataFrame, cfg: PipelineConfig = PipelineConfig()) -> DataF
     return out.withColumns({"author_text": F.coalesce(F.array_join("authors_std", ", "), F.lit("")), "sort_key": key_column(cfg.key)})
 
 
-def prepared_and_ordered(records: DataFrame, cfg: PipelineConfig) -> DataFrame:
-    """The compared fields, sorted and ranked; they are stored first, so whole texts are read once."""
+def prepared_and_ordered(records: DataFrame, cfg: PipelineConfig, scans: int = 1) -> DataFrame:
+    """The compared fields, sorted and ranked; they are stored first, so whole texts are read once.
+
+    ``scans``: how many will go over every chunk, which makes shorter chunks worth their warm-up.
+    """
     narrow = prepare(records, cfg).select("record_id", "sort_key", "author_text", "title", "proceeding", "year", *(["cluster_id"] if "cluster_id" in records.columns else []))
     narrow = staged(narrow, "prepared")
-    chunks = cfg.chunks or chunks_for(narrow.count(), default_partitions(records.sparkSession))
+    chunks = cfg.chunks or chunks_for(narrow.count(), default_partitions(records.sparkSession), max(LEAST_ROWS // 4, LEAST_ROWS // scans))
     if cfg.order == "id":
         keyed = order_records(narrow.withColumn("__none", F.lit("")), chunks, "__none")
         return keyed.drop("__none")

@@ -12,7 +12,7 @@ from approxdup.functions.kernels import Scoring, Strings, matrix, score_pairs, s
 from approxdup.operators.criteria import Bounds, Matcher, Packed, Record, best_pairing, rule_score
 from approxdup.operators.evaluate import closed_pairs, evaluate, evaluate_groups, overlap_groups, overlap_truth, same_texts
 from approxdup.operators.order import order_records
-from approxdup.operators.scan import QueueScan, queue_scan, total_stats
+from approxdup.operators.scan import QueueScan, queue_scan, queue_scans, scans_of, total_stats
 from approxdup.plans.pipeline import chunks_for, prepared_and_ordered, run
 from approxdup.sources.views import bib_documents
 
@@ -273,3 +273,68 @@ def test_guessed_queues_hold_and_long_scans_have_more_chunks(spark):
     rows = lambda r: sorted(tuple(x) for x in r.pairs.drop("chunk_id").collect())
     assert rows(parted) == rows(whole)
     assert [chunks_for(n, 8) for n in (0, 10_000, 100_000, 500_000, 50_000_000)] == [8, 8, 12, 61, 250]
+
+
+def test_scans_that_judge_together_are_scans_of_their_own():
+    records = made()
+    settings = [(QueueConfig(size=w), MatchConfig(threshold=t)) for w in (1, 4, 9) for t in (0.5, 0.6, 0.8)]
+    settings += [(QueueConfig(size=4, promote=True), MatchConfig(0.6)), (QueueConfig(size=4), MatchConfig(0.6, prune=False)), (QueueConfig(size=4), MatchConfig(0.6, rule="any"))]
+    scans, got = scans_of(settings, range(len(settings))), {k: [] for k in range(len(settings))}
+    assert len({id(s.ahead) for s in scans.values()}) == 3
+    for i in range(0, len(records), 31):
+        part = records[i : i + 31]
+        for ahead in {id(s.ahead): s.ahead for s in scans.values()}.values():
+            ahead.expect([s for s in scans.values() if s.ahead is ahead], part)
+        for k, s in scans.items():
+            got[k] += [(o.id, r.id) for r in part for o, _, _ in s.feed(r)]
+    for k, (q, m) in enumerate(settings):
+        want, compared = serial(records, q, m)
+        assert sorted(got[k]) == sorted(want) and scans[k].stats["comparisons"] == compared
+
+
+def test_a_sweep_is_one_scan_an_order_and_one_grouping(spark, sf, monkeypatch):
+    from approxdup.operators import evaluate as V
+
+    records = bib_documents(spark, sf)
+    truth = overlap_groups(spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text"))
+    base, calls = PipelineConfig(chunks=5), []
+    settings = [("a", base), ("b", V.with_threshold(base, 0.4)), ("c", V.with_queue(base, 3)), ("star", replace(base, grouping="star")), ("id", replace(base, order="id"))]
+    for name in ("queue_scans", "group_pairs"):
+        monkeypatch.setattr(V, name, lambda *a, name=name, kept=getattr(V, name), **kw: calls.append(name) or kept(*a, **kw))
+    rows = V.sweep(records, truth, settings).collect()
+    assert sorted(calls) == ["group_pairs"] * 2 + ["queue_scans"] * 2 and [r["setting"] for r in rows] == [n for n, _ in settings]
+    for row, (_, cfg) in zip(rows, settings, strict=True):
+        scan = queue_scan(prepared_and_ordered(records, cfg), cfg.queue, cfg.match)
+        want = evaluate_groups(V.group_pairs(scan.pairs, cfg.grouping), truth).first()
+        stats = total_stats(scan.stats).first()
+        assert tuple(row)[1:] == (*want, stats["comparisons"], stats["hits"])
+
+
+def test_wrong_guesses_run_again_for_their_setting_only(spark, sf):
+    ordered, settings = prepared_and_ordered(bib_documents(spark, sf), PipelineConfig(chunks=6)), [(QueueConfig(size=w), MatchConfig(t)) for w, t in ((2, 0.7), (30, 0.3))]
+    together = queue_scans(ordered, settings, warmup=0)
+    assert together.rounds > 1
+    for k, (q, m) in enumerate(settings):
+        one = queue_scan(ordered, q, m)
+        assert sorted((r["id1"], r["id2"]) for r in together.pairs.where(f"setting = {k}").collect()) == sorted((r["id1"], r["id2"]) for r in one.pairs.collect())
+        assert total_stats(together.stats.where(f"setting = {k}")).first()["comparisons"] == total_stats(one.stats).first()["comparisons"]
+
+
+def test_common_shingles_are_looked_at_last(spark):
+    from approxdup.operators import evaluate as V
+
+    rng = random.Random(8)
+    common = [f"c{chr(97 + i)}" for i in range(26)]
+    texts = []
+    for _ in range(40):
+        own = ["".join(rng.choices("abcdefgh", k=5)) for _ in range(30)]
+        texts += [common + own, own[:rng.randrange(1, 9)] + common + own[9:]]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, w array<string>").selectExpr("doc_id", "concat_ws(' ', w) as text")
+    grams = [{tuple(t[i : i + 5]) for i in range(len(t) - 4)} for t in texts]
+    want = {(a, b) for a, b in itertools.combinations(range(len(texts)), 2) if len(grams[a] & grams[b]) / len(grams[a] | grams[b]) >= 0.6}
+    for every in (1, 1000):  # all of them known, and hardly any
+        near, members = V.overlap_sets(docs, least=0.6, every=every)
+        assert {(r["rep1"], r["rep2"]) for r in near.collect()} == want and members.where("doc_id <> rep").count() == 0
+    sets = V.shingle_sets(docs).selectExpr("doc_id as rep", "g")
+    often = V.rare_prefixes(sets, 0.6, 1).groupBy("s").count().agg({"count": "max"}).first()[0]
+    assert want and often <= 4  # in value order alone a common one would be among the first of all
