@@ -679,7 +679,7 @@ def sweep_queue(spark, sf):
 
 def dirty_truth(spark, sf) -> tuple[DataFrame, DataFrame]:
     same = ["title", "proceeding", "year"]
-    records = views.bib_documents(spark, sf)
+    records = staged(views.bib_documents(spark, sf), "records")  # read twice below
     firsts = records.groupBy(*same).agg(F.min("record_id").alias("record_id")).select("record_id")  # the least id, so reruns agree
     dirty = staged(make_dirty(records.join(firsts, "record_id", "left_semi")), "dirty")
     return dirty, dirty.select("record_id", F.col("true_group").alias("group_id"))
