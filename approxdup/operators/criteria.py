@@ -208,6 +208,8 @@ class Matcher:
                         other = records.fields[g]
                         sims[live, g] = self._bound(other, other.index[left[live]], other.index[right[live]])
                         live = live[self._may_match(sims[live])]
+        if not np.isnan(sims[live]).any():  # the sum itself is for those near the threshold or above
+            live = live[self._may_match(sims[live])]
         found = {}
         for i, row in zip(live.tolist(), sims[live].tolist(), strict=True):
             s = rule_score(row, self.cfg)

@@ -320,6 +320,53 @@ def test_wrong_guesses_run_again_for_their_setting_only(spark, sf):
         assert total_stats(together.stats.where(f"setting = {k}")).first()["comparisons"] == total_stats(one.stats).first()["comparisons"]
 
 
+@pytest.mark.parametrize("w,t,step", [(1, 0.6, 50), (4, 0.5, 17), (4, 0.8, 400), (9, 0.6, 400), (9, 0.45, 131)])
+def test_walks_are_feeds(w, t, step):
+    records = [Record(i, i, r.fields, r.year) for i, r in enumerate(made(400, 5))]
+    one, q = QueueScan(QueueConfig(size=w), MatchConfig(t)), QueueConfig(size=w)
+    walked = scans_of([(q, MatchConfig(t)), (QueueConfig(size=w + 2), MatchConfig(t - 0.1))], (0, 1))[0]
+    want, got = [], []
+    for i in range(0, len(records), step):
+        part = records[i : i + step]
+        want += [(o.id, r.id, s) for r in part for o, s, _ in one.feed(r)]
+        walked.ahead.line_up([walked], part)
+        assert walked.walk()
+        for lo in range(0, len(part), 23):
+            got += [(o.id, r.id, s) for r, found in walked.take(lo, min(lo + 23, len(part))) for o, s, _ in found]
+            if lo + 23 < len(part):
+                assert len(walked.queue) <= w
+        assert walked.state() == one.state()
+    assert got == want and {k: walked.stats[k] for k in ("records", "comparisons", "pushes", "evictions", "hits")} == {k: one.stats[k] for k in ("records", "comparisons", "pushes", "evictions", "hits")}
+
+
+def test_a_second_scan_stops_where_its_queue_is_that_of_the_first(monkeypatch):
+    from approxdup.operators import scan as sc
+
+    monkeypatch.setattr(sc, "SEGMENT", 16)
+    records, setting = [Record(i, i, r.fields, r.year) for i, r in enumerate(made(400, 5))], (QueueConfig(size=3), MatchConfig(0.8))
+
+    def run(part, header=None):
+        rows = [{"chunk_id": 0, "seq": r.seq, "record_id": r.id, **dict(zip(sc.FIELDS, r.fields, strict=True)), "year": r.year, "cluster_id": None, "warm": False, "header": None, "setting": None} for r in part]
+        if header:
+            rows.insert(0, {**dict.fromkeys(rows[0]), "chunk_id": 0, "seq": -1, "warm": False, "header": header, "setting": 0})
+        return [r for b in sc.scan_chunks([setting])(iter([sc.pa.RecordBatch.from_pylist(rows)])) for r in b.to_pylist()]
+
+    before = QueueScan(*setting)
+    for r in records[:100]:
+        before.feed(r)
+    first = run(records[100:])  # from an empty queue, which is wrong
+    marks = {str(r["segment"]): r["went_to"] for r in first if r["kind"] == "stat"}
+    end = next(r for r in first if r["kind"] == "queue")
+    again = run(records[100:], sc.json.dumps({"queue": before.state(), "marks": marks, "end": end["state"]}))
+    upto = next(r["segment"] for r in again if r["kind"] == "queue")
+    whole = [r for r in run(records[100:], sc.json.dumps({"queue": before.state(), "marks": {}, "end": ""}))]
+    kept = [r for r in first if r["kind"] != "queue" and r["segment"] > upto]
+    plain = lambda rows: sorted((r["kind"], r["segment"], r["id1"] or 0, r["id2"] or 0, r["comparisons"] or 0, r["went_to"] or "") for r in rows if r["kind"] != "queue")
+    assert upto < len(marks) - 1 and sum(r["records"] for r in again if r["kind"] == "stat") < 300
+    assert plain(again + kept) == plain(whole)
+    assert [r["went_to"] for r in again + whole if r["kind"] == "queue"] == [end["went_to"]] * 2
+
+
 def test_common_shingles_are_looked_at_last(spark):
     from approxdup.operators import evaluate as V
 
