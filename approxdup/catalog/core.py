@@ -16,7 +16,7 @@ from ..operators import evaluate as V
 from ..operators.criteria import combine, field_similarities
 from ..operators.order import order_records
 from ..operators.scan import queue_scan, total_stats
-from ..plans.pipeline import multi_pass, prepare, prepared_and_ordered, run
+from ..plans.pipeline import multi_pass, prepare, prepared_and_ordered, run, stored_in_order
 from ..runtime import default_partitions, staged
 from ..sources import views, xml
 from ..sources.dirty import make_dirty
@@ -651,8 +651,10 @@ def completeness_window(spark, sf):
 f AS MATERIALIZED (SELECT DISTINCT least(id1, id2) AS id1, greatest(id1, id2) AS id2, 1 AS hit FROM ({scan_cte()} SELECT id1, id2 FROM found)),
 m AS (SELECT count(hit) AS found, count(*) AS brute FROM brute LEFT JOIN f USING (id1, id2)) SELECT found, brute, round(found / nullif(brute, 0), 6) AS completeness FROM m""")
 def completeness_queue(spark, sf):
-    p = staged(prep(spark, sf), "prep")
-    return V.completeness(scan(spark, sf).pairs, B.all_pairs(p, MatchConfig(), max_records=1_000_000))
+    """Both sides read one stored table, so whole texts are read once."""
+    p = staged(prep(spark, sf).select("record_id", *B.COMPARED), "prep")
+    found = queue_scan(stored_in_order(p, CFG), CFG.queue, CFG.match, CFG.stitch, CFG.warmup).pairs
+    return V.completeness(found, B.all_pairs(p, MatchConfig(), max_records=1_000_000))
 
 
 def sweep_settings(values, change) -> list:

@@ -42,8 +42,12 @@ def prepared_and_ordered(records: DataFrame, cfg: PipelineConfig, scans: int = 1
     ``scans``: how many will go over every chunk, which makes shorter chunks worth their warm-up.
     """
     narrow = prepare(records, cfg).select("record_id", "sort_key", "author_text", "title", "proceeding", "year", *(["cluster_id"] if "cluster_id" in records.columns else []))
-    narrow = staged(narrow, "prepared")
-    chunks = cfg.chunks or chunks_for(narrow.count(), default_partitions(records.sparkSession), max(LEAST_ROWS // 4, LEAST_ROWS // scans))
+    return stored_in_order(staged(narrow, "prepared"), cfg, scans)
+
+
+def stored_in_order(narrow: DataFrame, cfg: PipelineConfig, scans: int = 1) -> DataFrame:
+    """As ``prepared_and_ordered``, of prepared records that are stored already."""
+    chunks = cfg.chunks or chunks_for(narrow.count(), default_partitions(narrow.sparkSession), max(LEAST_ROWS // 4, LEAST_ROWS // scans))
     if cfg.order == "id":
         keyed = order_records(narrow.withColumn("__none", F.lit("")), chunks, "__none")
         return keyed.drop("__none")

@@ -425,3 +425,14 @@ def test_columns_bound_what_strings_share():
             assert (got + 1e-3 >= strings.shared(a, b)).all()
     exact = strings.length[a] <= 32
     assert np.allclose(s.pairs(a, b)[exact], strings.shared(a, b)[exact])
+
+
+def test_completeness_prepares_once(spark, sf, monkeypatch):
+    from approxdup.catalog import core
+
+    found, brute = (core.Q[name][0](spark, sf).select("id1", "id2").collect() for name in ("dup_pairs", "all_pairs_scan"))
+    reads, plain = [], core.views.read_table
+    monkeypatch.setattr(core.views, "read_table", lambda *a: reads.append(a) or plain(*a))
+    got = core.Q["completeness_queue"][0](spark, sf).collect()
+    both = {tuple(sorted(r)) for r in found} & {tuple(sorted(r)) for r in brute}
+    assert [(r["found"], r["brute"]) for r in got] == [(len(both), len(brute))] and len(reads) == 1
